@@ -1,9 +1,11 @@
 """Queries of this folder and their SQL, for the driver's entry module."""
 
-from . import url_filter
+from . import pii, sharding, url_filter
 
 QUERIES = {
     "op4_url_filters": url_filter.op4_url_filters,
+    "op6_sharding": sharding.op6_sharding,
+    "op8_pii": pii.op8_pii,
 }
 ORACLES = {
     "op4_url_filters": url_filter.ORACLE,
