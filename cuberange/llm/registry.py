@@ -1,11 +1,14 @@
 """Queries of this folder and their SQL, for the driver's entry module."""
 
-from . import pii, sharding, url_filter
+from . import decontamination, packing, pii, sharding, toxicity, url_filter
 
 QUERIES = {
     "op4_url_filters": url_filter.op4_url_filters,
+    "op5_toxicity": toxicity.op5_toxicity,
     "op6_sharding": sharding.op6_sharding,
     "op8_pii": pii.op8_pii,
+    "op9_packing": packing.op9_packing,
+    "op10_decontamination": decontamination.op10_decontamination,
 }
 ORACLES = {
     "op4_url_filters": url_filter.ORACLE,
