@@ -35,8 +35,6 @@ ALPHA = 1.25
 MIN_SUPPORT = 3
 WINDOW_CHARS = 120
 MIN_TERM_CHARS = 4
-#: Size of the hash space whose occupied part is broadcast as a first sieve for candidate terms.
-SIEVE = 1 << 18
 
 
 def _digits(match: Column) -> Column:
@@ -126,10 +124,8 @@ def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA,
                                                F.countDistinct("_copy").alias("n_texts"))
                 .where(F.col("n_texts") >= min_support).drop("n_texts"))
     together = settle(together, "pii-together")
-    sieve = F.broadcast(together.select(F.pmod(F.xxhash64("term"), F.lit(SIEVE)).alias("_slot")).distinct())
-    counts = (docs.select(F.explode(_words(F.col("text"))).alias("term"))
-              .withColumn("_slot", F.pmod(F.xxhash64("term"), F.lit(SIEVE))).join(sieve, "_slot", "left_semi")
-              .groupBy("term").agg(F.count("*").alias("n_term")))
+    # Every word of every text is counted, partly before the shuffle; only then do the few candidates join.
+    counts = docs.select(F.explode(_words(F.col("text"))).alias("term")).groupBy("term").agg(F.count("*").alias("n_term"))
     n_docs = docs.agg(F.count("*").alias("n_docs"))
     n = F.col("n_docs").cast("double")
     information = F.log(n / F.col("n_entity"))
