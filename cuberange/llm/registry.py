@@ -1,8 +1,9 @@
 """Queries of this folder and their SQL, for the driver's entry module."""
 
-from . import decontamination, packing, pii, sharding, toxicity, url_filter
+from . import decontamination, language, packing, pii, sharding, toxicity, url_filter
 
 QUERIES = {
+    "op3_language_id": language.op3_language_id,
     "op4_url_filters": url_filter.op4_url_filters,
     "op5_toxicity": toxicity.op5_toxicity,
     "op6_sharding": sharding.op6_sharding,
