@@ -1,9 +1,10 @@
 """Queries of this folder and their SQL, for the driver's entry module."""
 
-from . import decontamination, jaccard_join, language, line_dedup, packing, pii, sharding, toxicity, url_filter
+from . import decontamination, jaccard_join, language, line_dedup, neighbours, packing, pii, sharding, toxicity, url_filter
 
 QUERIES = {
     "op1_jaccard_join": jaccard_join.op1_jaccard_join,
+    "op2_nearest_neighbours": neighbours.op2_nearest_neighbours,
     "op3_language_id": language.op3_language_id,
     "op4_url_filters": url_filter.op4_url_filters,
     "op5_toxicity": toxicity.op5_toxicity,
