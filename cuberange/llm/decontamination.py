@@ -193,30 +193,39 @@ class ItemIndex:
         return [(r, i, s) for (r, i), s in sorted(best.items())]
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD,
-                 items_per_index: int = ITEMS_PER_INDEX) -> DataFrame:
-    """doc_id, contaminated (0 or 1), item_ids (ascending), n_items and score (best) for every row of `docs`."""
-    spark = docs.sparkSession
-    # The index is sent to every task, so it is built from a bounded number of items; a benchmark of any size is
-    # searched in as many passes as that takes.
-    indexes, after = [], None
-    ordered = benchmark.where(F.col("item_id").isNotNull()).select("item_id", "text").orderBy("item_id", "text")
+def item_indexes(benchmark: DataFrame, threshold: float = THRESHOLD, items_per_index: int = ITEMS_PER_INDEX) -> list:
+    """Broadcast indexes over all items.  An index goes to every task, so each is built from a bounded number of
+    items; a benchmark of any size is searched in as many indexes as that takes."""
+    context, out, after = benchmark.sparkSession.sparkContext, [], None
+    ordered = benchmark.where(F.col("item_id").isNotNull()).groupBy("item_id", "text").count().orderBy("item_id", "text")
     while True:
         part = ordered if after is None else ordered.where(F.col("item_id") > after)
         rows = [(r[0], r[1]) for r in part.limit(items_per_index).collect()]
-        if rows or not indexes:
-            indexes.append(spark.sparkContext.broadcast(ItemIndex(rows, threshold)))
+        if rows or not out:
+            out.append(context.broadcast(ItemIndex(rows, threshold)))
         if len(rows) < items_per_index:
-            break
+            return out
         after = rows[-1][0]
 
+
+def _found(indexes: list, batch: pa.RecordBatch) -> list[dict[int, float]]:
+    """For each row of a batch the leaked items with their scores."""
+    texts = large_strings(batch.column("text"))
+    found: list[dict[int, float]] = [{} for _ in range(len(texts))]
+    for index in indexes:
+        for r, item, score in index.value.leaks(texts):
+            found[r][index.value.ids[item]] = score
+    return found
+
+
+def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD,
+                 items_per_index: int = ITEMS_PER_INDEX) -> DataFrame:
+    """doc_id, contaminated (0 or 1), item_ids (ascending), n_items and score (best) for every row of `docs`."""
+    indexes = item_indexes(benchmark, threshold, items_per_index)
+
     def run(batches):
         for batch in rebatch(batches):
-            texts = large_strings(batch.column("text"))
-            found: list[dict[int, float]] = [{} for _ in range(len(texts))]
-            for index in indexes:
-                for r, item, score in index.value.leaks(texts):
-                    found[r][index.value.ids[item]] = score
+            found = _found(indexes, batch)
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), pa.array([int(bool(f)) for f in found], pa.int32()), pa.array([len(f) for f in found], pa.int64()),
                  pa.array([sorted(f) for f in found], pa.list_(pa.int64())), pa.array([max(f.values(), default=0.0) for f in found], pa.float64())],
@@ -225,5 +234,16 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, contaminated int, n_items long, item_ids array<long>, score double")
 
 
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The rows of `docs`, all columns, that hold no test item; decided row by row, so nothing is shuffled."""
+    indexes = item_indexes(benchmark)
+
+    def run(batches):
+        for batch in rebatch(batches):
+            yield batch.filter(pa.array([not f for f in _found(indexes, batch)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

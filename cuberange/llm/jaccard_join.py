@@ -240,6 +240,17 @@ def linked_components(docs: DataFrame) -> DataFrame:
         "doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """The rows of `docs`, all columns, whose id is the least of its component, so one of each group stays.  Rows that
+    repeat an id and its text stay once; rows without an id cannot be told apart and stay."""
+    found = settle(linked_components(docs), "jaccard-components").where(F.col("doc_id").isNotNull())
+    ids, repeated = found.agg(F.count("*"), F.count("*") - F.countDistinct("doc_id")).first()
+    if ids and repeated:
+        named = docs.where(F.col("doc_id").isNotNull()).dropDuplicates(["doc_id", "text"])
+        docs = named.unionByName(docs.where(F.col("doc_id").isNull()))
+    return docs.join(found.where(F.col("component_id") != F.col("doc_id")).select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+
+
 def op1_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return linked_components(table(spark, sf_dir, "documents"))
 

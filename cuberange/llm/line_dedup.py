@@ -119,6 +119,15 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
             .drop("gone", *DOC))
 
 
+def cleaned(docs: DataFrame) -> DataFrame:
+    """The columns of `docs` with later copies of runs gone and n_chars following; documents that lose all their
+    lines are gone too."""
+    rows = dedup_lines(docs).where((F.col("lines_removed") == 0) | (F.col("lines_removed") < F.col("n_lines")))
+    if "n_chars" in docs.columns:
+        rows = rows.withColumn("n_chars", F.when(F.col("lines_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+    return rows.select(*docs.columns)
+
+
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
 

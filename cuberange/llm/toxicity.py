@@ -107,6 +107,10 @@ class Lexicon:
         total = sum(w for _, _, w in hits)
         return math.log1p(total), math.log1p(1000.0 * total / (len(text) + 200.0)) if text else 0.0
 
+    def probability(self, text: str, curve: tuple[float, ...]) -> float:
+        a, b = self.features(text)
+        return 1 / (1 + math.exp(-max(-30.0, min(30.0, curve[0] + curve[1] * a + curve[2] * b))))
+
 
 def labelled(docs: DataFrame, labels: DataFrame, most: int) -> DataFrame:
     """doc_id, text, toxic of a bounded, hash-chosen sample of labelled rows outside the held-out fold."""
@@ -188,15 +192,24 @@ def score(docs: DataFrame, lexicon: Lexicon, curve: tuple[float, ...]) -> DataFr
     def run(batches):
         lex = sent.value
         for batch in rebatch(batches):
-            out = []
-            for text in large_strings(batch.column("text")).to_pylist():
-                a, b = lex.features(text)
-                out.append(1 / (1 + math.exp(-max(-30.0, min(30.0, curve[0] + curve[1] * a + curve[2] * b)))))
+            out = [lex.probability(t, curve) for t in large_strings(batch.column("text")).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out, pa.float64())], ["doc_id", "score"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double")
 
 
+def drop_toxic(docs: DataFrame, lexicon: Lexicon, curve: tuple[float, ...], at: float = PREDICT_AT) -> DataFrame:
+    """The rows of `docs`, all columns, that score below `at`; decided row by row, so nothing is shuffled."""
+    sent = docs.sparkSession.sparkContext.broadcast(lexicon)
+
+    def run(batches):
+        for batch in rebatch(batches):
+            keep = [sent.value.probability(t, curve) < at for t in large_strings(batch.column("text")).to_pylist()]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     return score(docs, *learn(docs, labels)).select(
