@@ -2,12 +2,15 @@
 
 An inverted index holds the test items.  Each text is cut into overlapping passages, twice the longest item long, so
 every occurrence of an item lies whole in some passage.  A passage is a query; its BM25 score against an item is
-divided by the item's score for its own words, so one threshold serves short and long items.  Three steps find
-exactly the pairs at or above the threshold, each on what the step before could not rule out:
+divided by the item's score for its own words, so one threshold serves short and long items.  Passages of a whole
+batch go through three steps together, which find exactly the pairs at or above the threshold, each on what the
+step before could not rule out:
 
-* essential words: for no item do the other, commoner words reach the threshold, so passages without any are out;
-* block bounds: the passage's words summed over the best impact in each block of items;
-* block-max WAND over the posting lists of the passage's words.
+* essential words: for no item do all other words reach the threshold, so passages without an essential one are out;
+  short and common words become inessential first;
+* upper bounds of the passage's posting lists, over all items and then block by block: blocks that cannot hold an item
+  at the threshold are skipped;
+* exact scores of the items of the blocks that are left.
 
 A pair counts as a leak when word triples of both parts of the item, question (all but the last sentence) and answer
 (the last), are found in the passage.
@@ -30,7 +33,7 @@ from .common import table
 from .words import large_strings, letters_only, rebatch, split_words
 
 K1, B = 1.2, 0.75
-THRESHOLD = 0.5
+THRESHOLD = 0.7
 OVERLAP = 0.6
 BLOCK = 8
 #: Items in one index; a larger benchmark is searched index by index.
@@ -82,66 +85,58 @@ class ItemIndex:
         self.postings: list[list[tuple[int, float]]] = [[] for _ in self.vocabulary]
         self.blocks = -(-n // BLOCK)
         self.block_max = np.zeros((len(self.vocabulary), max(1, self.blocks)))
-        impacts = []
+        tiles: dict[int, np.ndarray] = {}
         for item, (tf, (_, words, _)) in enumerate(zip(counts, kept)):
             raw = {t: idf[t] * f * (K1 + 1) / (f + K1 * (1 - B + B * len(words) / mean)) for t, f in tf.items()}
-            own = sum(raw.values())
-            impact = {t: v / own for t, v in raw.items()}
-            impacts.append(impact)
-            for t, v in impact.items():
-                self.postings[t].append((item, v))
-                self.block_max[t, item // BLOCK] = max(self.block_max[t, item // BLOCK], v)
+            own, block = sum(raw.values()), item // BLOCK
+            for t, v in raw.items():
+                self.postings[t].append((item, v / own))
+                self.block_max[t, block] = max(self.block_max[t, block], v / own)
+                tiles.setdefault(t * self.blocks + block, np.zeros(BLOCK))[item % BLOCK] = v / own
         self.best = self.block_max.max(axis=1) if len(self.vocabulary) else np.zeros(0)
-        # Commonest words stay inessential while, for every item, they sum to less than the threshold.
+        #: The impacts of one word on one block of items; the last tile stands for none.
+        self.tile_keys = np.array(sorted(tiles), dtype=np.int64)
+        self.tiles = np.array([*(tiles[k] for k in self.tile_keys.tolist()), np.zeros(BLOCK)])
+        # Commonest and shortest words stay inessential while, for every item, they sum to less than the threshold.
         self.essential = np.ones(len(self.vocabulary), dtype=bool)
         slack = np.full(n, threshold * (1 - 1e-9))
-        for t in np.argsort(-df, kind="stable"):
+        for w, t in sorted(self.vocabulary.items(), key=lambda x: (-df[x[1]], len(x[0]), x[0])):
             if all(slack[i] > v for i, v in self.postings[t]):
                 for i, v in self.postings[t]:
                     slack[i] -= v
                 self.essential[t] = False
         self.words = pa.array(list(self.vocabulary), pa.large_string())
 
-    def search(self, terms: list[int]) -> list[tuple[int, float]]:
-        """Items scoring at least the threshold for a passage with these distinct words: block-max WAND."""
-        lists = [[self.postings[t], 0, self.best[t], t] for t in terms if self.postings[t]]
-        out, need = [], self.threshold
-        while lists:
-            lists.sort(key=lambda x: x[0][x[1]][0])
-            bound, pivot = 0.0, -1
-            for k, x in enumerate(lists):
-                bound += x[2]
-                if bound >= need:
-                    pivot = k
-                    break
-            if pivot < 0:
-                break
-            item = lists[pivot][0][lists[pivot][1]][0]
-            while pivot + 1 < len(lists) and lists[pivot + 1][0][lists[pivot + 1][1]][0] == item:
-                pivot += 1
-            block = item // BLOCK
-            if sum(self.block_max[x[3], block] for x in lists[:pivot + 1]) < need:
-                # Nothing in this block can pass with these lists: go to its end, or to where another list joins in.
-                goal = (block + 1) * BLOCK
-                if pivot + 1 < len(lists):
-                    goal = min(goal, lists[pivot + 1][0][lists[pivot + 1][1]][0])
-                moved = lists[:pivot + 1]
-                goal = max(goal, item + 1)
-            elif lists[0][0][lists[0][1]][0] == item:
-                score = sum(x[0][x[1]][1] for x in lists[:pivot + 1])
-                if score >= need:
-                    out.append((item, score))
-                moved, goal = lists[:pivot + 1], item + 1
-            else:
-                moved, goal = [x for x in lists[:pivot] if x[0][x[1]][0] < item], item
-            for x in moved:
-                entries, at = x[0], x[1]
-                while at < len(entries) and entries[at][0] < goal:
-                    at += 1
-                x[1] = at
-            lists = [x for x in lists if x[1] < len(x[0])]
+    def search(self, terms: np.ndarray, starts: np.ndarray) -> list[tuple[int, int, float]]:
+        """(passage, item, score) of all pairs at or above the threshold.  `terms` holds the distinct words of all
+        passages, laid end to end; `starts` says where each begins."""
+        out: list[tuple[int, int, float]] = []
+        need = self.threshold - 1e-9
+        sizes = np.diff(np.append(starts, len(terms)))
+        rough = np.flatnonzero(np.add.reduceat(self.best[terms], starts) >= need) if len(starts) else starts
+        step = max(1, 20_000_000 // (64 * max(1, self.blocks)))
+        for a in range(0, len(rough), step):
+            some = rough[a:a + step]
+            flat, begin = self._laid(starts[some], sizes[some])
+            bound = np.add.reduceat(self.block_max[terms[flat]], begin, axis=0)
+            which, block = np.nonzero(bound >= need)
+            if not len(which):
+                continue
+            flat, begin = self._laid(starts[some[which]], sizes[some[which]])
+            keys = terms[flat] * self.blocks + np.repeat(block, sizes[some[which]])
+            at = np.minimum(np.searchsorted(self.tile_keys, keys), len(self.tile_keys) - 1)
+            at = np.where(self.tile_keys[at] == keys, at, len(self.tile_keys))
+            score = np.add.reduceat(self.tiles[at], begin, axis=0)
+            for i, j in zip(*np.nonzero(score >= need)):
+                out.append((int(some[which[i]]), int(block[i]) * BLOCK + int(j), float(score[i, j])))
         return out
 
+    @staticmethod
+    def _laid(starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Indexes of several stretches end to end, and where each begins among them."""
+        begin = np.cumsum(sizes) - sizes
+        return np.arange(sizes.sum()) + np.repeat(starts - begin, sizes), begin
+
     def leaks(self, texts: pa.Array) -> list[tuple[int, int, float]]:
         """(row, item number, best score) of every verified pair in a batch of texts."""
         if not self.ids:
@@ -158,6 +153,8 @@ class ItemIndex:
         first_half = np.concatenate([[0], np.cumsum(halves)])
         half_no = first_half[row] + (np.arange(len(codes)) - offsets[row]) // half
         known = terms >= 0
+        if not known.any():
+            return []
         hot = np.zeros(first_half[-1] + 1, dtype=bool)
         hot[half_no[known][self.essential[terms[known]]]] = True
         live = hot | np.concatenate([hot[1:], [False]])
@@ -167,29 +164,23 @@ class ItemIndex:
         pair_term = np.concatenate([terms[known]] * 2)
         owner = np.concatenate([row[known]] * 2)
         ok = (pair_half >= first_half[owner]) & live[np.maximum(pair_half, 0)]
-        keys = np.unique(pair_half[ok] * len(self.vocabulary) + pair_term[ok])
+        if not ok.any():
+            return []
+        keys = np.sort(pair_half[ok] * len(self.vocabulary) + pair_term[ok])
+        keys = keys[np.concatenate([[True], keys[1:] != keys[:-1]])]
         passage, term = keys // len(self.vocabulary), keys % len(self.vocabulary)
         starts = np.flatnonzero(np.concatenate([[True], passage[1:] != passage[:-1]]))
-        rough = np.add.reduceat(self.best[term], starts) >= self.threshold
-        ends = np.append(starts[1:], len(passage))
         best: dict[tuple[int, int], float] = {}
-        seen: dict[int, list[str]] = {}
-        for s, e in zip(starts[rough], ends[rough]):
-            if self.block_max[term[s:e]].sum(axis=0).max() < self.threshold:
-                continue
-            hits = self.search(term[s:e].tolist())
-            if not hits:
-                continue
-            h = int(passage[s])
+        seen: dict[int, set] = {}
+        for number, item, score in self.search(term, starts):
+            h = int(passage[starts[number]])
             r = int(np.searchsorted(first_half, h, side="right") - 1)
             if h not in seen:
                 a = offsets[r] + (h - first_half[r]) * half
-                span = codes[a:min(a + 2 * half, offsets[r + 1])]
-                seen[h] = distinct.take(pa.array(span)).to_pylist()
-            here = triples(seen[h]) | (triples(seen[h], 1) | triples(seen[h], 2) if self.short else set())
-            for item, score in hits:
-                if all(not p or len(p & here) >= OVERLAP * len(p) for p in self.parts[item]):
-                    best[r, item] = max(best.get((r, item), 0.0), score)
+                span = distinct.take(pa.array(codes[a:min(a + 2 * half, offsets[r + 1])])).to_pylist()
+                seen[h] = triples(span) | (triples(span, 1) | triples(span, 2) if self.short else set())
+            if all(not p or len(p & seen[h]) >= OVERLAP * len(p) for p in self.parts[item]):
+                best[r, item] = max(best.get((r, item), 0.0), score)
         return [(r, i, s) for (r, i), s in sorted(best.items())]
 
 

@@ -64,13 +64,16 @@ def test_wand_finds_all_pairs_above_the_threshold():
     items = [(i, " ".join(rng.choices(words, weights=[1 / (k + 1) for k in range(60)], k=rng.randint(3, 25)))) for i in range(60)]
     for threshold in (0.2, 0.5):
         index = deco.ItemIndex(items, threshold)
-        for _ in range(150):
-            terms = [t for t in range(len(index.vocabulary)) if rng.random() < rng.choice((0.1, 0.4, 0.7))]
-            truth = defaultdict(float)
-            for t in terms:
+        terms, starts, truth = [], [], {}
+        for k in range(150):
+            mine = [t for t in range(len(index.vocabulary)) if rng.random() < rng.choice((0.1, 0.4, 0.7))] or [0]
+            starts.append(len(terms))
+            terms += mine
+            for t in mine:
                 for item, v in index.postings[t]:
-                    truth[item] += v
-            assert dict(index.search(terms)).keys() == {i for i, s in truth.items() if s >= threshold}
+                    truth[k, item] = truth.get((k, item), 0.0) + v
+        found = {(k, i) for k, i, _ in index.search(np.array(terms), np.array(starts))}
+        assert found == {k for k, s in truth.items() if s >= threshold - 1e-9}
         for i in range(len(index.ids)):
             rest = sum(v for t in range(len(index.vocabulary)) if not index.essential[t] for j, v in index.postings[t] if j == i)
             assert rest < threshold
