@@ -12,7 +12,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from cuberange import catalog_more as _more
 from cuberange.catalog_sql import ORACLES as _SQL
+from cuberange.catalog_sql_more import ORACLES as _SQL_MORE
 from cuberange.functions.geometry import box_relation, hilbert_key, morton_key, stretched_axis_share
 from cuberange.operators import baselines as B
 from cuberange.operators import cost as C
@@ -530,7 +532,5 @@ def c12_tradeoff(s, d):
     return reduce(DataFrame.unionByName, opened).join(errors, "level")
 
 
-from cuberange import catalog_more as _more  # noqa: E402
-
 QUERIES.update(_more.QUERIES)
-ORACLES = {k: v for k, v in _SQL.items() if k in QUERIES}
+ORACLES = {k: v for k, v in {**_SQL, **_SQL_MORE}.items() if k in QUERIES}

@@ -293,6 +293,3 @@ SELECT v.level, volume, perimeter, coalesce(overlap, 0)::BIGINT AS overlap FROM
 ORACLES["c12_tradeoff"] = f"""WITH err AS ({ORACLES['c3_error_by_level']}), op AS ({T3}, lv AS (SELECT i AS level FROM range(4) t(i)), c AS (SELECT q.qid, lv.level, count(s.id) + 1 AS n FROM q CROSS JOIN lv
   LEFT JOIN share s ON s.qid = q.qid AND s.opened AND NOT s.whole AND s.hl >= lv.level + 1 GROUP BY ALL) SELECT level::DOUBLE AS level, round(avg(n), 4) AS opened FROM c GROUP BY level)
 SELECT opened, level, err_total_pct FROM op JOIN err USING (level) WHERE shares = 'stretched'"""
-from cuberange.catalog_sql_more import ORACLES as _more  # noqa: E402
-
-ORACLES.update(_more)

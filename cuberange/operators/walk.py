@@ -148,6 +148,28 @@ def approx_sum(queries: DataFrame, index: DeltaIndex, level, stretch: bool = Tru
     return keep_all(queries, got)
 
 
+def estimates_at(queries: DataFrame, index: DeltaIndex, levels, rank: str = "gap") -> DataFrame:
+    """qid, level, plain and stretched totals at many levels, from one join of queries and entries: an entry that the
+    walk meets is judged for every level at once."""
+    met = shares(_met(queries, entry_rows(index), index.spec.d), index.spec.d).select(
+        "qid", "hl", "_holder", "id", "whole", "sum_delta", "plain", "stretched", "gap").cache()
+    out = []
+    for level in levels:
+        whole, part = plan_level(level, index.root_level)
+        if not part:
+            rows = met.where((F.col("hl") >= whole) & (F.col("whole") | (F.col("hl") == whole)))
+        else:
+            held = _chosen(met.where(~F.col("whole") & (F.col("hl") == whole + 1)), part, None, rank)
+            opened = held.where("descend").select("qid", F.col("id").alias("_holder"))
+            rows = (met.where(F.col("whole") & (F.col("hl") > whole)).unionByName(held.where(~F.col("descend")).drop("_rn", "descend"))
+                    .unionByName(met.where(F.col("hl") == whole).join(opened, ["qid", "_holder"], "left_semi")))
+        one = [F.sum(F.when(F.col("whole"), F.col("sum_delta")).otherwise(F.col(k))).alias(k) for k in ("plain", "stretched")]
+        out.append(rows.groupBy("qid").agg(*one).withColumn("level", F.lit(float(level))))
+    found = reduce(DataFrame.unionByName, out)
+    grid = queries.select("qid").withColumn("level", F.explode(F.array(*[F.lit(float(x)) for x in levels])))
+    return grid.join(found, ["qid", "level"], "left").select("qid", "level", *[F.coalesce(k, F.lit(0)).cast("long").alias(k) for k in ("plain", "stretched")])
+
+
 def approx_by_own_box(queries: DataFrame, index: DeltaIndex, level: int) -> DataFrame:
     """The other reading of a level: nodes of the level count by their own box, and above it by absorption."""
     d = index.spec.d
