@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import bisect
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -80,10 +82,11 @@ def zipf_thresholds(n: int, z: float = 0.9, scale: int = 1_000_000) -> list[int]
 
 
 def zipf_axis(c: Column, n: int, z: float = 0.9) -> Column:
-    """An even coordinate pushed through the inverse Zipf distribution: how many ranks end at or before its middle."""
-    at = ((2 * c + 1) * 1_000_000 / (2 * n)).cast("double")
-    ends = F.array(*[F.lit(t) for t in zipf_thresholds(n, z)])
-    return F.least(F.lit(n - 1), F.size(F.filter(ends, lambda t: t <= at))).cast("int")
+    """An even coordinate pushed through the inverse Zipf distribution: how many ranks end at or before its middle.
+    The n answers are looked up in a literal array."""
+    ends = zipf_thresholds(n, z)
+    ranks = [min(n - 1, bisect.bisect_right(ends, (2 * i + 1) * 1_000_000 / (2 * n))) for i in range(n)]
+    return F.get(F.array(*[F.lit(r) for r in ranks]), c)
 
 
 def bucket_spec(d: int, n: int) -> CubeSpec:
