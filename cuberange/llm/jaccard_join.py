@@ -1,18 +1,20 @@
 """Exact Jaccard self-join of word-shingle sets, with skipping by set relations.
 
 Sets are made of 64-bit hashes of five-word shingles; equal sets count once under a 64-bit set id.  One global order
-(rarer shingles first, then by hash) gives each set a prefix so long that linked sets share a shingle of both
-prefixes: the inverted lists over prefixes miss no link.  The lists are then used twice, and never squared:
-
-* First, each list's smallest set answers for the list: every other member is compared with that one only.  Members
-  found similar to it, directly or in other lists, fall into one component, and all answers among them follow from
-  that; a list whose members are all in one component is skipped whole.
+(shingles that a first pass found in several sets last, else by hash) gives each set a prefix so long that linked sets
+share a shingle of both prefixes: the inverted lists over prefixes miss no link.  The lists are then used in two ways,
+and never squared:
+
+* First, a few sets of each list answer for the list: every other member is compared with those only.  Members found
+  similar to one, directly or through other lists, fall into one component, and all answers among them follow from
+  that; a list whose members are all in one component is skipped whole.  This is repeated with other sets for what is
+  left.
 * In lists that still hold several components, members of different components are compared.  Blocks of a list are
-  skipped by size and by position of the shared shingle, and by what the first pass measured: distances to the
-  list's first set that differ by more than the threshold's rule a pair out (Jaccard distance is a metric).
+  skipped by size and by position of the shared shingle.
 
-Candidate pairs then pass a parity sketch: bits that differ between two sketches count distinct shingles held by one
-set alone, so a pair beyond the allowed difference is out for certain.  What is left is compared on whole sets.
+Candidate pairs pass parity sketches, a fixed small one inside the join and then one that grows with the set: bits that
+differ between two sketches count distinct shingles held by one set alone, so a pair beyond the allowed difference is
+out for certain.  What is left is compared on whole sets.
 
 Defined cases: null text and texts without words have the empty set (size 0) and link with nothing; with fewer than
 five words the whole sequence is the one shingle; rows that repeat an id keep their own rows; an empty table gives
@@ -26,6 +28,7 @@ import hashlib
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -33,11 +36,12 @@ from .common import settle, table
 from .words import large_strings, rebatch, split_words
 
 SHINGLE = 5
+#: Longs of the small sketch that travels with list entries.
 SKETCH_LONGS = 16
-#: Frequent shingles sent to every task to sort prefixes by; more than this many are never sent.
-MOST_FREQUENT = 200_000
-#: Documents of one batch that must share a shingle before it counts as frequent there, and in all.
-FREQUENT_IN_BATCH, FREQUENT_IN_ALL = 3, 6
+#: Sets that answer for a list in one round, and rounds.
+HEADS, ROUNDS = 4, 2
+#: Characters of text that a task turns into sets at a time.
+BATCH_CHARS = 8_000_000
 #: Bits of the sieve that says which sets a task should send for comparison.
 SIEVE_BITS = 1 << 25
 
@@ -53,7 +57,7 @@ def _mix(h: np.ndarray) -> np.ndarray:
 def shingle_sets(texts: pa.Array) -> list[np.ndarray]:
     """Ascending distinct shingle hashes (uint64) of every text."""
     codes, words, offsets = split_words(pc.ascii_lower(texts))
-    hashed = np.array([int.from_bytes(hashlib.blake2b(w.encode(), digest_size=8).digest(), "little") for w in words.to_pylist()], dtype=np.uint64)
+    hashed = np.array([xxhash.xxh3_64_intdigest(w) for w in words.to_pylist()], dtype=np.uint64)
     flat = hashed[codes] if len(codes) else np.zeros(0, dtype=np.uint64)
     n = len(flat)
     rolled = np.zeros(max(0, n - SHINGLE + 1), dtype=np.uint64)
@@ -63,7 +67,8 @@ def shingle_sets(texts: pa.Array) -> list[np.ndarray]:
     out = []
     for a, b in zip(offsets[:-1], offsets[1:]):
         if b - a >= SHINGLE:
-            out.append(np.unique(rolled[a:b - SHINGLE + 1]))
+            s = np.sort(rolled[a:b - SHINGLE + 1])
+            out.append(s[np.concatenate([[True], s[1:] != s[:-1]])])
         elif b > a:
             h = np.array([b - a], dtype=np.uint64)
             for i in range(a, b):
@@ -79,34 +84,48 @@ def set_id(s: np.ndarray) -> int:
 
 
 def sketch(s: np.ndarray) -> np.ndarray:
-    """Parity of the number of shingles in each of 64 * SKETCH_LONGS classes."""
-    odd = np.bincount((s >> np.uint64(8)).astype(np.int64) % (64 * SKETCH_LONGS), minlength=64 * SKETCH_LONGS) & 1
+    """Parity of the number of shingles in each of some classes: two to four bits a shingle, a power of two of longs and
+    SKETCH_LONGS at least.  Folding the halves of a sketch onto each other gives the one of half the length."""
+    longs = max(SKETCH_LONGS, 1 << max(0, (len(s) - 1) // 32).bit_length())
+    odd = np.bincount((s >> np.uint64(8)).astype(np.int64) % (64 * longs), minlength=64 * longs) & 1
     return np.packbits(odd.astype(np.uint8)).view(np.int64)
 
 
-def frequent_shingles(docs: DataFrame) -> np.ndarray:
-    """Hashes of frequent shingles, commonest last, counted over all documents batch by batch.  They only set the
-    order of prefixes, so what the count misses costs time and no link."""
+def folded(k: np.ndarray, longs: int) -> np.ndarray:
+    while len(k) > longs:
+        k = k[:len(k) // 2] ^ k[len(k) // 2:]
+    return k
+
+
+def prefix_length(n: int) -> int:
+    return n - -(-4 * n // 5) + 1
+
+
+def shared_sieve(docs: DataFrame) -> np.ndarray:
+    """Sieve of shingles that several sets hold among their least hashes, counted over all documents.  It only sets the
+    order of prefixes, so what it does not know costs time and no link."""
 
     def run(batches):
-        for batch in rebatch(batches, 64_000_000):
-            sets = shingle_sets(large_strings(batch.column("text")))
-            values, counts = np.unique(np.concatenate(sets), return_counts=True)
-            keep = counts >= FREQUENT_IN_BATCH
-            yield pa.RecordBatch.from_arrays([pa.array(values[keep].view(np.int64)), pa.array(counts[keep].astype(np.int64))], ["h", "n"])
+        for batch in rebatch(batches, BATCH_CHARS):
+            seen: dict[int, np.ndarray] = {}
+            for s in shingle_sets(large_strings(batch.column("text"))):
+                if len(s):
+                    seen.setdefault(set_id(s), s[:prefix_length(len(s))])
+            if seen:
+                values = np.sort(np.concatenate(list(seen.values())))
+                edge = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1], [True]]))
+                yield pa.RecordBatch.from_arrays([pa.array(values[edge[:-1]].view(np.int64)), pa.array(np.diff(edge).astype(np.int64))], ["x", "k"])
 
-    rows = (docs.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
-            .where(F.col("n") >= FREQUENT_IN_ALL).orderBy(F.desc("n"), "h").limit(MOST_FREQUENT).toPandas())
-    return rows["h"].to_numpy().astype(np.int64)[::-1].copy()
+    counted = docs.select("text").mapInArrow(run, "x long, k long").groupBy("x").agg(F.sum("k").alias("k")).where(F.col("k") > 1)
+    return sieve(counted.select("x"))
 
 
-def prefixes(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
+def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
     """doc_id, n, sid, sketch and prefix; the last two only with the first copy of a set in a batch."""
-    sent = docs.sparkSession.sparkContext.broadcast((np.sort(frequent.view(np.uint64)), np.argsort(frequent.view(np.uint64))))
+    sent = docs.sparkSession.sparkContext.broadcast(shared)
 
     def run(batches):
-        known, rank = sent.value
-        for batch in rebatch(batches):
+        for batch in rebatch(batches, BATCH_CHARS):
             sizes, ids, sketches, heads, seen = [], [], [], [], set()
             for s in shingle_sets(large_strings(batch.column("text"))):
                 n = len(s)
@@ -118,14 +137,8 @@ def prefixes(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
                     heads.append(None)
                     continue
                 seen.add(sid)
-                length = n - -(-4 * n // 5) + 1
-                if len(known):
-                    at = np.minimum(np.searchsorted(known, s), len(known) - 1)
-                    common = known[at] == s
-                    order = np.lexsort((s, np.where(common, rank[at] + 1, 0)))
-                    head = s[order[:length]]
-                else:
-                    head = s[:length]
+                common = passes(sent.value, s.view(np.int64))
+                head = np.concatenate([s[~common], s[common]])[:prefix_length(n)]
                 sketches.append(sketch(s))
                 heads.append(head.view(np.int64))
             longs = pa.list_(pa.int64())
@@ -135,32 +148,59 @@ def prefixes(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, sid long, sketch array<long>, prefix array<long>")
 
 
-def whole_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """sid and set of the sets whose id is in `wanted` (column sid), and of a few more that share a sieve bit."""
-    slot = F.pmod("sid", F.lit(SIEVE_BITS))
-    parts = (wanted.select(slot.alias("x")).groupBy(F.expr("x div 32768").alias("part"))
-             .agg(F.expr("bitmap_construct_agg(x % 32768)").alias("bits")).collect())  # a fixed number of bytes at most
+def sieve(values: DataFrame) -> np.ndarray:
+    """A bit for each value (column x, long) modulo SIEVE_BITS: a fixed number of bytes, whatever the input."""
+    slot = values.select(F.pmod("x", F.lit(SIEVE_BITS)).alias("x"))
+    parts = slot.groupBy(F.expr("x div 32768").alias("part")).agg(F.expr("bitmap_construct_agg(x % 32768)").alias("bits")).collect()
     bits = np.zeros(SIEVE_BITS // 8, dtype=np.uint8)
     for r in parts:
         bits[r.part * 4096:(r.part + 1) * 4096] = np.frombuffer(bytes(r.bits), dtype=np.uint8)
-    sent = docs.sparkSession.sparkContext.broadcast(bits)
+    return bits
+
+
+def passes(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
+    at = values % SIEVE_BITS
+    return (bits[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool)
+
+
+def whole_sets(docs: DataFrame, rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """sid and set of the sets whose id is in `wanted` (column sid), of a few more that share a sieve bit, and of rows
+    without an id.  A set may come more than once.  Documents are sieved by id first, so few are shingled again."""
+    bearers = rows.join(wanted.distinct(), "sid", "left_semi").groupBy("sid").agg(F.min("doc_id").alias("x"))
+    sent = docs.sparkSession.sparkContext.broadcast(sieve(bearers.where(F.col("x").isNotNull())))
 
     def run(batches):
-        sieve = sent.value
-        for batch in rebatch(batches):
-            ids, sets, seen = [], [], set()
-            for s in shingle_sets(large_strings(batch.column("text"))):
-                if not len(s):
-                    continue
-                sid = set_id(s)
-                at = sid % SIEVE_BITS
-                if sid not in seen and sieve[at >> 3] >> (at & 7) & 1:
-                    seen.add(sid)
-                    ids.append(sid)
-                    sets.append(s.view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], ["sid", "set"])
+        for batch in batches:
+            ids = batch.column("doc_id")
+            keep = passes(sent.value, pc.fill_null(ids, 0).to_numpy(zero_copy_only=False)) | ids.is_null().to_numpy(zero_copy_only=False)
+            for part in rebatch([batch.filter(pa.array(keep))], BATCH_CHARS):
+                sets = [s for s in shingle_sets(large_strings(part.column("text"))) if len(s)]
+                yield pa.RecordBatch.from_arrays([pa.array([set_id(s) for s in sets], pa.int64()),
+                                                  pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["sid", "set"])
 
-    return docs.select("text").mapInArrow(run, "sid long, set array<long>")
+    return docs.select("doc_id", "text").mapInArrow(run, "sid long, set array<long>")
+
+
+def shared_postings(rows: DataFrame) -> DataFrame:
+    """s, sid, n, p: prefix entries whose shingle is in two prefixes or more.  Shingles are counted alone; what is in
+    one prefix only is then sieved out before the entries themselves move."""
+    counted = (rows.where(F.col("prefix").isNotNull()).select(F.explode("prefix").alias("s")).groupBy("s").count()
+               .where(F.col("count") > 1).select(F.col("s").alias("x")))
+    sent = rows.sparkSession.sparkContext.broadcast(sieve(counted))
+
+    def run(batches):
+        for batch in batches:
+            heads = batch.column("prefix")
+            flat = heads.flatten().to_numpy(zero_copy_only=False)
+            sizes = pc.list_value_length(heads).to_numpy(zero_copy_only=False).astype(np.int64)
+            at = np.flatnonzero(passes(sent.value, flat))
+            row = np.repeat(np.arange(len(sizes)), sizes)[at]
+            p = at - (np.cumsum(sizes) - sizes)[row]
+            some = pa.array(row)
+            yield pa.RecordBatch.from_arrays([pa.array(flat[at]), batch.column("sid").take(some), batch.column("n").take(some), pa.array(p.astype(np.int32))],
+                                             ["s", "sid", "n", "p"])
+
+    return rows.where(F.col("prefix").isNotNull()).select("sid", "n", "prefix").mapInArrow(run, "s long, sid long, n long, p int")
 
 
 def _fits(na: Column, nb: Column) -> Column:
@@ -173,17 +213,25 @@ def _reach(na: Column, pa_: Column, nb: Column, pb: Column) -> Column:
     return 9 * (F.least(pa_, pb) + 1 + F.least(na - pa_ - 1, nb - pb - 1)) >= 4 * (na + nb)
 
 
-def measured(pairs: DataFrame, facts: DataFrame, docs: DataFrame, name: str) -> DataFrame:
+def measured(pairs: DataFrame, facts: DataFrame, docs: DataFrame, rows: DataFrame, name: str) -> DataFrame:
     """pairs (a, b distinct) -> those the sketches leave, with na, nb and the exact overlap."""
     one = facts.select(F.col("sid").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("ka"))
     two = facts.select(F.col("sid").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("kb"))
-    apart = F.aggregate(F.zip_with("ka", "kb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
+    # Sets that fit in size have sketches of equal length, or one twice the other's, which is then folded.
+    def fold(k, other):
+        half = F.size(other)
+        return F.when(F.size(k) > half, F.zip_with(F.slice(k, F.lit(1), half), F.slice(k, half + 1, half), lambda x, y: x.bitwiseXOR(y))).otherwise(k)
+
+    ka, kb = fold(F.col("ka"), F.col("kb")), fold(F.col("kb"), F.col("ka"))
+    apart = F.aggregate(F.zip_with(ka, kb, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
     near = settle(pairs.join(one, "a").join(two, "b").where(9 * apart <= F.col("na") + F.col("nb")).select("a", "b", "na", "nb"), f"{name}-near")
-    ids = near.select(F.col("a").alias("sid")).union(near.select("b"))
-    sets = settle(whole_sets(docs, ids).dropDuplicates(["sid"]), f"{name}-sets")
+    if near.isEmpty():
+        return near.withColumn("both", F.lit(0).cast("long"))
+    sets = whole_sets(docs, rows, near.select(F.col("a").alias("sid")).union(near.select("b")))
     both = (near.join(sets.select(F.col("sid").alias("a"), F.col("set").alias("sa")), "a")
             .join(sets.select(F.col("sid").alias("b"), F.col("set").alias("sb")), "b"))
-    return settle(both.select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both")), f"{name}-measured")
+    # The same set may have come from several documents; all give the same count.
+    return settle(both.select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both")).distinct(), f"{name}-measured")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -205,34 +253,53 @@ def components(links: DataFrame) -> DataFrame:
 def linked_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of `docs`."""
     docs = docs.select("doc_id", "text")
-    rows = settle(prefixes(docs, frequent_shingles(docs)), "jaccard-prefixes")
+    rows = settle(prefixes(docs, shared_sieve(docs)), "jaccard-prefixes")
     facts = settle(rows.where(F.col("prefix").isNotNull()).dropDuplicates(["sid"]).select("sid", "n", "sketch"), "jaccard-facts")
-    posted = (rows.where(F.col("prefix").isNotNull()).select("sid", "n", F.posexplode("prefix").alias("p", "s")))
-    shared = (posted.groupBy("s").agg(F.min(F.struct("n", "sid", "p")).alias("head"), F.min("sid").alias("least"), F.max("sid").alias("most"))
-              .where(F.col("least") != F.col("most")).select("s", "head"))
-    lists = settle(posted.join(shared, "s"), "jaccard-lists")
-
-    head_n, head_p = F.col("head.n"), F.col("head.p")
-    stars = (lists.where((F.col("sid") != F.col("head.sid")) & _fits(F.col("n"), head_n) & _reach(F.col("n"), F.col("p"), head_n, head_p))
-             .select(F.col("sid").alias("a"), F.col("head.sid").alias("b")).distinct())
-    first = measured(stars, facts, docs, "jaccard-first")
-    link = 9 * F.col("both") >= 4 * (F.col("na") + F.col("nb"))
-    found = components(first.where(link))
+    posted = settle(shared_postings(rows), "jaccard-postings")
+    shared = posted.groupBy("s").agg(F.min("sid").alias("least"), F.max("sid").alias("most")).where(F.col("least") != F.col("most")).select("s")
+    lists = settle(posted.join(shared, "s").dropDuplicates(["s", "sid"]).withColumn("c", F.col("sid")), "jaccard-lists")
+    links = None
+    known = None
 
-    label = F.coalesce("label", "sid")
-    placed = lists.join(found.withColumnRenamed("node", "sid"), "sid", "left").select("s", "sid", "n", "p", "head", label.alias("c"))
-    placed = settle(placed, "jaccard-placed")
-    mixed = placed.groupBy("s").agg(F.min("c").alias("low"), F.max("c").alias("high"), F.count("*").alias("k")).where((F.col("low") != F.col("high")) & (F.col("k") > 2)).select("s")
-    apart = first.select(F.col("a").alias("sid"), F.col("b").alias("hid"), (1 - F.col("both") / (F.col("na") + F.col("nb") - F.col("both"))).alias("d"))
-    left = placed.join(mixed, "s", "left_semi").where(F.col("sid") != F.col("head.sid")).withColumn("hid", F.col("head.sid")).join(apart, ["sid", "hid"], "left")
-    left = settle(left.select("s", "sid", "n", "p", "c", "d"), "jaccard-left")
+    def mixed(rows_):
+        return rows_.groupBy("s").agg(F.min("c").alias("_low"), F.max("c").alias("_high")).where(F.col("_low") != F.col("_high")).select("s")
+
+    def place(labels):
+        own = F.coalesce("label", "sid")
+        now = lists.drop("c").join(labels.withColumnRenamed("node", "sid"), "sid", "left").select("s", "sid", "n", "p", own.alias("c"))
+        return settle(now.join(mixed(now), "s", "left_semi"), "jaccard-lists")
+
+    link = 9 * F.col("both") >= 4 * (F.col("na") + F.col("nb"))
+    for step in range(ROUNDS):
+        # Heads by hashes of the set id, so the same few sets answer for all lists they are in.
+        heads = lists.groupBy("s").agg(*[F.min(F.struct(F.xxhash64(F.lit(step * HEADS + i), "sid").alias("o"), "sid", "n", "p", "c")).alias(f"h{i}") for i in range(HEADS)])
+        heads = heads.select("s", F.explode(F.array_distinct(F.array(*[F.col(f"h{i}").dropFields("o") for i in range(HEADS)]))).alias("h"))
+        stars = (lists.join(heads, "s").where((F.col("sid") != F.col("h.sid")) & (F.col("c") != F.col("h.c")) & _fits(F.col("n"), F.col("h.n"))
+                                              & _reach(F.col("n"), F.col("p"), F.col("h.n"), F.col("h.p")))
+                 .select(F.least("sid", "h.sid").alias("a"), F.greatest("sid", "h.sid").alias("b")).distinct())
+        got = measured(stars, facts, docs, rows, f"jaccard-round{step}")
+        pairs = got.where(link).select("a", "b")
+        links = pairs if links is None else links.unionByName(pairs)
+        known = got.select("a", "b") if known is None else known.unionByName(got.select("a", "b"))
+        labels = components(links)
+        lists = place(labels)
+    # Sketches travel along, so what they rule out never leaves the join.
+    small = F.when(F.size("sketch") == SKETCH_LONGS, F.col("sketch"))
+    bits = [F.coalesce(small[k], F.lit(0)).alias(f"k{k}") for k in range(SKETCH_LONGS)]
+    left = settle(lists.join(facts.select("sid", (F.size("sketch") == SKETCH_LONGS).alias("small"), *bits), "sid"), "jaccard-left")
     x, y = left.alias("x"), left.alias("y")
+    apart = 9 * sum((F.bit_count(F.col(f"x.k{k}").bitwiseXOR(F.col(f"y.k{k}"))) for k in range(SKETCH_LONGS)), F.lit(0))
     crossed = x.join(y, (F.col("x.s") == F.col("y.s")) & (F.col("x.sid") < F.col("y.sid")) & (F.col("x.c") != F.col("y.c"))
                      & _fits(F.col("x.n"), F.col("y.n")) & _reach(F.col("x.n"), F.col("x.p"), F.col("y.n"), F.col("y.p"))
-                     & F.coalesce(F.abs(F.col("x.d") - F.col("y.d")) <= 0.2 + 1e-9, F.lit(True)))
-    second = measured(crossed.select(F.col("x.sid").alias("a"), F.col("y.sid").alias("b")).distinct(), facts, docs, "jaccard-second")
-    links = first.where(link).select("a", "b").union(second.where(link).select("a", "b"))
-    final = components(links)
+                     & (~F.col("x.small") | ~F.col("y.small") | (apart <= F.col("x.n") + F.col("y.n"))))
+    # A pair shares so many prefix shingles, or its whole sets cannot overlap enough.
+    rest = F.greatest(*[F.ceil(4 * F.col(n) / 5) - 1 for n in ("na", "nb")])
+    often = (crossed.groupBy(F.col("x.sid").alias("a"), F.col("y.sid").alias("b"))
+             .agg(F.count("*").alias("m"), F.first("x.n").alias("na"), F.first("y.n").alias("nb"))
+             .where(9 * (F.col("m") + rest) >= 4 * (F.col("na") + F.col("nb"))).select("a", "b"))
+    last = measured(often.join(known, ["a", "b"], "left_anti"), facts, docs, rows, "jaccard-rest").where(link).select("a", "b")
+    final = labels if last.isEmpty() else components(links.unionByName(last))
+    label = F.coalesce("label", "sid")
 
     named = rows.select("doc_id", "n", "sid").join(final.withColumnRenamed("node", "sid"), "sid", "left").withColumn("c", label)
     smallest = named.where(F.col("c").isNotNull()).groupBy("c").agg(F.min("doc_id").alias("component_id"))

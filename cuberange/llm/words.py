@@ -12,7 +12,12 @@ def large_strings(column) -> pa.Array:
     column = pa.array(column) if not isinstance(column, (pa.Array, pa.ChunkedArray)) else column
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    return pc.fill_null(column.cast(pa.large_string()), "")
+    column = pc.fill_null(column.cast(pa.large_string()), "")
+    # A slice keeps its first offset; some kernels take that for 0, so the text is laid out anew from 0.
+    offsets = np.frombuffer(column.buffers()[1], dtype=np.int64)[column.offset:column.offset + len(column) + 1] if len(column) else np.zeros(1, dtype=np.int64)
+    body = column.buffers()[2] if len(column) else None
+    body = body.slice(int(offsets[0]), int(offsets[-1] - offsets[0])) if body is not None else pa.py_buffer(b"")
+    return pa.LargeStringArray.from_buffers(len(column), pa.py_buffer(np.ascontiguousarray(offsets - offsets[0])), body)
 
 
 def split_words(texts: pa.Array) -> tuple[np.ndarray, pa.Array, np.ndarray]:

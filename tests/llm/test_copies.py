@@ -3,6 +3,7 @@
 import random
 import re
 
+import numpy as np
 import pyarrow as pa
 import pytest
 
@@ -58,8 +59,10 @@ def corpus(seed):
 
 @pytest.mark.parametrize("seed", [1, 2])
 def test_components_equal_brute_force(spark, seed, monkeypatch):
-    if seed == 2:  # without knowledge of frequent shingles the answer must not change
-        monkeypatch.setattr(jaccard_join, "MOST_FREQUENT", 1)
+    if seed == 2:  # a sieve that knows nothing, and few heads, must not change the answer
+        monkeypatch.setattr(jaccard_join, "shared_sieve", lambda docs: np.zeros(jaccard_join.SIEVE_BITS // 8, dtype=np.uint8))
+        monkeypatch.setattr(jaccard_join, "HEADS", 1)
+        monkeypatch.setattr(jaccard_join, "ROUNDS", 1)
     rows = corpus(seed)
     docs = spark.createDataFrame([(i, t, "x", "y", 0) for i, t in rows], DOCS).repartition(3)
     got = jaccard_join.linked_components(docs).collect()
@@ -75,11 +78,13 @@ def test_chains_and_empty_tables(spark):
 def test_sketches_never_exceed_the_difference():
     rng = random.Random(3)
     for _ in range(50):
-        a = [str(rng.randrange(300)) for _ in range(rng.randrange(5, 200))]
+        a = [str(rng.randrange(300)) for _ in range(rng.choice((5, 50, 200, 1020, 1030, 5000)))]
         b = a[:]
         b[rng.randrange(len(b))] = "x"
         sa, sb = jaccard_join.shingle_sets(pa.array([" ".join(a), " ".join(b)], pa.large_string()))
-        apart = sum(bin((int(x) ^ int(y)) & (1 << 64) - 1).count("1") for x, y in zip(jaccard_join.sketch(sa), jaccard_join.sketch(sb)))
+        ka, kb = jaccard_join.sketch(sa), jaccard_join.sketch(sb)
+        size = min(len(ka), len(kb))
+        apart = sum(bin((int(x) ^ int(y)) & (1 << 64) - 1).count("1") for x, y in zip(jaccard_join.folded(ka, size), jaccard_join.folded(kb, size)))
         assert apart <= len(set(sa.tolist()) ^ set(sb.tolist()))
 
 
