@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import os
+import pickle
 import uuid
 
+from pyspark import cloudpickle
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,6 +37,15 @@ def settle(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def send(spark: SparkSession, value):
+    """Broadcast of any object of ours, pickled with its class; received() gives it back on an executor."""
+    return spark.sparkContext.broadcast(cloudpickle.dumps(value))
+
+
+def received(sent):
+    return pickle.loads(sent.value)
+
+
 def id_hash_mod(column: str, modulus: int) -> Column:
     """crc32 of the id written as decimal text, modulo `modulus`; the folds of the labelled data use it."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % modulus

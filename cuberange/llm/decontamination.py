@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import received, send, table
 from .words import large_strings, letters_only, rebatch, split_words
 
 K1, B = 1.2, 0.75
@@ -187,13 +187,13 @@ class ItemIndex:
 def item_indexes(benchmark: DataFrame, threshold: float = THRESHOLD, items_per_index: int = ITEMS_PER_INDEX) -> list:
     """Broadcast indexes over all items.  An index goes to every task, so each is built from a bounded number of
     items; a benchmark of any size is searched in as many indexes as that takes."""
-    context, out, after = benchmark.sparkSession.sparkContext, [], None
+    out, after = [], None
     ordered = benchmark.where(F.col("item_id").isNotNull()).groupBy("item_id", "text").count().orderBy("item_id", "text")
     while True:
         part = ordered if after is None else ordered.where(F.col("item_id") > after)
         rows = [(r[0], r[1]) for r in part.limit(items_per_index).collect()]
         if rows or not out:
-            out.append(context.broadcast(ItemIndex(rows, threshold)))
+            out.append(send(benchmark.sparkSession, ItemIndex(rows, threshold)))
         if len(rows) < items_per_index:
             return out
         after = rows[-1][0]
@@ -204,8 +204,8 @@ def _found(indexes: list, batch: pa.RecordBatch) -> list[dict[int, float]]:
     texts = large_strings(batch.column("text"))
     found: list[dict[int, float]] = [{} for _ in range(len(texts))]
     for index in indexes:
-        for r, item, score in index.value.leaks(texts):
-            found[r][index.value.ids[item]] = score
+        for r, item, score in index.leaks(texts):
+            found[r][index.ids[item]] = score
     return found
 
 
@@ -215,8 +215,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
     indexes = item_indexes(benchmark, threshold, items_per_index)
 
     def run(batches):
+        mine = [received(i) for i in indexes]
         for batch in rebatch(batches):
-            found = _found(indexes, batch)
+            found = _found(mine, batch)
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), pa.array([int(bool(f)) for f in found], pa.int32()), pa.array([len(f) for f in found], pa.int64()),
                  pa.array([sorted(f) for f in found], pa.list_(pa.int64())), pa.array([max(f.values(), default=0.0) for f in found], pa.float64())],
@@ -230,8 +231,9 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     indexes = item_indexes(benchmark)
 
     def run(batches):
+        mine = [received(i) for i in indexes]
         for batch in rebatch(batches):
-            yield batch.filter(pa.array([not f for f in _found(indexes, batch)], pa.bool_()))
+            yield batch.filter(pa.array([not f for f in _found(mine, batch)], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
 

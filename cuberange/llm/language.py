@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import id_hash_mod, table
+from .common import id_hash_mod, received, send, table
 from .words import large_strings, letters_only, rebatch, split_words
 
 ROWS_PER_LANGUAGE = 300
@@ -179,11 +179,12 @@ def learn(docs: DataFrame, rows_per_language: int = ROWS_PER_LANGUAGE) -> PieceM
 
 def predict(docs: DataFrame, model: PieceModel) -> DataFrame:
     """doc_id, lang_pred, score for every row of `docs`; only the text decides."""
-    sent = docs.sparkSession.sparkContext.broadcast(model)
+    sent = send(docs.sparkSession, model)
 
     def run(batches):
+        mine = received(sent)
         for batch in rebatch(batches):
-            names, score = sent.value.predict(large_strings(batch.column("text")))
+            names, score = mine.predict(large_strings(batch.column("text")))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names, pa.string()), pa.array(score)],
                                              ["doc_id", "lang_pred", "score"])
 

@@ -24,7 +24,7 @@ from .words import large_strings, rebatch
 
 CAPACITY = 1024
 END_ID = 2
-OPEN_BINS = 2048
+OPEN_BINS = 8192
 TASKS_TOGETHER = 32
 SPECIAL = "<|endoftext|>"
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"

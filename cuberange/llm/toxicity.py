@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import id_hash_mod, table
+from .common import id_hash_mod, received, send, table
 from .words import large_strings, rebatch
 
 # Letters that look like Latin ones, and digits or signs that stand for letters.
@@ -187,10 +187,10 @@ def learn(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED) -> tupl
 
 def score(docs: DataFrame, lexicon: Lexicon, curve: tuple[float, ...]) -> DataFrame:
     """doc_id and score for every row of `docs`."""
-    sent = docs.sparkSession.sparkContext.broadcast(lexicon)
+    sent = send(docs.sparkSession, lexicon)
 
     def run(batches):
-        lex = sent.value
+        lex = received(sent)
         for batch in rebatch(batches):
             out = [lex.probability(t, curve) for t in large_strings(batch.column("text")).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(out, pa.float64())], ["doc_id", "score"])
@@ -200,11 +200,12 @@ def score(docs: DataFrame, lexicon: Lexicon, curve: tuple[float, ...]) -> DataFr
 
 def drop_toxic(docs: DataFrame, lexicon: Lexicon, curve: tuple[float, ...], at: float = PREDICT_AT) -> DataFrame:
     """The rows of `docs`, all columns, that score below `at`; decided row by row, so nothing is shuffled."""
-    sent = docs.sparkSession.sparkContext.broadcast(lexicon)
+    sent = send(docs.sparkSession, lexicon)
 
     def run(batches):
+        lex = received(sent)
         for batch in rebatch(batches):
-            keep = [sent.value.probability(t, curve) < at for t in large_strings(batch.column("text")).to_pylist()]
+            keep = [lex.probability(t, curve) < at for t in large_strings(batch.column("text")).to_pylist()]
             yield batch.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
