@@ -1,5 +1,7 @@
 """Word streams on slices, nulls and odd white space."""
 
+import re
+
 import pyarrow as pa
 import pyarrow.compute as pc
 
@@ -20,6 +22,6 @@ def test_slices_keep_their_own_text():
         got += [[names[c] for c in codes[a:b]] for a, b in zip(offsets[:-1], offsets[1:])]
     def lower(t):
         return "".join(c.lower() if c.isascii() else c for c in t or "")
-    want = [[w for w in __import__("re").findall(r"[^\x20\x09-\x0D]+", lower(t))] for t in texts]
+    want = [[w for w in re.findall(r"[^\x20\x09-\x0D]+", lower(t))] for t in texts]
     assert got == want
     assert len(words.large_strings(pa.array([], pa.string()))) == 0 and words.large_strings(pa.array([None, None], pa.string())).to_pylist() == ["", ""]
