@@ -1,7 +1,7 @@
 """Personal data: patterns first, then terms that give them away (JVM side only).
 
 Base spans are the leftmost non-overlapping matches of four patterns, each kind for itself, less those that fail
-its check.  Every distinct value with enough support is a protected entity.  For each term near an entity, the
+its check.  Every distinct value found is a protected entity, in however few texts it occurs.  For each term near an entity, the
 corpus tells how much the term discloses it: pointwise mutual information of "document holds the term" and
 "document holds the entity", against the entity's own information content.  Where it reaches 1/alpha of that
 content the term is a disclosing term; its occurrences in documents of the entity become spans of kind `term`.
@@ -32,7 +32,6 @@ _NEEDS = {"email": lambda t: F.contains(t, F.lit("@")), "ip": lambda t: t.rlike(
           "card": lambda t: t.rlike(r"[0-9][\x20-]?[0-9]"), "phone": lambda t: t.rlike(r"\+[0-9]")}
 
 ALPHA = 1.25
-MIN_SUPPORT = 3
 WINDOW_CHARS = 120
 MIN_TERM_CHARS = 4
 
@@ -109,20 +108,16 @@ def _words(text: Column) -> Column:
                     lambda w: (F.length(w) >= MIN_TERM_CHARS) & w.rlike(r"\p{L}"))
 
 
-def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA, min_support: int = MIN_SUPPORT) -> DataFrame:
+def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA) -> DataFrame:
     """(entity, term) pairs whose term gives the entity away.  `scanned` is scan() of `docs`, settled."""
     kinds = _of_kinds(KINDS, lambda k, s: F.struct(_entity(k, s).alias("entity"), s["start"].alias("start"), s["end"].alias("end")))
-    held = (scanned.where(F.col("text").isNotNull()).select(
-        "_row", "text", F.xxhash64("text").alias("_copy"), F.explode(kinds).alias("s")).select("_row", "text", "_copy", "s.*"))
-    supported = (held.groupBy("entity").agg(F.countDistinct("_row").alias("n_entity"), F.countDistinct("_copy").alias("n_texts"))
-                 .where(F.col("n_texts") >= min_support).select("entity", "n_entity"))
+    held = scanned.where(F.col("text").isNotNull()).select("_row", "text", F.explode(kinds).alias("s")).select("_row", "text", "s.*")
+    entities = held.groupBy("entity").agg(F.countDistinct("_row").alias("n_entity"))
     near = F.concat_ws(" ", F.substring("text", F.greatest(F.lit(1), F.col("start") + 1 - WINDOW_CHARS).cast("int"),
                                         F.least(F.col("start"), F.lit(WINDOW_CHARS)).cast("int")),
                        F.substring("text", (F.col("end") + 1).cast("int"), F.lit(WINDOW_CHARS)))
-    together = (held.join(supported, "entity").select("entity", "n_entity", "_row", "_copy", F.explode(_words(near)).alias("term"))
-                .groupBy("entity", "term").agg(F.first("n_entity").alias("n_entity"), F.countDistinct("_row").alias("n_both"),
-                                               F.countDistinct("_copy").alias("n_texts"))
-                .where(F.col("n_texts") >= min_support).drop("n_texts"))
+    together = (held.join(entities, "entity").select("entity", "n_entity", "_row", F.explode(_words(near)).alias("term"))
+                .groupBy("entity", "term").agg(F.first("n_entity").alias("n_entity"), F.countDistinct("_row").alias("n_both")))
     together = settle(together, "pii-together")
     # Every word of every text is counted, partly before the shuffle; only then do the few candidates join.
     counts = docs.select(F.explode(_words(F.col("text"))).alias("term")).groupBy("term").agg(F.count("*").alias("n_term"))
@@ -134,13 +129,13 @@ def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA,
             .where((shared > 0) & (shared >= information / alpha)).select("entity", "term"))
 
 
-def find(docs: DataFrame, alpha: float = ALPHA, min_support: int = MIN_SUPPORT) -> DataFrame:
+def find(docs: DataFrame, alpha: float = ALPHA) -> DataFrame:
     """Every row of `docs` (doc_id and text used) with _email.._phone (base spans) and _term (added spans);
     text is kept where there are base spans."""
     docs = docs.select("doc_id", "text")
     numbered = scan(docs).withColumn("_row", F.monotonically_increasing_id())
     scanned = settle(numbered, "pii-scan")
-    pairs = disclosing_terms(docs, scanned, alpha, min_support)
+    pairs = disclosing_terms(docs, scanned, alpha)
     marked = scanned.where(F.col("text").isNotNull())
     entity = _of_kinds(KINDS, _entity)
     terms = (marked.select("_row", F.explode(F.array_distinct(entity)).alias("entity")).join(pairs, "entity")

@@ -118,3 +118,11 @@ def test_disclosing_terms_follow_cooccurrence(spark):
     clean = {r.doc_id: r.text for r in pii.sanitise(docs).collect()}
     assert "<EMAIL>" in clean[0] and "joe" not in clean[0] and "Wintermute" not in clean[0]
 
+
+def test_entities_of_one_text_have_disclosing_terms(spark):
+    rows = [(1, "common words about Wintermute contact joe@x.org today", None, None, 0)]
+    rows += [(i, f"common words about nothing today filler{i}", None, None, 0) for i in range(10, 60)]
+    got = {r.doc_id: [s.value for s in r["_term"]] for r in pii.find(spark.createDataFrame(rows, DOCS)).collect()}
+    assert "Wintermute" in got.pop(1) and not any(got.values())
+    found = pii.op8_pii(spark, "/root/testdata/sf0.01").collect()
+    assert sum("term:" in r.spans for r in found) > 0
