@@ -1,10 +1,11 @@
 """Personal data: patterns first, then terms that give them away (JVM side only).
 
 Base spans are the leftmost non-overlapping matches of four patterns, each kind for itself, less those that fail
-its check.  Every distinct value found is a protected entity, in however few texts it occurs.  For each term near an entity, the
-corpus tells how much the term discloses it: pointwise mutual information of "document holds the term" and
-"document holds the entity", against the entity's own information content.  Where it reaches 1/alpha of that
-content the term is a disclosing term; its occurrences in documents of the entity become spans of kind `term`.
+its check.  Every distinct value found is a protected entity, in however few texts it occurs.  A term is a run of
+letters and digits with a letter, of any length.  For each term anywhere in a document of an entity, the corpus tells
+how much the term discloses it: pointwise mutual information of "document holds the term" and "document holds the
+entity", against the entity's own information content.  Where it reaches 1/alpha of that content the term is a
+disclosing term; its occurrences in documents of the entity, outside base spans, become spans of kind `term`.
 
 Positions are code points from 0, the end exclusive.  Defined cases: null text counts as empty; without any span
 the string is empty and the digest that of the empty string; repeated rows are judged alike, row by row.
@@ -32,8 +33,6 @@ _NEEDS = {"email": lambda t: F.contains(t, F.lit("@")), "ip": lambda t: t.rlike(
           "card": lambda t: t.rlike(r"[0-9][\x20-]?[0-9]"), "phone": lambda t: t.rlike(r"\+[0-9]")}
 
 ALPHA = 1.25
-WINDOW_CHARS = 120
-MIN_TERM_CHARS = 4
 
 
 def _digits(match: Column) -> Column:
@@ -104,29 +103,29 @@ def _entity(kind: str, span: Column) -> Column:
 
 
 def _words(text: Column) -> Column:
-    return F.filter(F.array_distinct(F.split(F.lower(text), r"[^\p{L}\p{N}]+")),
-                    lambda w: (F.length(w) >= MIN_TERM_CHARS) & w.rlike(r"\p{L}"))
+    return F.filter(F.array_distinct(F.split(F.lower(text), r"[^\p{L}\p{N}]+")), lambda w: w.rlike(r"\p{L}"))
 
 
 def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA) -> DataFrame:
-    """(entity, term) pairs whose term gives the entity away.  `scanned` is scan() of `docs`, settled."""
-    kinds = _of_kinds(KINDS, lambda k, s: F.struct(_entity(k, s).alias("entity"), s["start"].alias("start"), s["end"].alias("end")))
-    held = scanned.where(F.col("text").isNotNull()).select("_row", "text", F.explode(kinds).alias("s")).select("_row", "text", "s.*")
-    entities = held.groupBy("entity").agg(F.countDistinct("_row").alias("n_entity"))
-    near = F.concat_ws(" ", F.substring("text", F.greatest(F.lit(1), F.col("start") + 1 - WINDOW_CHARS).cast("int"),
-                                        F.least(F.col("start"), F.lit(WINDOW_CHARS)).cast("int")),
-                       F.substring("text", (F.col("end") + 1).cast("int"), F.lit(WINDOW_CHARS)))
-    together = (held.join(entities, "entity").select("entity", "n_entity", "_row", F.explode(_words(near)).alias("term"))
-                .groupBy("entity", "term").agg(F.first("n_entity").alias("n_entity"), F.countDistinct("_row").alias("n_both")))
-    together = settle(together, "pii-together")
+    """(_row, term) pairs whose term gives an entity of the row away.  `scanned` is scan() of `docs`, settled."""
+    marked = scanned.where(F.col("text").isNotNull())
+    held = marked.select("_row", F.explode(F.array_distinct(_of_kinds(KINDS, _entity))).alias("entity"))
+    # Entities of the same rows have the same answers: they are judged once, known by count, least and hash of the rows.
+    same = ["n_entity", "least", "rows"]
+    alike = held.groupBy("entity").agg(F.count("*").alias("n_entity"), F.min("_row").alias("least"), F.bit_xor(F.xxhash64("_row")).alias("rows"))
+    of_row = held.join(alike, "entity").select("_row", *same).distinct()
+    words = of_row.join(marked.select("_row", _words(F.col("text")).alias("words")), "_row").select("_row", *same, F.explode("words").alias("term"))
+    together = settle(words.groupBy(*same, "term").agg(F.count("*").alias("n_both")), "pii-together")
     # Every word of every text is counted, partly before the shuffle; only then do the few candidates join.
     counts = docs.select(F.explode(_words(F.col("text"))).alias("term")).groupBy("term").agg(F.count("*").alias("n_term"))
     n_docs = docs.agg(F.count("*").alias("n_docs"))
     n = F.col("n_docs").cast("double")
     information = F.log(n / F.col("n_entity"))
     shared = F.log(F.col("n_both") * n / (F.col("n_entity") * F.col("n_term")))
-    return (together.join(counts, "term").join(F.broadcast(n_docs))
-            .where((shared > 0) & (shared >= information / alpha)).select("entity", "term"))
+    telling = (together.join(counts, "term").join(F.broadcast(n_docs))
+               .where((shared > 0) & (shared >= information / alpha)).select(*same, "term"))
+    # Each row meets the terms by its own words, so a term is never laid beside rows that do not hold it.
+    return words.join(telling, [*same, "term"], "left_semi").select("_row", "term").distinct()
 
 
 def find(docs: DataFrame, alpha: float = ALPHA) -> DataFrame:
@@ -135,11 +134,8 @@ def find(docs: DataFrame, alpha: float = ALPHA) -> DataFrame:
     docs = docs.select("doc_id", "text")
     numbered = scan(docs).withColumn("_row", F.monotonically_increasing_id())
     scanned = settle(numbered, "pii-scan")
-    pairs = disclosing_terms(docs, scanned, alpha)
+    terms = settle(disclosing_terms(docs, scanned, alpha), "pii-terms")
     marked = scanned.where(F.col("text").isNotNull())
-    entity = _of_kinds(KINDS, _entity)
-    terms = (marked.select("_row", F.explode(F.array_distinct(entity)).alias("entity")).join(pairs, "entity")
-             .select("_row", "term").distinct())
     wanted = terms.select("_row").distinct()
     word = r"[\p{L}\p{N}]+"
     found = F.regexp_extract_all("text", F.lit(word), F.lit(0))
@@ -152,7 +148,9 @@ def find(docs: DataFrame, alpha: float = ALPHA) -> DataFrame:
               .withColumn("start", F.col("end") - F.length("value")).withColumn("term", F.lower("value"))
               .join(terms, ["_row", "term"], "left_semi"))
     added = placed.groupBy("_row").agg(F.sort_array(F.collect_list(F.struct("start", "end", "value"))).alias("_term"))
-    return scanned.join(added, "_row", "left").withColumn("_term", F.coalesce("_term", F.array().cast(_SPANS)))
+    base = _of_kinds(KINDS, lambda k, s: s)
+    outside = F.filter("_term", lambda t: ~F.exists(base, lambda s: (s["start"] < t["end"]) & (t["start"] < s["end"])))
+    return scanned.join(added, "_row", "left").withColumn("_term", F.coalesce(outside, F.array().cast(_SPANS)))
 
 
 def _listed(kinds) -> Column:

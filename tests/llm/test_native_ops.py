@@ -1,6 +1,8 @@
 """URL filter, sharding and personal data against plain Python."""
 
+import collections
 import hashlib
+import math
 import re
 
 import pytest
@@ -126,3 +128,31 @@ def test_entities_of_one_text_have_disclosing_terms(spark):
     assert "Wintermute" in got.pop(1) and not any(got.values())
     found = pii.op8_pii(spark, "/root/testdata/sf0.01").collect()
     assert sum("term:" in r.spans for r in found) > 0
+
+
+def terms_truth(texts, alpha=1.25):
+    """Spans of disclosing terms of every text: whole texts, whatever the distance and the length of a word."""
+    words = [{w for w in re.findall(r"[^\W_]+", (t or "").lower()) if re.search(r"[^\W\d_]", w)} for t in texts]
+    base = [base_truth(t) for t in texts]
+    held = [{(k, texts[i][a:b].lower()) for k, a, b in s} for i, s in enumerate(base)]
+    n_term, n_entity, n_both = collections.Counter(), collections.Counter(), collections.Counter()
+    for w, h in zip(words, held):
+        n_term.update(w)
+        n_entity.update(h)
+        n_both.update((e, t) for e in h for t in w)
+    n, out = len(texts), []
+    for t, h, s in zip(texts, held, base):
+        told = {w for e in h for w in n_term if n_both[e, w] and 0 < (x := math.log(n_both[e, w] * n / (n_entity[e] * n_term[w]))) and x >= math.log(n / n_entity[e]) / alpha}
+        out.append([m[0] for m in re.finditer(r"[^\W_]+", t or "") if m[0].lower() in told and not any(a < m.end() and m.start() < b for _, a, b in s)])
+    return out
+
+
+def test_terms_are_sought_in_whole_documents(spark):
+    far = "common words about nothing today " * 20
+    texts = [f"Wintermute {far} contact joe@x.org {far} Lee" for i in range(3)] + [f"{far} joe@x.org x@y.zz and Lee x@y.zz zz"]
+    texts += [f"common words about nothing today filler{i} and" for i in range(50)] + ["Lee", "", None, "ann@b.cc bob@b.cc Ü " + far]
+    docs = spark.createDataFrame([(i, t, None, None, 0) for i, t in enumerate(texts)], DOCS)
+    got = {r.doc_id: [s.value for s in r["_term"]] for r in pii.find(docs).collect()}
+    want = terms_truth(texts)
+    assert [got[i] for i in range(len(texts))] == want
+    assert {"Wintermute", "Lee"} <= set(want[0]) and "Ü" in want[-1] and not want[55]
