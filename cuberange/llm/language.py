@@ -3,8 +3,8 @@
 Every language has a probability for each piece of a fixed public vocabulary.  A word's probability is the sum over
 all ways to write it as pieces, by a forward pass; a text's is the product over its words.  Training runs
 expectation-maximisation with forward and backward passes over word counts of a bounded sample: at most
-ROWS_PER_LANGUAGE labelled rows of each language outside the held-out fold, chosen by a hash of the id, and of
-those the MOST_WORDS commonest words.  Prediction reads every whole text.
+ROWS_PER_LANGUAGE labelled rows of each language outside the held-out fold, chosen by a hash of the id, with all
+their words.  Prediction reads every whole text.
 
 Words are lower-cased runs of letters; words of over LONGEST letters are cut.  Defined cases: text null or without a
 letter -> `und`, score 0; no training rows -> `und` everywhere; repeated rows get equal answers; of equally likely
@@ -23,7 +23,8 @@ from .common import id_hash_mod, received, send, table
 from .words import large_strings, letters_only, rebatch, split_words
 
 ROWS_PER_LANGUAGE = 300
-MOST_WORDS = 60_000
+#: Words that go through the passes of training together.
+WORDS_AT_ONCE = 20_000
 LONGEST = 24
 LONGEST_PIECE = 8
 ROUNDS = 3
@@ -93,7 +94,8 @@ class PieceModel:
         names = self.marked(words)
         for i, w in enumerate(names):
             by_size.setdefault(len(w), []).append(i)
-        groups = [(self.lattice([names[i] for i in rows]), counts[rows]) for rows in by_size.values()]
+        parts = [rows[s:s + WORDS_AT_ONCE] for rows in by_size.values() for s in range(0, len(rows), WORDS_AT_ONCE)]
+        groups = [(self.lattice([names[i] for i in rows]), counts[rows]) for rows in parts]
         rows = len(self.p)
 
         def settle(c):
@@ -163,8 +165,7 @@ def learn(docs: DataFrame, rows_per_language: int = ROWS_PER_LANGUAGE) -> PieceM
               .select("doc_id", "lang"))
     sample = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
     counts = (sample.select("lang", F.explode(F.split(F.lower("text"), r"[^\p{L}]+")).alias("word"))
-              .where(F.col("word") != "").groupBy("word", "lang").agg(F.count("*").alias("n"))
-              .orderBy(F.desc("n"), "word", "lang").limit(MOST_WORDS).collect())
+              .where(F.col("word") != "").groupBy("word", "lang").agg(F.count("*").alias("n")).collect())
     languages = sorted({r.lang for r in counts})
     model = PieceModel(public_pieces() if languages else [], languages)
     if languages:

@@ -55,3 +55,14 @@ def test_held_out_accuracy_and_odd_rows(spark):
     assert got[1].lang_pred == got[2].lang_pred == "und" and got[3].lang_pred in set(truth.values())
     assert all(0 <= r.score <= 1 and not math.isnan(r.score) for r in got.values())
     assert {r.lang_pred for r in language.predict(odd, language.learn(odd.limit(0))).collect()} == {"und"}
+
+
+def test_a_language_of_single_words_is_learned_beside_many_common_ones(spark):
+    common = ["".join(w) for w in itertools.islice(itertools.product("abcdefgh", repeat=6), 500 * 210)]
+    rows = [(i, " ".join(common[210 * i:210 * (i + 1)] * 2), "aa", None, 0) for i in range(500)]
+    rare = [f"{x}uxwo v{x}tpk zy{x}op" for x in "klmnopqr"]
+    rows += [(1000 + i, t, "zz", None, 0) for i, t in enumerate(rare)]
+    model = language.learn(spark.createDataFrame(rows, DOCS))
+    assert model.languages == ["aa", "zz"]
+    odd = spark.createDataFrame([(1, "kuxwo zymop", None, None, 0), (2, "abcdef hgfeda", None, None, 0)], DOCS)
+    assert {r.doc_id: r.lang_pred for r in language.predict(odd, model).collect()} == {1: "zz", 2: "aa"}
