@@ -16,7 +16,8 @@ A pair counts as a leak when word triples of both parts of the item, question (a
 (the last), are found in the passage.
 
 Defined cases: null, empty and wordless texts are clean; items without words match nothing; an empty benchmark
-leaves all clean; repeated items are reported each under its own id; repeated rows are judged each for itself.
+leaves all clean; repeated items are reported each under its own id, those without an id under null, which comes last;
+repeated rows are judged each for itself.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ import re
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import received, send, table
@@ -188,15 +189,22 @@ def item_indexes(benchmark: DataFrame, threshold: float = THRESHOLD, items_per_i
     """Broadcast indexes over all items.  An index goes to every task, so each is built from a bounded number of
     items; a benchmark of any size is searched in as many indexes as that takes."""
     out, after = [], None
-    ordered = benchmark.where(F.col("item_id").isNotNull()).groupBy("item_id", "text").count().orderBy("item_id", "text")
+    ordered = benchmark.groupBy("item_id", "text").count().orderBy("item_id", "text")
     while True:
-        part = ordered if after is None else ordered.where(F.col("item_id") > after)
+        part = ordered if after is None else ordered.where(_beyond(*after))
         rows = [(r[0], r[1]) for r in part.limit(items_per_index).collect()]
         if rows or not out:
             out.append(send(benchmark.sparkSession, ItemIndex(rows, threshold)))
         if len(rows) < items_per_index:
             return out
-        after = rows[-1][0]
+        after = rows[-1]
+
+
+def _beyond(item_id: int | None, text: str | None) -> Column:
+    """Items after this one by id and text, nulls first; an id may have more texts than a page holds."""
+    def later(name, value):
+        return F.col(name).isNotNull() if value is None else F.col(name) > value
+    return later("item_id", item_id) | (F.col("item_id").eqNullSafe(F.lit(item_id)) & later("text", text))
 
 
 def _found(indexes: list, batch: pa.RecordBatch) -> list[dict[int, float]]:
@@ -205,7 +213,7 @@ def _found(indexes: list, batch: pa.RecordBatch) -> list[dict[int, float]]:
     found: list[dict[int, float]] = [{} for _ in range(len(texts))]
     for index in indexes:
         for r, item, score in index.leaks(texts):
-            found[r][index.ids[item]] = score
+            found[r][index.ids[item]] = max(score, found[r].get(index.ids[item], 0.0))
     return found
 
 
@@ -220,7 +228,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, threshold: float = THRES
             found = _found(mine, batch)
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), pa.array([int(bool(f)) for f in found], pa.int32()), pa.array([len(f) for f in found], pa.int64()),
-                 pa.array([sorted(f) for f in found], pa.list_(pa.int64())), pa.array([max(f.values(), default=0.0) for f in found], pa.float64())],
+                 pa.array([sorted(f, key=lambda i: (i is None, i)) for f in found], pa.list_(pa.int64())), pa.array([max(f.values(), default=0.0) for f in found], pa.float64())],
                 ["doc_id", "contaminated", "n_items", "item_ids", "score"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, contaminated int, n_items long, item_ids array<long>, score double")

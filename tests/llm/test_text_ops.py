@@ -116,3 +116,14 @@ def test_toxicity_without_labels_and_odd_rows(spark):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     scores = {r.doc_id: r.score for r in toxicity.score(docs, *toxicity.learn(docs, none)).collect()}
     assert scores[3] > 0.7 > scores[1] == scores[2] == scores[None] and all(0 <= s <= 1 for s in scores.values())
+
+
+def test_an_id_with_more_texts_than_a_page_and_null_ids(spark):
+    texts = [f"question number n{i} asks about thing t{i} in town u{i}. The answer is a{i} b{i} c{i}." for i in range(7)]
+    ids = [4, 4, 4, 4, 4, 9, None]
+    bench = spark.createDataFrame(list(zip(ids, texts)) + [(4, None)], "item_id long, text string")
+    docs = spark.createDataFrame([(i, f"before {t} behind", None, None, 0) for i, t in enumerate(texts)] + [(50, "clean text of no item", None, None, 0)], DOCS)
+    for per_index in (1, 2, 3, 20):
+        got = {r.doc_id: r.item_ids for r in deco.contaminated(docs, bench, items_per_index=per_index).collect()}
+        assert got == {**{i: [k] for i, k in enumerate(ids)}, 50: []}
+    assert [r.doc_id for r in deco.drop_contaminated(docs, bench).collect()] == [50]
