@@ -121,7 +121,7 @@ def shared_sieve(docs: DataFrame) -> np.ndarray:
 
 
 def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
-    """doc_id, n, sid, sketch and prefix; the last two only with the first copy of a set in a batch."""
+    """doc_id, copy (hash of the text), n, sid, sketch and prefix; the last two only with the first copy of a set in a batch."""
     sent = docs.sparkSession.sparkContext.broadcast(shared)
 
     def run(batches):
@@ -142,10 +142,10 @@ def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
                 sketches.append(sketch(s))
                 heads.append(head.view(np.int64))
             longs = pa.list_(pa.int64())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(ids, pa.int64()),
-                                              pa.array(sketches, longs), pa.array(heads, longs)], ["doc_id", "n", "sid", "sketch", "prefix"])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("copy"), pa.array(sizes, pa.int64()), pa.array(ids, pa.int64()),
+                                              pa.array(sketches, longs), pa.array(heads, longs)], ["doc_id", "copy", "n", "sid", "sketch", "prefix"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n long, sid long, sketch array<long>, prefix array<long>")
+    return docs.select("doc_id", "text", F.xxhash64("text").alias("copy")).mapInArrow(run, "doc_id long, copy long, n long, sid long, sketch array<long>, prefix array<long>")
 
 
 def sieve(values: DataFrame) -> np.ndarray:
@@ -250,8 +250,8 @@ def components(links: DataFrame) -> DataFrame:
         labels = stepped.select("node", "label")
 
 
-def linked_components(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id for every row of `docs`."""
+def grouped(docs: DataFrame) -> DataFrame:
+    """doc_id, copy (hash of the text), n and c (the same for all sets of a component) for every row of `docs`."""
     docs = docs.select("doc_id", "text")
     rows = settle(prefixes(docs, shared_sieve(docs)), "jaccard-prefixes")
     facts = settle(rows.where(F.col("prefix").isNotNull()).dropDuplicates(["sid"]).select("sid", "n", "sketch"), "jaccard-facts")
@@ -301,21 +301,29 @@ def linked_components(docs: DataFrame) -> DataFrame:
     final = labels if last.isEmpty() else components(links.unionByName(last))
     label = F.coalesce("label", "sid")
 
-    named = rows.select("doc_id", "n", "sid").join(final.withColumnRenamed("node", "sid"), "sid", "left").withColumn("c", label)
+    return rows.select("doc_id", "copy", "n", "sid").join(final.withColumnRenamed("node", "sid"), "sid", "left").select("doc_id", "copy", "n", label.alias("c"))
+
+
+def linked_components(docs: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id for every row of `docs`."""
+    named = grouped(docs)
     smallest = named.where(F.col("c").isNotNull()).groupBy("c").agg(F.min("doc_id").alias("component_id"))
     return named.join(smallest, "c", "left").select(
         "doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The rows of `docs`, all columns, whose id is the least of its component, so one of each group stays.  Rows that
-    repeat an id and its text stay once; rows without an id cannot be told apart and stay."""
-    found = settle(linked_components(docs), "jaccard-components").where(F.col("doc_id").isNotNull())
+    """The rows of `docs`, all columns, that come first in their component by id, then by hash of the text, so one of
+    each group stays.  A document is an id with a text: rows that repeat both stay once, and other texts under the same
+    id are judged for themselves.  Rows without an id cannot be told apart and stay."""
+    found = settle(grouped(docs).where(F.col("doc_id").isNotNull()), "jaccard-components")
     ids, repeated = found.agg(F.count("*"), F.count("*") - F.countDistinct("doc_id")).first()
     if ids and repeated:
         named = docs.where(F.col("doc_id").isNotNull()).dropDuplicates(["doc_id", "text"])
         docs = named.unionByName(docs.where(F.col("doc_id").isNull()))
-    return docs.join(found.where(F.col("component_id") != F.col("doc_id")).select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+    first = found.groupBy("c").agg(F.min(F.struct("doc_id", "copy")).alias("first"))
+    gone = found.join(first, "c").where(F.struct("doc_id", "copy") != F.col("first")).select("doc_id", F.col("copy").alias("_copy"))
+    return docs.withColumn("_copy", F.xxhash64("text")).join(gone, ["doc_id", "_copy"], "left_anti").select(*docs.columns)
 
 
 def op1_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -126,3 +126,15 @@ def test_repeated_rows_clashing_columns_and_empty_tables(spark):
     got = sorted((r.doc_id, r.text, r.lines_removed) for r in line_dedup.dedup_lines(docs).collect())
     assert got == [(1, long, 0), (1, long, 0), (2, "", 1), (3, "short", 1)]
     assert line_dedup.dedup_lines(docs.limit(0)).count() == 0
+
+
+def test_other_texts_under_a_repeated_id_are_judged_for_themselves(spark):
+    def text(name, last=""):
+        return " ".join(f"{name}{i}" for i in range(60)) + last
+
+    rows = [(1, text("a")), (2, text("a", " x")), (2, text("b")), (5, text("c")), (5, text("c", " y")), (6, text("c", " z")), (7, ""), (7, None), (7, text("d")), (7, text("d"))]
+    docs = spark.createDataFrame([(d, t, "x", "y", 0) for d, t in rows], DOCS).repartition(3)
+    got = [(r.doc_id, r.text) for r in jaccard_join.one_of_each(docs).collect()]
+    of_five = [t for d, t in got if d == 5]
+    assert len(of_five) == 1 and of_five[0] in (text("c"), text("c", " y"))
+    assert sorted(map(str, (x for x in got if x[0] != 5))) == sorted(map(str, [rows[0], rows[2], rows[6], rows[7], rows[8]]))
