@@ -5,20 +5,23 @@ Sets are made of 64-bit hashes of five-word shingles; equal sets count once unde
 share a shingle of both prefixes: the inverted lists over prefixes miss no link.  The lists are then used in two ways,
 and never squared:
 
-* First, a few sets of each list answer for the list: every other member is compared with those only.  Members found
-  similar to one, directly or through other lists, fall into one component, and all answers among them follow from
-  that; a list whose members are all in one component is skipped whole.  This is repeated with other sets for what is
-  left.
-* In lists that still hold several components, members of different components are compared.  Blocks of a list are
-  skipped by size and by position of the shared shingle.
-
-Candidate pairs pass parity sketches, a fixed small one inside the join and then one that grows with the set: bits that
-differ between two sketches count distinct shingles held by one set alone, so a pair beyond the allowed difference is
-out for certain.  What is left is compared on whole sets.
+* Answers from answers.  A few sets of each list answer for the list: every other member is compared with those only.
+  Members found similar to one, directly or through other lists, fall into one component; a list whose members are all
+  in one component is skipped whole.  Rounds with other answering sets follow while they lower the pairs left.  A member
+  similar to an answering set also keeps what it has more and less than that set: two such members are then judged from
+  the known overlaps, by bounds or from the two small differences, without their whole sets.
+* Block skipping.  What is left of a list is cut into blocks by the place of the entries (the prefix shingle before
+  this one) and the size of their sets.  Blocks meet, not entries: two blocks after the same shingle were met in that
+  shingle's list, and blocks of sizes, positions or a component that leave no link are skipped whole.  Only entries of
+  blocks that are left meet, in the first lists they share.
+
+Pairs then pass parity sketches that grow with the set: bits that differ between two sketches count distinct shingles
+held by one set alone, so a pair beyond the allowed difference is out for certain.  What is left is compared exactly.
 
 Defined cases: null text and texts without words have the empty set (size 0) and link with nothing; with fewer than
-five words the whole sequence is the one shingle; rows that repeat an id keep their own rows; an empty table gives
-no rows; null ids get a component of the least id among what they link with, null if there is none.
+five words the whole sequence is the one shingle; very long texts are sets like others, their sketches grow; rows that
+repeat an id keep their own rows; an empty table gives no rows; null ids get a component of the least id among what
+they link with, null if there is none; columns other than doc_id and text are not read.
 """
 
 from __future__ import annotations
@@ -32,18 +35,22 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import settle, table
+from .common import fits_broadcast, settle, table
 from .words import large_strings, rebatch, split_words
 
 SHINGLE = 5
-#: Longs of the small sketch that travels with list entries.
+#: Longs of the least sketch.
 SKETCH_LONGS = 16
-#: Sets that answer for a list in one round, and rounds.
-HEADS, ROUNDS = 4, 2
+#: Sets that answer for a list in one round.
+HEADS = 4
+#: Prefix shingles before its own that a list entry knows.
+BEFORE = ("q1", "q2", "q3")
 #: Characters of text that a task turns into sets at a time.
-BATCH_CHARS = 8_000_000
-#: Bits of the sieve that says which sets a task should send for comparison.
-SIEVE_BITS = 1 << 25
+BATCH_CHARS = 2_000_000
+#: Most bits of a sieve; what would need more is joined instead.
+SIEVE_BITS = 1 << 27
+#: Components sent to every executor at most; more are joined.
+MOST_BROADCAST = 200_000
 
 _FACTOR = np.uint64(0x9E3779B97F4A7C15)
 
@@ -102,8 +109,9 @@ def prefix_length(n: int) -> int:
 
 
 def shared_sieve(docs: DataFrame) -> np.ndarray:
-    """Sieve of shingles that several sets hold among their least hashes, counted over all documents.  It only sets the
-    order of prefixes, so what it does not know costs time and no link."""
+    """Sieve of shingles that several sets hold among their least hashes, counted over all documents; where a sieve
+    cannot hold them all, of the more frequent ones.  It only sets the order of prefixes, so what it does not know
+    costs time and no link."""
 
     def run(batches):
         for batch in rebatch(batches, BATCH_CHARS):
@@ -117,7 +125,13 @@ def shared_sieve(docs: DataFrame) -> np.ndarray:
                 yield pa.RecordBatch.from_arrays([pa.array(values[edge[:-1]].view(np.int64)), pa.array(np.diff(edge).astype(np.int64))], ["x", "k"])
 
     counted = docs.select("text").mapInArrow(run, "x long, k long").groupBy("x").agg(F.sum("k").alias("k")).where(F.col("k") > 1)
-    return sieve(counted.select("x"))
+    counted = settle(counted.withColumn("k", (F.length(F.bin("k")) - 1).cast("int")), "jaccard-shared")
+    least, total = 1, 0
+    for k, n in sorted(counted.groupBy("k").count().collect(), reverse=True):
+        if sieve_bits(total + n) is None:
+            break
+        least, total = k, total + n
+    return sieve(counted.where(F.col("k") >= least).select("x"), sieve_bits(total))
 
 
 def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
@@ -148,45 +162,62 @@ def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
     return docs.select("doc_id", "text", F.xxhash64("text").alias("copy")).mapInArrow(run, "doc_id long, copy long, n long, sid long, sketch array<long>, prefix array<long>")
 
 
-def sieve(values: DataFrame) -> np.ndarray:
-    """A bit for each value (column x, long) modulo SIEVE_BITS: a fixed number of bytes, whatever the input."""
-    slot = values.select(F.pmod("x", F.lit(SIEVE_BITS)).alias("x"))
+def sieve_bits(values: int, each: int = 8) -> int | None:
+    """Bits for so many values, a power of two; None beyond the most."""
+    bits = max(1 << 16, 1 << (each * values).bit_length())
+    return bits if bits <= SIEVE_BITS else None
+
+
+def sieve(values: DataFrame, n_bits: int) -> np.ndarray:
+    """A bit for each value (column x, long) modulo `n_bits`."""
+    slot = values.select(F.pmod("x", F.lit(n_bits)).alias("x"))
     parts = slot.groupBy(F.expr("x div 32768").alias("part")).agg(F.expr("bitmap_construct_agg(x % 32768)").alias("bits")).collect()
-    bits = np.zeros(SIEVE_BITS // 8, dtype=np.uint8)
+    bits = np.zeros(n_bits // 8, dtype=np.uint8)
     for r in parts:
         bits[r.part * 4096:(r.part + 1) * 4096] = np.frombuffer(bytes(r.bits), dtype=np.uint8)
     return bits
 
 
 def passes(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
-    at = values % SIEVE_BITS
+    at = values & (8 * len(bits) - 1)
     return (bits[at >> 3] >> (at & 7).astype(np.uint8) & 1).astype(bool)
 
 
 def whole_sets(docs: DataFrame, rows: DataFrame, wanted: DataFrame) -> DataFrame:
-    """sid and set of the sets whose id is in `wanted` (column sid), of a few more that share a sieve bit, and of rows
-    without an id.  A set may come more than once.  Documents are sieved by id first, so few are shingled again."""
-    bearers = rows.join(wanted.distinct(), "sid", "left_semi").groupBy("sid").agg(F.min("doc_id").alias("x"))
-    sent = docs.sparkSession.sparkContext.broadcast(sieve(bearers.where(F.col("x").isNotNull())))
+    """sid and set of the sets whose id is in `wanted` (column sid, distinct), of a few more that share a sieve bit, and
+    of rows without an id.  Documents are picked by id first, so few are shingled again."""
+    bearers = settle(rows.join(wanted, "sid", "left_semi").groupBy("sid").agg(F.min("doc_id").alias("x")).where(F.col("x").isNotNull()).select("x"), "jaccard-bearers")
+    n_bits = sieve_bits(bearers.count(), 64)
+    docs = docs.select("doc_id", "text")
+    if n_bits is None:
+        docs = docs.join(bearers.withColumnRenamed("x", "doc_id"), "doc_id", "left_semi").unionByName(docs.where(F.col("doc_id").isNull()))
+    sent = None if n_bits is None else docs.sparkSession.sparkContext.broadcast(sieve(bearers, n_bits))
 
     def run(batches):
         for batch in batches:
-            ids = batch.column("doc_id")
-            keep = passes(sent.value, pc.fill_null(ids, 0).to_numpy(zero_copy_only=False)) | ids.is_null().to_numpy(zero_copy_only=False)
-            for part in rebatch([batch.filter(pa.array(keep))], BATCH_CHARS):
+            if sent is not None:
+                ids = batch.column("doc_id")
+                keep = passes(sent.value, pc.fill_null(ids, 0).to_numpy(zero_copy_only=False)) | ids.is_null().to_numpy(zero_copy_only=False)
+                batch = batch.filter(pa.array(keep))
+            for part in rebatch([batch], BATCH_CHARS):
                 sets = [s for s in shingle_sets(large_strings(part.column("text"))) if len(s)]
                 yield pa.RecordBatch.from_arrays([pa.array([set_id(s) for s in sets], pa.int64()),
                                                   pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], ["sid", "set"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "sid long, set array<long>")
+    return docs.mapInArrow(run, "sid long, set array<long>").dropDuplicates(["sid"])
 
 
 def shared_postings(rows: DataFrame) -> DataFrame:
-    """s, sid, n, p: prefix entries whose shingle is in two prefixes or more.  Shingles are counted alone; what is in
-    one prefix only is then sieved out before the entries themselves move."""
-    counted = (rows.where(F.col("prefix").isNotNull()).select(F.explode("prefix").alias("s")).groupBy("s").count()
-               .where(F.col("count") > 1).select(F.col("s").alias("x")))
-    sent = rows.sparkSession.sparkContext.broadcast(sieve(counted))
+    """s, sid, n, p and q1 to q3: prefix entries whose shingle is in two prefixes or more, with the shingles before it
+    (0: none).  Shingles are counted alone; what is in one prefix only is then sieved out before entries move."""
+    headed = rows.where(F.col("prefix").isNotNull()).select("sid", "n", "prefix")
+    counted = settle(headed.select(F.explode("prefix").alias("s")).groupBy("s").count().where(F.col("count") > 1).select(F.col("s").alias("x")), "jaccard-counted")
+    n_bits = sieve_bits(counted.count())
+    if n_bits is None:
+        near = [F.coalesce(F.get("prefix", F.col("p") - k), F.lit(0)).cast("long").alias(q) for k, q in enumerate(BEFORE, 1)]
+        return (headed.select("sid", "n", "prefix", F.posexplode("prefix").alias("p", "s")).select("s", "sid", "n", "p", *near)
+                .join(counted.withColumnRenamed("x", "s"), "s", "left_semi"))
+    sent = rows.sparkSession.sparkContext.broadcast(sieve(counted, n_bits))
 
     def run(batches):
         for batch in batches:
@@ -196,11 +227,17 @@ def shared_postings(rows: DataFrame) -> DataFrame:
             at = np.flatnonzero(passes(sent.value, flat))
             row = np.repeat(np.arange(len(sizes)), sizes)[at]
             p = at - (np.cumsum(sizes) - sizes)[row]
+            kept = flat[at]
+            near = []
+            for k in range(1, len(BEFORE) + 1):
+                q = np.zeros(len(kept), dtype=np.int64)
+                q[k:] = np.where(row[k:] == row[:-k], kept[:-k], 0)
+                near.append(pa.array(q))
             some = pa.array(row)
-            yield pa.RecordBatch.from_arrays([pa.array(flat[at]), batch.column("sid").take(some), batch.column("n").take(some), pa.array(p.astype(np.int32))],
-                                             ["s", "sid", "n", "p"])
+            yield pa.RecordBatch.from_arrays([pa.array(kept), batch.column("sid").take(some), batch.column("n").take(some), pa.array(p.astype(np.int32)), *near],
+                                             ["s", "sid", "n", "p", *BEFORE])
 
-    return rows.where(F.col("prefix").isNotNull()).select("sid", "n", "prefix").mapInArrow(run, "s long, sid long, n long, p int")
+    return headed.mapInArrow(run, "s long, sid long, n long, p int, " + ", ".join(f"{q} long" for q in BEFORE))
 
 
 def _fits(na: Column, nb: Column) -> Column:
@@ -213,25 +250,59 @@ def _reach(na: Column, pa_: Column, nb: Column, pb: Column) -> Column:
     return 9 * (F.least(pa_, pb) + 1 + F.least(na - pa_ - 1, nb - pb - 1)) >= 4 * (na + nb)
 
 
-def measured(pairs: DataFrame, facts: DataFrame, docs: DataFrame, rows: DataFrame, name: str) -> DataFrame:
-    """pairs (a, b distinct) -> those the sketches leave, with na, nb and the exact overlap."""
-    one = facts.select(F.col("sid").alias("a"), F.col("n").alias("na"), F.col("sketch").alias("ka"))
-    two = facts.select(F.col("sid").alias("b"), F.col("n").alias("nb"), F.col("sketch").alias("kb"))
+
+
+def _linked(both: Column, na: Column, nb: Column) -> Column:
+    return 9 * both >= 4 * (na + nb)
+
+
+def measured(pairs: DataFrame, facts: DataFrame, docs: DataFrame, rows: DataFrame, name: str, led: DataFrame | None = None) -> DataFrame:
+    """pairs (a, b distinct) -> a, b, na, nb and both (the exact overlap) of those that sketches and known answers leave
+    in doubt, and of those that known answers settle as links (both is then a lower bound that suffices).  Pairs with whole sets
+    compared also have minus (in b only) and plus (in a only) where they are similar, else null."""
+    fact = facts.select("sid", "n", "sketch")
+    if led is not None:
+        fact = fact.join(led.select("sid", "h", "nh", "i"), "sid", "left")
+    one, two = ([F.col("sid").alias(x), *[F.col(c).alias(c + x) for c in fact.columns[1:]]] for x in "ab")
     # Sets that fit in size have sketches of equal length, or one twice the other's, which is then folded.
     def fold(k, other):
         half = F.size(other)
         return F.when(F.size(k) > half, F.zip_with(F.slice(k, F.lit(1), half), F.slice(k, half + 1, half), lambda x, y: x.bitwiseXOR(y))).otherwise(k)
 
-    ka, kb = fold(F.col("ka"), F.col("kb")), fold(F.col("kb"), F.col("ka"))
+    ka, kb = fold(F.col("sketcha"), F.col("sketchb")), fold(F.col("sketchb"), F.col("sketcha"))
     apart = F.aggregate(F.zip_with(ka, kb, lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
-    near = settle(pairs.join(one, "a").join(two, "b").where(9 * apart <= F.col("na") + F.col("nb")).select("a", "b", "na", "nb"), f"{name}-near")
+    na, nb = F.col("na"), F.col("nb")
+    met = pairs.join(fact.select(one), "a").join(fact.select(two), "b").where(9 * apart <= na + nb)
+    nothing = [F.lit(None).cast("array<long>").alias(c) for c in ("minus", "plus")]
+    if led is None:
+        near = settle(met.select("a", "b", "na", "nb"), f"{name}-near")
+        settled = None
+    else:
+        ia, ib = F.col("ia"), F.col("ib")
+        same = F.coalesce(F.col("ha") == F.col("hb"), F.lit(False))
+        most = F.least(ia, ib) + F.least(na - ia, nb - ib)
+        least = ia + ib - F.col("nha")
+        near = settle(met.where(~same | _linked(most, na, nb)).select("a", "b", "na", "nb", same.alias("same"), F.when(same & _linked(least, na, nb), least).alias("sure")), f"{name}-near")
+        settled = near.where(F.col("sure").isNotNull()).select("a", "b", "na", "nb", F.col("sure").alias("both"), *nothing)
+        # Overlap of two sets led by h: what is left of h in both, and what both have beside it.
+        own, other = ([F.col("sid").alias(x), F.col("nh"), F.col("minus").alias("minus" + x), F.col("plus").alias("plus" + x)] for x in "ab")
+        derived = F.col("nh") - F.size("minusa") - F.size("minusb") + F.size(F.array_intersect("minusa", "minusb")) + F.size(F.array_intersect("plusa", "plusb"))
+        settled = settled.unionByName(near.where(F.col("same") & F.col("sure").isNull()).join(led.select(own), "a").join(led.select(other).drop("nh"), "b")
+                                      .select("a", "b", "na", "nb", derived.cast("long").alias("both"), *nothing))
+        near = near.where(~F.col("same")).select("a", "b", "na", "nb")
     if near.isEmpty():
-        return near.withColumn("both", F.lit(0).cast("long"))
-    sets = whole_sets(docs, rows, near.select(F.col("a").alias("sid")).union(near.select("b")))
-    both = (near.join(sets.select(F.col("sid").alias("a"), F.col("set").alias("sa")), "a")
-            .join(sets.select(F.col("sid").alias("b"), F.col("set").alias("sb")), "b"))
-    # The same set may have come from several documents; all give the same count.
-    return settle(both.select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both")).distinct(), f"{name}-measured")
+        whole = near.select("a", "b", "na", "nb", F.lit(0).cast("long").alias("both"), *nothing)
+    else:
+        sets = whole_sets(docs, rows, near.select(F.col("a").alias("sid")).union(near.select("b")).distinct())
+        whole = (near.join(sets.select(F.col("sid").alias("a"), F.col("set").alias("sa")), "a")
+                 .join(sets.select(F.col("sid").alias("b"), F.col("set").alias("sb")), "b")
+                 .select("a", "b", "na", "nb", F.size(F.array_intersect("sa", "sb")).cast("long").alias("both"), "sa", "sb"))
+        if led is None:
+            similar = 3 * F.col("both") >= 2 * F.greatest("na", "nb")
+            whole = whole.select("a", "b", "na", "nb", "both", F.when(similar, F.array_except("sb", "sa")).alias("minus"), F.when(similar, F.array_except("sa", "sb")).alias("plus"))
+        else:
+            whole = whole.select("a", "b", "na", "nb", "both", *nothing)
+    return settle(whole if settled is None else whole.unionByName(settled), f"{name}-measured")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -250,6 +321,42 @@ def components(links: DataFrame) -> DataFrame:
         labels = stepped.select("node", "label")
 
 
+def _blocks(lists: DataFrame) -> DataFrame:
+    """Pairs of blocks of a list whose entries have to meet: s, q1 and z of either block (second ones with 2), and the
+    number of entry pairs.  A block has the entries of a list after the same shingle (q1) and of one size class (z)."""
+    spans = [f(c).alias(f"{f.__name__}_{c}") for c in ("n", "p", "c") for f in (F.min, F.max)]
+    blocks = lists.groupBy("s", "q1", "z").agg(F.count("*").alias("k"), *spans)
+    x, y = blocks.alias("x"), blocks.alias("y")
+    # Both after the same shingle: they met in its list.  Entries after none meet one another.
+    ordered = (F.col("x.q1") < F.col("y.q1")) | ((F.col("x.q1") == 0) & (F.col("y.q1") == 0) & (F.col("x.z") <= F.col("y.z")))
+    sizes = (5 * F.col("x.max_n") >= 4 * F.col("y.min_n")) & (5 * F.col("y.max_n") >= 4 * F.col("x.min_n"))
+    reach = 9 * F.least(F.col("x.max_n") - F.col("x.min_p"), F.col("y.max_n") - F.col("y.min_p")) >= 4 * (F.col("x.min_n") + F.col("y.min_n"))
+    several = (F.col("x.min_c") != F.col("y.max_c")) | (F.col("x.max_c") != F.col("y.min_c"))
+    alike = (F.col("x.q1") == F.col("y.q1")) & (F.col("x.z") == F.col("y.z"))
+    met = x.join(y, (F.col("x.s") == F.col("y.s")) & ordered & sizes & reach & several)
+    return met.select("x.s", "x.q1", "x.z", F.col("y.q1").alias("q1_2"), F.col("y.z").alias("z_2"),
+                      F.when(alike, F.col("x.k") * (F.col("x.k") - 1) / 2).otherwise(F.col("x.k") * F.col("y.k")).alias("pairs"))
+
+
+def _crossed(lists: DataFrame, blocks: DataFrame) -> DataFrame:
+    """Distinct pairs a < b of sets in different components that meet in blocks.  A pair is taken where none of the
+    shingles just before is common to both, so once for most pairs and at their first common shingle for all."""
+    x, y = lists.alias("x"), lists.alias("y")
+    b = blocks.select("s", "q1", "z", "q1_2", "z_2").alias("b")
+    seen = F.lit(False)
+    for i in BEFORE:
+        for j in BEFORE:
+            seen = seen | ((F.col(f"x.{i}") == F.col(f"y.{j}")) & (F.col(f"x.{i}") != 0))
+    alike = (F.col("x.q1") == F.col("y.q1")) & (F.col("x.z") == F.col("y.z"))
+    # Nothing before the first common shingle is common, so what comes from there on has to do.
+    reach = 9 * F.least(F.col("x.n") - F.col("x.p"), F.col("y.n") - F.col("y.p")) >= 4 * (F.col("x.n") + F.col("y.n"))
+    met = (x.join(b, (F.col("x.s") == F.col("b.s")) & (F.col("x.q1") == F.col("b.q1")) & (F.col("x.z") == F.col("b.z")))
+           .join(y, (F.col("b.s") == F.col("y.s")) & (F.col("b.q1_2") == F.col("y.q1")) & (F.col("b.z_2") == F.col("y.z"))
+                 & (F.col("x.c") != F.col("y.c")) & (~alike | (F.col("x.sid") < F.col("y.sid")))
+                 & _fits(F.col("x.n"), F.col("y.n")) & reach & ~seen))
+    return met.select(F.least("x.sid", "y.sid").alias("a"), F.greatest("x.sid", "y.sid").alias("b")).distinct()
+
+
 def grouped(docs: DataFrame) -> DataFrame:
     """doc_id, copy (hash of the text), n and c (the same for all sets of a component) for every row of `docs`."""
     docs = docs.select("doc_id", "text")
@@ -257,59 +364,69 @@ def grouped(docs: DataFrame) -> DataFrame:
     facts = settle(rows.where(F.col("prefix").isNotNull()).dropDuplicates(["sid"]).select("sid", "n", "sketch"), "jaccard-facts")
     posted = settle(shared_postings(rows), "jaccard-postings")
     shared = posted.groupBy("s").agg(F.min("sid").alias("least"), F.max("sid").alias("most")).where(F.col("least") != F.col("most")).select("s")
-    lists = settle(posted.join(shared, "s").dropDuplicates(["s", "sid"]).withColumn("c", F.col("sid")), "jaccard-lists")
-    links = None
-    known = None
+    # Sizes that fit are in the same class or in neighbouring ones.
+    size_class = F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.25))).cast("int")
+    lists = settle(posted.join(shared, "s").dropDuplicates(["s", "sid"]).withColumns({"z": size_class, "c": F.col("sid")}), "jaccard-lists")
+    links = known = led = None
+    step, before = 0, None
 
     def mixed(rows_):
         return rows_.groupBy("s").agg(F.min("c").alias("_low"), F.max("c").alias("_high")).where(F.col("_low") != F.col("_high")).select("s")
 
     def place(labels):
         own = F.coalesce("label", "sid")
-        now = lists.drop("c").join(labels.withColumnRenamed("node", "sid"), "sid", "left").select("s", "sid", "n", "p", own.alias("c"))
+        now = lists.drop("c").join(labels.withColumnRenamed("node", "sid"), "sid", "left").select("s", "sid", "n", "p", *BEFORE, "z", own.alias("c"))
         return settle(now.join(mixed(now), "s", "left_semi"), "jaccard-lists")
 
-    link = 9 * F.col("both") >= 4 * (F.col("na") + F.col("nb"))
-    for step in range(ROUNDS):
+    link = _linked(F.col("both"), F.col("na"), F.col("nb"))
+    while True:
         # Heads by hashes of the set id, so the same few sets answer for all lists they are in.
         heads = lists.groupBy("s").agg(*[F.min(F.struct(F.xxhash64(F.lit(step * HEADS + i), "sid").alias("o"), "sid", "n", "p", "c")).alias(f"h{i}") for i in range(HEADS)])
         heads = heads.select("s", F.explode(F.array_distinct(F.array(*[F.col(f"h{i}").dropFields("o") for i in range(HEADS)]))).alias("h"))
         stars = (lists.join(heads, "s").where((F.col("sid") != F.col("h.sid")) & (F.col("c") != F.col("h.c")) & _fits(F.col("n"), F.col("h.n"))
                                               & _reach(F.col("n"), F.col("p"), F.col("h.n"), F.col("h.p")))
-                 .select(F.least("sid", "h.sid").alias("a"), F.greatest("sid", "h.sid").alias("b")).distinct())
+                 .select(F.col("sid").alias("a"), F.col("h.sid").alias("b")).distinct())
+        if known is not None:
+            stars = stars.join(known, ["a", "b"], "left_anti")
         got = measured(stars, facts, docs, rows, f"jaccard-round{step}")
         pairs = got.where(link).select("a", "b")
         links = pairs if links is None else links.unionByName(pairs)
-        known = got.select("a", "b") if known is None else known.unionByName(got.select("a", "b"))
+        some = got.select("a", "b")
+        known = some if known is None else known.unionByName(some)
+        more = got.where(F.col("minus").isNotNull()).select(F.col("a").alias("sid"), F.col("b").alias("h"), F.col("nb").alias("nh"), F.col("both").alias("i"), "minus", "plus")
+        led = more if led is None else led.unionByName(more)
         labels = components(links)
         lists = place(labels)
-    # Sketches travel along, so what they rule out never leaves the join.
-    small = F.when(F.size("sketch") == SKETCH_LONGS, F.col("sketch"))
-    bits = [F.coalesce(small[k], F.lit(0)).alias(f"k{k}") for k in range(SKETCH_LONGS)]
-    left = settle(lists.join(facts.select("sid", (F.size("sketch") == SKETCH_LONGS).alias("small"), *bits), "sid"), "jaccard-left")
-    x, y = left.alias("x"), left.alias("y")
-    apart = 9 * sum((F.bit_count(F.col(f"x.k{k}").bitwiseXOR(F.col(f"y.k{k}"))) for k in range(SKETCH_LONGS)), F.lit(0))
-    crossed = x.join(y, (F.col("x.s") == F.col("y.s")) & (F.col("x.sid") < F.col("y.sid")) & (F.col("x.c") != F.col("y.c"))
-                     & _fits(F.col("x.n"), F.col("y.n")) & _reach(F.col("x.n"), F.col("x.p"), F.col("y.n"), F.col("y.p"))
-                     & (~F.col("x.small") | ~F.col("y.small") | (apart <= F.col("x.n") + F.col("y.n"))))
-    # A pair shares so many prefix shingles, or its whole sets cannot overlap enough.
-    rest = F.greatest(*[F.ceil(4 * F.col(n) / 5) - 1 for n in ("na", "nb")])
-    often = (crossed.groupBy(F.col("x.sid").alias("a"), F.col("y.sid").alias("b"))
-             .agg(F.count("*").alias("m"), F.first("x.n").alias("na"), F.first("y.n").alias("nb"))
-             .where(9 * (F.col("m") + rest) >= 4 * (F.col("na") + F.col("nb"))).select("a", "b"))
-    last = measured(often.join(known, ["a", "b"], "left_anti"), facts, docs, rows, "jaccard-rest").where(link).select("a", "b")
-    final = labels if last.isEmpty() else components(links.unionByName(last))
+        blocks = settle(_blocks(lists), "jaccard-blocks")
+        left, entries = blocks.agg(F.coalesce(F.sum("pairs"), F.lit(0.0))).first()[0], lists.count()
+        step += 1
+        if left <= entries or (before is not None and left > 0.8 * before):
+            break
+        before = left
+    crossed = _crossed(lists, blocks)
+    if crossed.isEmpty():
+        final = labels
+    else:
+        # A set led by several keeps one, the same for all that have it.
+        chosen = led.groupBy("sid").agg(F.min(F.struct(F.xxhash64("h").alias("o"), *[F.col(c) for c in ("h", "nh", "i", "minus", "plus")])).alias("x"))
+        chosen = settle(chosen.select("sid", "x.h", "x.nh", "x.i", "x.minus", "x.plus"), "jaccard-led")
+        either = known.unionByName(known.select(F.col("b").alias("a"), F.col("a").alias("b")))
+        last = measured(crossed.join(either, ["a", "b"], "left_anti"), facts, docs, rows, "jaccard-rest", chosen).where(link).select("a", "b")
+        final = labels if last.isEmpty() else components(links.unionByName(last))
     label = F.coalesce("label", "sid")
-
     return rows.select("doc_id", "copy", "n", "sid").join(final.withColumnRenamed("node", "sid"), "sid", "left").select("doc_id", "copy", "n", label.alias("c"))
 
 
 def linked_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of `docs`."""
-    named = grouped(docs)
-    smallest = named.where(F.col("c").isNotNull()).groupBy("c").agg(F.min("doc_id").alias("component_id"))
-    return named.join(smallest, "c", "left").select(
-        "doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    named = settle(grouped(docs), "jaccard-components")
+    smallest = (named.where(F.col("c").isNotNull()).groupBy("c").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("k"))
+                .where(F.col("k") > 1).drop("k"))
+    small = fits_broadcast(smallest, MOST_BROADCAST)
+    # Rows without a set stay out of the join: they would all meet under one null key.
+    found = named.where(F.col("c").isNotNull()).join(F.broadcast(smallest) if small else smallest, "c", "left")
+    return found.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id")).unionByName(
+        named.where(F.col("c").isNull()).select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:

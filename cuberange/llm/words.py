@@ -42,7 +42,7 @@ def letters_only(texts: pa.Array, digits: bool = False) -> pa.Array:
     return pc.replace_substring_regex(pc.utf8_lower(texts), r"[^\pL\pN]+" if digits else r"[^\pL]+", " ")
 
 
-def rebatch(batches, most_chars: int = 32_000_000):
+def rebatch(batches, most_chars: int = 4_000_000):
     """Batches cut so that each holds a bounded amount of text; one very long text stands alone."""
     for batch in batches:
         if not batch.num_rows:

@@ -57,18 +57,43 @@ def corpus(seed):
     return rows
 
 
-@pytest.mark.parametrize("seed", [1, 2])
+@pytest.mark.parametrize("seed", [1, 2, 3])
 def test_components_equal_brute_force(spark, seed, monkeypatch):
     if seed == 2:  # a sieve that knows nothing, and few heads, must not change the answer
-        monkeypatch.setattr(jaccard_join, "shared_sieve", lambda docs: np.zeros(jaccard_join.SIEVE_BITS // 8, dtype=np.uint8))
+        monkeypatch.setattr(jaccard_join, "shared_sieve", lambda docs: np.zeros(1 << 13, dtype=np.uint8))
         monkeypatch.setattr(jaccard_join, "HEADS", 1)
-        monkeypatch.setattr(jaccard_join, "ROUNDS", 1)
+    if seed == 3:  # what no sieve can hold is joined
+        monkeypatch.setattr(jaccard_join, "sieve_bits", lambda values, each=8: None if values else 1 << 16)
     rows = corpus(seed)
     docs = spark.createDataFrame([(i, t, "x", "y", 0) for i, t in rows], DOCS).repartition(3)
     got = jaccard_join.linked_components(docs).collect()
     assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == truth(rows)
 
 
+def test_near_copies_about_the_limit(spark, monkeypatch):
+    """A family whose members are about as far from one another as links reach: heads leave pairs, which blocks bring
+    together and known overlaps decide."""
+    rng = random.Random(5)
+    base = [f"w{i}" for i in range(150)]
+    rows = [(i, " ".join(w if rng.random() > 0.02 else f"x{rng.randrange(10 ** 6)}" for w in base)) for i in range(60)]
+    rows += [(100 + i, f"y{i} " * 30 + " ".join(base[:120])) for i in range(8)]
+    monkeypatch.setattr(jaccard_join, "HEADS", 2)
+    derived = []
+    plain = jaccard_join.measured
+
+    def spied(pairs, facts, docs, rows, name, led=None):
+        out = plain(pairs, facts, docs, rows, name, led)
+        if led is not None:
+            derived.append((out.count(), led.count()))
+        return out
+
+    monkeypatch.setattr(jaccard_join, "measured", spied)
+    docs = spark.createDataFrame([(i, t, "x", "y", 0) for i, t in rows], DOCS).repartition(3)
+    got = jaccard_join.linked_components(docs.withColumn("c", docs.doc_id)).collect()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == truth(rows)
+    assert derived and min(derived[0]) > 0
+
+
 def test_chains_and_empty_tables(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 101)], "a long, b long")
     assert {r.node: r.label for r in jaccard_join.components(links).collect()} == {**dict.fromkeys(range(41), 0), 100: 100, 101: 100}
