@@ -1,7 +1,7 @@
 """Exact Jaccard self-join of word-shingle sets, with skipping by set relations.
 
 Sets are made of 64-bit hashes of five-word shingles; equal sets count once under a 64-bit set id.  One global order
-(shingles that a first pass found in several sets last, else by hash) gives each set a prefix so long that linked sets
+(by classes of how many sets a first pass found them in, rarer ones first, then by hash) gives each set a prefix so long that linked sets
 share a shingle of both prefixes: the inverted lists over prefixes miss no link.  The lists are then used in two ways,
 and never squared:
 
@@ -41,14 +41,19 @@ from .words import large_strings, rebatch, split_words
 SHINGLE = 5
 #: Longs of the least sketch.
 SKETCH_LONGS = 16
-#: Sets that answer for a list in one round.
-HEADS = 4
+#: Longs of the small sketch that travels with list entries.
+SMALL = tuple(f"k{k}" for k in range(8))
+#: Sets that answer for a list in one round; entry pairs of blocks, to an entry, above which there is another round.
+HEADS, PAIRS_PER_ENTRY = 4, 32
 #: Prefix shingles before its own that a list entry knows.
 BEFORE = ("q1", "q2", "q3")
 #: Characters of text that a task turns into sets at a time.
 BATCH_CHARS = 2_000_000
 #: Most bits of a sieve; what would need more is joined instead.
 SIEVE_BITS = 1 << 27
+#: Frequency classes of shingles, as powers of two, and the share of a set's larger hashes that is counted for them.
+CLASSES = (1, 3, 5, 7, 9, 12, 15, 18, 22, 26, 30)
+PICKED = 16
 #: Components sent to every executor at most; more are joined.
 MOST_BROADCAST = 200_000
 
@@ -108,41 +113,58 @@ def prefix_length(n: int) -> int:
     return n - -(-4 * n // 5) + 1
 
 
-def shared_sieve(docs: DataFrame) -> np.ndarray:
-    """Sieve of shingles that several sets hold among their least hashes, counted over all documents; where a sieve
-    cannot hold them all, of the more frequent ones.  It only sets the order of prefixes, so what it does not know
-    costs time and no link."""
+def shared_sieves(docs: DataFrame) -> list[np.ndarray]:
+    """Sieves of shingles by how many sets hold them, for frequency classes from CLASSES on.  Counted over all documents:
+    the least hashes of each set, and of its others those that a hash of shingle and set picks, one in PICKED, which
+    stand for as many.  It only sets the order of prefixes, so what the sieves do not know costs time and no link."""
 
     def run(batches):
         for batch in rebatch(batches, BATCH_CHARS):
             seen: dict[int, np.ndarray] = {}
             for s in shingle_sets(large_strings(batch.column("text"))):
                 if len(s):
-                    seen.setdefault(set_id(s), s[:prefix_length(len(s))])
-            if seen:
-                values = np.sort(np.concatenate(list(seen.values())))
-                edge = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1], [True]]))
-                yield pa.RecordBatch.from_arrays([pa.array(values[edge[:-1]].view(np.int64)), pa.array(np.diff(edge).astype(np.int64))], ["x", "k"])
-
-    counted = docs.select("text").mapInArrow(run, "x long, k long").groupBy("x").agg(F.sum("k").alias("k")).where(F.col("k") > 1)
-    counted = settle(counted.withColumn("k", (F.length(F.bin("k")) - 1).cast("int")), "jaccard-shared")
-    least, total = 1, 0
-    for k, n in sorted(counted.groupBy("k").count().collect(), reverse=True):
-        if sieve_bits(total + n) is None:
-            break
-        least, total = k, total + n
-    return sieve(counted.where(F.col("k") >= least).select("x"), sieve_bits(total))
+                    seen.setdefault(set_id(s), s)
+            if not seen:
+                continue
+            least = [s[:prefix_length(len(s))] for s in seen.values()]
+            rest = [s[prefix_length(len(s)):] for s in seen.values()]
+            picked = [s[((s ^ np.uint64(i & (1 << 64) - 1)) * _FACTOR) % np.uint64(PICKED << 32) < np.uint64(1 << 32)] for i, s in zip(seen, rest)]
+            values = np.concatenate(least + picked)
+            weight = np.repeat(np.array([1, PICKED]), [sum(map(len, least)), sum(map(len, picked))])
+            order = np.argsort(values, kind="stable")
+            values = values[order]
+            edge = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1]]))
+            yield pa.RecordBatch.from_arrays([pa.array(values[edge].view(np.int64)), pa.array(np.diff(np.append(edge, len(values)))),
+                                              pa.array(np.add.reduceat(weight[order], edge))], ["x", "m", "k"])
+
+    counted = (docs.select("text").mapInArrow(run, "x long, m long, k long").groupBy("x").agg(F.sum("m").alias("m"), F.sum("k").alias("k"))
+               .where(F.col("m") > 1).select("x", (F.length(F.bin("k")) - 1).cast("int").alias("k")))
+    counted = settle(counted, "jaccard-shared")
+    sizes = {r.k: r["count"] for r in counted.groupBy("k").count().collect()}
+    out = []
+    for least in CLASSES:
+        total = sum(n for k, n in sizes.items() if k >= least)
+        n_bits = sieve_bits(total, 16)
+        if total and n_bits is not None:
+            out.append(sieve(counted.where(F.col("k") >= least).select("x"), n_bits))
+    return out
 
 
-def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
+def prefixes(docs: DataFrame, shared: list[np.ndarray]) -> DataFrame:
     """doc_id, copy (hash of the text), n, sid, sketch and prefix; the last two only with the first copy of a set in a batch."""
     sent = docs.sparkSession.sparkContext.broadcast(shared)
 
     def run(batches):
         for batch in rebatch(batches, BATCH_CHARS):
-            sizes, ids, sketches, heads, seen = [], [], [], [], set()
-            for s in shingle_sets(large_strings(batch.column("text"))):
+            sets = shingle_sets(large_strings(batch.column("text")))
+            flat = np.concatenate([np.zeros(0, dtype=np.uint64), *sets]).view(np.int64)
+            rank = np.zeros(len(flat), dtype=np.int8)
+            for bits in sent.value:
+                rank += passes(bits, flat)
+            sizes, ids, sketches, heads, seen, at = [], [], [], [], set(), 0
+            for s in sets:
                 n = len(s)
+                own, at = slice(at, at + n), at + n
                 sid = set_id(s) if n else None
                 sizes.append(n)
                 ids.append(sid)
@@ -151,10 +173,8 @@ def prefixes(docs: DataFrame, shared: np.ndarray) -> DataFrame:
                     heads.append(None)
                     continue
                 seen.add(sid)
-                common = passes(sent.value, s.view(np.int64))
-                head = np.concatenate([s[~common], s[common]])[:prefix_length(n)]
                 sketches.append(sketch(s))
-                heads.append(head.view(np.int64))
+                heads.append(flat[own][np.argsort(rank[own], kind="stable")[:prefix_length(n)]])
             longs = pa.list_(pa.int64())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("copy"), pa.array(sizes, pa.int64()), pa.array(ids, pa.int64()),
                                               pa.array(sketches, longs), pa.array(heads, longs)], ["doc_id", "copy", "n", "sid", "sketch", "prefix"])
@@ -338,9 +358,15 @@ def _blocks(lists: DataFrame) -> DataFrame:
                       F.when(alike, F.col("x.k") * (F.col("x.k") - 1) / 2).otherwise(F.col("x.k") * F.col("y.k")).alias("pairs"))
 
 
+def _small(k: int) -> Column:
+    """Long `k` of the small sketch, to which every sketch folds."""
+    return F.aggregate(F.filter("sketch", lambda x, i: i % len(SMALL) == k), F.lit(0).cast("long"), lambda t, x: t.bitwiseXOR(x))
+
+
 def _crossed(lists: DataFrame, blocks: DataFrame) -> DataFrame:
     """Distinct pairs a < b of sets in different components that meet in blocks.  A pair is taken where none of the
-    shingles just before is common to both, so once for most pairs and at their first common shingle for all."""
+    shingles just before is common to both, so once for most pairs and at their first common shingle for all.  `lists`
+    carries small sketches, so what they rule out never leaves the join."""
     x, y = lists.alias("x"), lists.alias("y")
     b = blocks.select("s", "q1", "z", "q1_2", "z_2").alias("b")
     seen = F.lit(False)
@@ -350,17 +376,18 @@ def _crossed(lists: DataFrame, blocks: DataFrame) -> DataFrame:
     alike = (F.col("x.q1") == F.col("y.q1")) & (F.col("x.z") == F.col("y.z"))
     # Nothing before the first common shingle is common, so what comes from there on has to do.
     reach = 9 * F.least(F.col("x.n") - F.col("x.p"), F.col("y.n") - F.col("y.p")) >= 4 * (F.col("x.n") + F.col("y.n"))
+    apart = sum((F.bit_count(F.col(f"x.{k}").bitwiseXOR(F.col(f"y.{k}"))) for k in SMALL), F.lit(0))
     met = (x.join(b, (F.col("x.s") == F.col("b.s")) & (F.col("x.q1") == F.col("b.q1")) & (F.col("x.z") == F.col("b.z")))
            .join(y, (F.col("b.s") == F.col("y.s")) & (F.col("b.q1_2") == F.col("y.q1")) & (F.col("b.z_2") == F.col("y.z"))
                  & (F.col("x.c") != F.col("y.c")) & (~alike | (F.col("x.sid") < F.col("y.sid")))
-                 & _fits(F.col("x.n"), F.col("y.n")) & reach & ~seen))
+                 & _fits(F.col("x.n"), F.col("y.n")) & reach & ~seen & (9 * apart <= F.col("x.n") + F.col("y.n"))))
     return met.select(F.least("x.sid", "y.sid").alias("a"), F.greatest("x.sid", "y.sid").alias("b")).distinct()
 
 
 def grouped(docs: DataFrame) -> DataFrame:
     """doc_id, copy (hash of the text), n and c (the same for all sets of a component) for every row of `docs`."""
     docs = docs.select("doc_id", "text")
-    rows = settle(prefixes(docs, shared_sieve(docs)), "jaccard-prefixes")
+    rows = settle(prefixes(docs, shared_sieves(docs)), "jaccard-prefixes")
     facts = settle(rows.where(F.col("prefix").isNotNull()).dropDuplicates(["sid"]).select("sid", "n", "sketch"), "jaccard-facts")
     posted = settle(shared_postings(rows), "jaccard-postings")
     shared = posted.groupBy("s").agg(F.min("sid").alias("least"), F.max("sid").alias("most")).where(F.col("least") != F.col("most")).select("s")
@@ -400,10 +427,11 @@ def grouped(docs: DataFrame) -> DataFrame:
         blocks = settle(_blocks(lists), "jaccard-blocks")
         left, entries = blocks.agg(F.coalesce(F.sum("pairs"), F.lit(0.0))).first()[0], lists.count()
         step += 1
-        if left <= entries or (before is not None and left > 0.8 * before):
+        if left <= PAIRS_PER_ENTRY * entries or (before is not None and left > 0.8 * before):
             break
         before = left
-    crossed = _crossed(lists, blocks)
+    near = lists.join(blocks.select("s").distinct(), "s", "left_semi").join(facts.select("sid", *[_small(k).alias(c) for k, c in enumerate(SMALL)]), "sid")
+    crossed = settle(_crossed(near, blocks), "jaccard-crossed")
     if crossed.isEmpty():
         final = labels
     else:

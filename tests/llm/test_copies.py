@@ -3,7 +3,6 @@
 import random
 import re
 
-import numpy as np
 import pyarrow as pa
 import pytest
 
@@ -59,8 +58,8 @@ def corpus(seed):
 
 @pytest.mark.parametrize("seed", [1, 2, 3])
 def test_components_equal_brute_force(spark, seed, monkeypatch):
-    if seed == 2:  # a sieve that knows nothing, and few heads, must not change the answer
-        monkeypatch.setattr(jaccard_join, "shared_sieve", lambda docs: np.zeros(1 << 13, dtype=np.uint8))
+    if seed == 2:  # sieves that know nothing, and few heads, must not change the answer
+        monkeypatch.setattr(jaccard_join, "shared_sieves", lambda docs: [])
         monkeypatch.setattr(jaccard_join, "HEADS", 1)
     if seed == 3:  # what no sieve can hold is joined
         monkeypatch.setattr(jaccard_join, "sieve_bits", lambda values, each=8: None if values else 1 << 16)
