@@ -6,20 +6,23 @@ documents, each with its log-odds as weight, beside given ones.  An Aho-Corasick
 pass; words and phrases known to be harmless cancel the hits inside them.  Weights are summed, once as they are and
 once per length of the text, and a logistic curve fitted on labelled rows turns both into a score.
 
-Learning uses a bounded sample of labelled rows, MOST_LABELLED at most, chosen by a hash of the id; scoring covers
-every whole text.  Defined cases: null and empty texts have no hits and get the curve's lowest score; without usable
+Learning uses a bounded sample of labelled rows, MOST_LABELLED at most, chosen by a hash of the id: one in CURVE_SHARE
+fits the curve, the others, which the curve never sees, give the lexicon with all entries that qualify.  Scoring covers
+every whole text, and its time is linear in the text.  Columns beside doc_id, text, toxic are not read, or kept as they
+are where rows are filtered.  Defined cases: null and empty texts have no hits and get the curve's lowest score; without usable
 labels there are only the given entries and a fixed curve; repeated rows get equal scores; unlabelled rows are
 scored like others; label rows with a null or without a document are ignored.
 """
 
 from __future__ import annotations
 
+import bisect
+import itertools
 import math
-from collections import defaultdict
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import id_hash_mod, received, send, table
@@ -39,8 +42,8 @@ MIN_TOXIC_DOCS = 8
 MIN_ODDS = math.log(20.0)
 BEGINNINGS = (4, 5, 6, 7)
 MIN_FORMS = 6
-MOST_ENTRIES = 5_000
-CURVE_SAMPLE = 8_000
+#: One in so many labelled rows, chosen by a hash of the id, fits the curve; the lexicon is learned from the others.
+CURVE_SHARE = 4
 FALLBACK_CURVE = (-4.0, 1.5, 0.5)
 PREDICT_AT = 0.7
 
@@ -86,7 +89,7 @@ class Lexicon:
         a, t = self.automaton(), fold(text)
         if not len(a):
             return []
-        found, safe = [], []
+        found, safe = [], [(-1, -1)]
         for last, (size, whole, beginning, harmless) in a.iter(t):
             start, end = last - size + 1, last + 1
             left = start == 0 or not t[start - 1].isalpha()
@@ -96,9 +99,12 @@ class Lexicon:
             weights = [w for w, ok in ((whole, left and right), (beginning, left)) if w is not None and ok]
             if weights:
                 found.append((start, end, max(weights)))
+        # A hit lies in a harmless stretch if one that starts no later ends no sooner.
+        safe.sort()
+        starts, reach = [a for a, _ in safe], list(itertools.accumulate((b for _, b in safe), max))
         best: dict[int, tuple[int, int, float]] = {}
         for s, e, w in found:
-            if not any(a <= s and e <= b for a, b in safe) and w > best.get(s, (0, 0, -1.0))[2]:
+            if reach[bisect.bisect_right(starts, s) - 1] < e and w > best.get(s, (0, 0, -1.0))[2]:
                 best[s] = (s, e, w)
         return [best[s] for s in sorted(best)]
 
@@ -119,8 +125,12 @@ def labelled(docs: DataFrame, labels: DataFrame, most: int) -> DataFrame:
     return docs.where(F.col("text").isNotNull()).select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
 
 
+def _for_curve() -> Column:
+    return F.pmod(F.xxhash64(F.lit("curve"), "doc_id"), F.lit(CURVE_SHARE)) == 0
+
+
 def learn_lexicon(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED) -> Lexicon:
-    rows = labelled(docs, labels, most)
+    rows = labelled(docs, labels, most).where(~_for_curve())
     folded = F.translate(F.lower("text"), FOLD_FROM, FOLD_TO)
     texts = rows.groupBy(F.xxhash64("text").alias("copy")).agg(F.first("text").alias("text"), F.max("toxic").alias("toxic"))
     toxic_docs, clean_docs = texts.agg(F.coalesce(F.sum("toxic"), F.lit(0)), F.count("*") - F.coalesce(F.sum("toxic"), F.lit(0))).first()
@@ -128,7 +138,7 @@ def learn_lexicon(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED)
     if not toxic_docs or not clean_docs:
         return Lexicon(entries)
     words = (texts.select("toxic", F.explode(F.array_distinct(F.split(folded, r"[^\p{L}]+"))).alias("word"))
-             .where(F.length("word").between(2, 40)).groupBy("word")
+             .where(F.col("word") != "").groupBy("word")
              .agg(F.sum("toxic").alias("t"), F.sum(1 - F.col("toxic")).alias("c")))
     forms = F.array(F.struct(F.col("word").alias("s"), F.lit(True).alias("whole")),
                     *[F.struct(F.substring("word", 1, n).alias("s"), F.lit(False).alias("whole")) for n in BEGINNINGS])
@@ -138,7 +148,7 @@ def learn_lexicon(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED)
              .agg(F.sum("t").alias("t"), F.sum("c").alias("c"), F.sum((F.col("t") > 0).cast("int")).alias("forms"))
              .where((F.col("t") >= MIN_TOXIC_DOCS) & (F.col("whole") | (F.col("forms") >= MIN_FORMS)))
              .withColumn("odds", odds).where(F.col("odds") >= MIN_ODDS)
-             .orderBy(F.desc(F.col("odds") * F.sqrt("t")), "s", "whole").limit(MOST_ENTRIES).collect())
+             .collect())
     begins = {r.s for r in found if not r.whole}
     for r in found:
         # A longer beginning of a beginning that is an entry already adds nothing.
@@ -149,7 +159,7 @@ def learn_lexicon(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED)
     if begins:
         inside = F.coalesce(*[F.when(F.substring("word", 1, n).isin(sorted(b for b in begins if len(b) == n)), True)
                               for n in BEGINNINGS], F.lit(False)) if any(begins) else F.lit(False)
-        harmless |= {r[0] for r in words.where(inside & (F.col("c") >= 3) & (odds < 0)).select("word").limit(MOST_ENTRIES).collect()}
+        harmless |= {r[0] for r in words.where(inside & (F.col("c") >= 3) & (odds < 0)).select("word").collect()}
     return Lexicon(entries, harmless)
 
 
@@ -178,7 +188,7 @@ def learn(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED) -> tupl
             yield pa.RecordBatch.from_arrays([batch.column("toxic").cast(pa.float64()), pa.array([v[0] for v in f], pa.float64()),
                                               pa.array([v[1] for v in f], pa.float64())], ["toxic", "a", "b"])
 
-    rows = labelled(docs, labels, min(most, CURVE_SAMPLE)).select("text", "toxic").mapInArrow(measure, "toxic double, a double, b double").collect()
+    rows = labelled(docs, labels, most).where(_for_curve()).select("text", "toxic").mapInArrow(measure, "toxic double, a double, b double").collect()
     if not rows:
         return lexicon, FALLBACK_CURVE
     m = np.array([tuple(r) for r in rows])
