@@ -1,13 +1,14 @@
 """URL rules by expansion and hashed lookup (JVM side only).
 
 Every URL is split into host and path.  A rule is a host suffix plus a path prefix.  Each URL expands into the
-(host suffix, path prefix) expressions that some rule could equal: all suffixes on label borders, and path
-prefixes of those lengths only that occur among the rules.  Expressions and rules meet on the first four bytes of
+(host suffix, path prefix) expressions that some rule could equal: suffixes on label borders and path
+prefixes, of those lengths only that occur among the rules.  Expressions and rules meet on the first four bytes of
 their SHA-256; full digests then confirm the pair.  Of the confirmed rules the longest wins; on equal length the
 one with the longer host, then a block before an allow.
 
 Defined cases: null url, or one without `://` -> host '' and path '', no rule, default verdict.  Empty rule table ->
-default verdict everywhere.  Repeated rows and repeated page ids keep their own rows.  Rules with a null or
+default verdict everywhere.  Repeated rows and repeated page ids keep their own rows; very long
+URLs are judged whole; other columns stay, but for host, path, rule and verdict, which are replaced.  Rules with a null or
 empty host are ignored; a null path counts as ''.
 """
 
@@ -54,32 +55,36 @@ def judge(pages: DataFrame, rules: DataFrame, url: str = "url", default: str = "
     rules = (rules.where(F.coalesce(F.col("rule_host"), F.lit("")) != "")
              .select("verdict", "rule_host", F.coalesce("rule_path", F.lit("")).alias("rule_path")).distinct())
     small = fits_broadcast(rules, most_broadcast)
-    # At most one entry for each distinct rule path length, a few thousand by the length of URLs.
-    lengths = [r[0] for r in rules.select(F.length("rule_path")).distinct().limit(100_000).collect()]
+    # One number for each distinct length of rule paths, and of rule hosts in labels: bounded by the longest rule.
+    lengths = [r[0] for r in rules.select(F.length("rule_path")).distinct().collect()]
+    depths = [r[0] for r in rules.select(F.size(F.split("rule_host", r"\.", -1))).distinct().collect()]
     keyed = _keyed(rules, F.col("rule_host"), F.col("rule_path")).select(
         "_short", "_digest", F.struct(
             (F.length("rule_host") + F.length("rule_path")).alias("size"), F.length("rule_host").alias("host_size"),
             (F.col("verdict") == "block").alias("blocks"), "verdict",
             F.concat("rule_host", "rule_path").alias("rule")).alias("_found"))
-    clash = [c for c in pages.columns if c in ("host", "path", "rule", "verdict")]
+    clash = [c for c in pages.columns if c in ("host", "path", "rule", "verdict") and c != url]
+    head = "_head"
+    while head in pages.columns:
+        head += "_"
     # No rule looks further into a path than the longest rule path, so URLs share few lookup keys.
     own = (pages.drop(*clash).withColumns({"host": host_of(F.col(url)), "path": path_of(F.col(url))})
-           .withColumn("_head", F.substring("path", 1, max(lengths, default=0))))
-    labels = F.split("host", r"\.", -1)
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)),
-                           lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
+           .withColumn(head, F.substring("path", 1, max(lengths, default=0))))
+    labels = F.size(F.split("host", r"\.", -1))
+    # Suffixes of as many labels as some rule host has, so a host of very many labels costs no more than others.
+    suffixes = F.array_compact(F.array(*[F.when(labels >= n, F.substring_index("host", ".", -n)) for n in sorted(depths)])) if depths else F.array().cast("array<string>")
     wanted = F.array(*[F.lit(n) for n in sorted(lengths)]) if lengths else F.array().cast("array<int>")
-    prefixes = F.transform(F.filter(wanted, lambda n: n <= F.length("_head")),
-                           lambda n: F.substring(F.col("_head"), F.lit(1), n))
-    expanded = (own.where(F.col("host") != "").select("host", "_head").distinct()
-                .select("host", "_head", F.explode(suffixes).alias("_s"), prefixes.alias("_prefixes"))
-                .select("host", "_head", "_s", F.explode("_prefixes").alias("_p")))
-    expanded = _keyed(expanded, F.col("_s"), F.col("_p")).select("host", "_head", "_short", "_digest")
+    prefixes = F.transform(F.filter(wanted, lambda n: n <= F.length(head)),
+                           lambda n: F.substring(F.col(head), F.lit(1), n))
+    expanded = (own.where(F.col("host") != "").select("host", head).distinct()
+                .select("host", head, F.explode(suffixes).alias("_s"), prefixes.alias("_prefixes"))
+                .select("host", head, "_s", F.explode("_prefixes").alias("_p")))
+    expanded = _keyed(expanded, F.col("_s"), F.col("_p")).select("host", head, "_short", "_digest")
     side = keyed.withColumnRenamed("_digest", "_full")
     best = (expanded.join(F.broadcast(side) if small else side, "_short").where(F.col("_digest") == F.col("_full"))
-            .groupBy("host", "_head").agg(F.max("_found").alias("_won")))
-    return (own.join(best, ["host", "_head"], "left").withColumn("rule", F.col("_won.rule"))
-            .withColumn("verdict", F.coalesce(F.col("_won.verdict"), F.lit(default))).drop("_won", "_head"))
+            .groupBy("host", head).agg(F.max("_found").alias("_won")))
+    return (own.join(best, ["host", head], "left").withColumn("rule", F.col("_won.rule"))
+            .withColumn("verdict", F.coalesce(F.col("_won.verdict"), F.lit(default))).drop("_won", head))
 
 
 def op4_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:

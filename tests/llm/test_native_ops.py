@@ -156,3 +156,12 @@ def test_terms_are_sought_in_whole_documents(spark):
     want = terms_truth(texts)
     assert [got[i] for i in range(len(texts))] == want
     assert {"Wintermute", "Lee"} <= set(want[0]) and "Ü" in want[-1] and not want[55]
+
+
+def test_sanitising_keeps_every_row_and_hosts_of_many_labels_are_cheap(spark):
+    docs = spark.createDataFrame([(1, "mail a@b.org now"), (2, "nothing here"), (3, None), (4, "")], "doc_id long, text string")
+    got = {r.doc_id: r.text for r in pii.sanitise(docs).collect()}
+    assert set(got) == {1, 2, 3, 4} and "<EMAIL>" in got[1] and (got[2], got[3], got[4]) == ("nothing here", None, "")
+    pages = spark.createDataFrame([(1, "http://" + "a." * 60_000 + "example.org/es/x", "kept")], "page_id long, url string, _head string")
+    row = url_filter.judge(pages, url_filter.rule_table(spark)).first()
+    assert (row.rule, row.verdict, row._head) == ("example.org/es/", "block", "kept")
