@@ -14,7 +14,8 @@ All places of an interval but its first lose their lines.
 
 Defined cases: null text stays null; lines are compared byte for byte, without the line feed; empty lines have no words
 but belong to the runs around them; rows with the same id and text are one document and share its fate; a document
-all of whose lines go keeps an empty text; null ids sort first.
+all of whose lines go keeps an empty text; null ids sort first; very long texts are rows of lines like others; columns
+of any name are kept, but n_lines and lines_removed, which dedup_lines replaces.
 """
 
 from __future__ import annotations
@@ -107,7 +108,15 @@ def repeated_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """All columns of `docs` with text less later copies, n_lines and lines_removed added (clashing ones replaced)."""
-    own = _keyed(docs.drop("n_lines", "lines_removed", *DOC, "gone"))
+    kept = [c for c in docs.columns if c not in ("n_lines", "lines_removed")]
+    rows = _dedup(docs, min_words)
+    return rows.select(*[F.col("text") if c == "text" else F.col("_row").getField(c).alias(c) for c in kept], "n_lines", "lines_removed")
+
+
+def _dedup(docs: DataFrame, min_words: int) -> DataFrame:
+    """_row (all columns as they were), text less later copies, n_lines and lines_removed.  Packed into one column, what
+    `docs` has beside id and text cannot clash with names used here."""
+    own = _keyed(docs.select("doc_id", "text", F.struct(*docs.columns).alias("_row")))
     gone = repeated_lines(docs, min_words)
     lines = F.split("text", "\n", -1)
     kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), F.col("gone")), lambda i: F.get(lines, i))
@@ -116,16 +125,23 @@ def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
             .withColumn("n_lines", F.when(F.col("text").isNull(), F.lit(0).cast("long")).otherwise(F.col("n_lines")))
             .withColumn("lines_removed", F.when(F.col("gone").isNull(), F.lit(0).cast("long")).otherwise(F.col("lines_removed")))
             .withColumn("text", F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n")))
-            .drop("gone", *DOC))
+            .select("_row", "text", "n_lines", "lines_removed"))
 
 
 def cleaned(docs: DataFrame) -> DataFrame:
     """The columns of `docs` with later copies of runs gone and n_chars following; documents that lose all their
     lines are gone too."""
-    rows = dedup_lines(docs).where((F.col("lines_removed") == 0) | (F.col("lines_removed") < F.col("n_lines")))
-    if "n_chars" in docs.columns:
-        rows = rows.withColumn("n_chars", F.when(F.col("lines_removed") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return rows.select(*docs.columns)
+    rows = _dedup(docs, MIN_WORDS).where((F.col("lines_removed") == 0) | (F.col("lines_removed") < F.col("n_lines")))
+
+    def column(name):
+        was = F.col("_row").getField(name)
+        if name == "text":
+            return F.col("text")
+        if name == "n_chars":
+            return F.when(F.col("lines_removed") > 0, F.length("text").cast(docs.schema[name].dataType)).otherwise(was).alias(name)
+        return was.alias(name)
+
+    return rows.select(*[column(c) for c in docs.columns])
 
 
 def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -152,6 +152,13 @@ def test_repeated_rows_clashing_columns_and_empty_tables(spark):
     assert line_dedup.dedup_lines(docs.limit(0)).count() == 0
 
 
+def test_columns_named_like_the_operators_own(spark):
+    long = " ".join(f"w{i}" for i in range(60))
+    docs = spark.createDataFrame([(1, long, 5, "a", 1, 2, 3), (2, "short\n" + long, 6, "b", 4, 5, 6)], "doc_id long, text string, n_chars int, gone string, _d int, _t int, n_lines long")
+    got = sorted(tuple(r) for r in line_dedup.cleaned(docs).collect())
+    assert line_dedup.cleaned(docs).columns == docs.columns and got == [(1, long, 5, "a", 1, 2, 3), (2, "short", 5, "b", 4, 5, 6)]
+
+
 def test_other_texts_under_a_repeated_id_are_judged_for_themselves(spark):
     def text(name, last=""):
         return " ".join(f"{name}{i}" for i in range(60)) + last
