@@ -128,10 +128,10 @@ def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA)
     return words.join(telling, [*same, "term"], "left_semi").select("_row", "term").distinct()
 
 
-def find(docs: DataFrame, alpha: float = ALPHA) -> DataFrame:
+def find(docs: DataFrame, alpha: float = ALPHA, whole: bool = False) -> DataFrame:
     """Every row of `docs` (doc_id and text used) with _email.._phone (base spans) and _term (added spans);
-    text is kept where there are base spans."""
-    docs = docs.select("doc_id", "text")
+    text is kept where there are base spans, and as it was in _whole if `whole`."""
+    docs = docs.select("doc_id", "text", *[F.col("text").alias("_whole")] * whole)
     numbered = scan(docs).withColumn("_row", F.monotonically_increasing_id())
     scanned = settle(numbered, "pii-scan")
     terms = settle(disclosing_terms(docs, scanned, alpha), "pii-terms")
@@ -159,9 +159,9 @@ def _listed(kinds) -> Column:
 
 
 def sanitise(docs: DataFrame) -> DataFrame:
-    """doc_id and the text with every span replaced by its kind in angle brackets; overlapping spans merge under the
-    kind that starts first."""
-    found = find(docs)
+    """doc_id and text of every row, each span replaced by its kind in angle brackets; overlapping spans merge under
+    the kind that starts first.  Texts without spans stay as they are, null ones null."""
+    found = find(docs, whole=True)
     spans = F.array_sort(_of_kinds((*KINDS, "term"), lambda k, s: F.struct(
         s["start"].alias("start"), s["end"].alias("end"), F.lit(k).alias("kind"))))
     text = F.col("text")
@@ -174,7 +174,7 @@ def sanitise(docs: DataFrame) -> DataFrame:
 
     clean = F.aggregate(spans, F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out")), step,
                         lambda acc: F.concat(acc["out"], F.substring(text, (acc["at"] + 1).cast("int"), F.length(text))))
-    return found.where(text.isNotNull()).select("doc_id", clean.alias("text"))
+    return found.select("doc_id", F.when(F.size(spans) > 0, clean).otherwise(F.col("_whole")).alias("text"))
 
 
 def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
