@@ -6,7 +6,8 @@ expectation-maximisation with forward and backward passes over word counts of a
 ROWS_PER_LANGUAGE labelled rows of each language outside the held-out fold, chosen by a hash of the id, with all
 their words.  Prediction reads every whole text.
 
-Words are lower-cased runs of letters; words of over LONGEST letters are cut.  Defined cases: text null or without a
+Words are lower-cased runs of letters; those of over LONGEST letters go through the same passes in logarithms, whole.
+Very long texts count whole; columns beside doc_id, text and lang are not read.  Defined cases: text null or without a
 letter -> `und`, score 0; no training rows -> `und` everywhere; repeated rows get equal answers; of equally likely
 languages the first by name wins.
 """
@@ -26,7 +27,6 @@ ROWS_PER_LANGUAGE = 300
 #: Words that go through the passes of training together.
 WORDS_AT_ONCE = 20_000
 LONGEST = 24
-LONGEST_PIECE = 8
 ROUNDS = 3
 UNKNOWN = 1e-7
 SMOOTHING = 0.01
@@ -40,8 +40,7 @@ def public_pieces(vocabulary: str = "piece_bpe_32k.model") -> list[str]:
 
     model = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path(vocabulary))
     pieces = {model.id_to_piece(i) for i in range(model.get_piece_size())}
-    return sorted(p for p in pieces if len(p) <= LONGEST_PIECE
-                  and (b := p.removeprefix(WORD_START)).isalpha() and b == b.lower())
+    return sorted(p for p in pieces if (b := p.removeprefix(WORD_START)).isalpha() and b == b.lower())
 
 
 class PieceModel:
@@ -51,17 +50,18 @@ class PieceModel:
     def __init__(self, pieces: list[str], languages: list[str]):
         self.languages = languages
         self.number = {p: i for i, p in enumerate(pieces)}
+        self.longest = max(map(len, pieces), default=1)
         self.unknown, self.nothing = len(pieces), len(pieces) + 1
         self.p = np.zeros((len(pieces) + 2, len(languages)))
 
     def lattice(self, words: list[str]) -> np.ndarray:
         """Piece numbers [word, start, length - 1] of words of one length."""
         size = len(words[0])
-        out = np.full((len(words), size, min(LONGEST_PIECE, size)), self.nothing, dtype=np.int32)
+        out = np.full((len(words), size, min(self.longest, size)), self.nothing, dtype=np.int32)
         get, none, unknown = self.number.get, self.nothing, self.unknown
         for i in range(size):
             out[:, i, 0] = [get(w[i], unknown) for w in words]
-            for n in range(2, min(LONGEST_PIECE, size - i) + 1):
+            for n in range(2, min(self.longest, size - i) + 1):
                 out[:, i, n - 1] = [get(w[i:i + n], none) for w in words]
         return out
 
@@ -84,14 +84,33 @@ class PieceModel:
                 b[i] += self.p[ids[:, i, k]] * b[i + k + 1]
         return b
 
-    @staticmethod
-    def marked(words) -> list[str]:
-        return [WORD_START + w[:LONGEST] for w in words]
+    def in_logs(self, ids: np.ndarray, back: bool = False) -> np.ndarray:
+        """forward() or backward() of words of any length, as logarithms."""
+        n, size, most = ids.shape
+        with np.errstate(divide="ignore"):
+            p = np.log(self.p)
+        out = np.full((size + 1, n, len(self.languages)), -np.inf)
+        out[size if back else 0] = 0.0
+        for i in range(size - 1, -1, -1) if back else range(size):
+            for k in range(min(most, size - i)):
+                here, there = (i, i + k + 1) if back else (i + k + 1, i)
+                out[here] = np.logaddexp(out[here], out[there] + p[ids[:, i, k]])
+        return out
+
+    def shares(self, ids: np.ndarray):
+        """(start, length - 1, share of the words' mass [word, language]) of each piece place."""
+        with np.errstate(divide="ignore"):
+            logs = ids.shape[1] > LONGEST + 1
+            a, b = (self.in_logs(ids), self.in_logs(ids, True)) if logs else (self.forward(ids), self.backward(ids))
+            for i in range(ids.shape[1]):
+                for k in range(min(ids.shape[2], ids.shape[1] - i)):
+                    p = self.p[ids[:, i, k]]
+                    yield i, k, np.exp(a[i] + np.log(p) + b[i + k + 1] - a[-1]) if logs else a[i] * p * b[i + k + 1] / a[-1]
 
     def fit(self, words: list[str], counts: np.ndarray) -> None:
         """counts [word, language]."""
         by_size: dict[int, list[int]] = {}
-        names = self.marked(words)
+        names = [WORD_START + w for w in words]
         for i, w in enumerate(names):
             by_size.setdefault(len(w), []).append(i)
         parts = [rows[s:s + WORDS_AT_ONCE] for rows in by_size.values() for s in range(0, len(rows), WORDS_AT_ONCE)]
@@ -114,13 +133,9 @@ class PieceModel:
         for _ in range(ROUNDS):
             c = np.zeros_like(self.p)
             for ids, weight in groups:
-                a, b = self.forward(ids), self.backward(ids)
-                share = weight / a[-1]
-                for i in range(ids.shape[1]):
-                    for k in range(min(ids.shape[2], ids.shape[1] - i)):
-                        got = a[i] * self.p[ids[:, i, k]] * b[i + k + 1] * share
-                        for j in range(c.shape[1]):
-                            c[:, j] += np.bincount(ids[:, i, k], got[:, j], rows)
+                for i, k, share in self.shares(ids):
+                    for j in range(c.shape[1]):
+                        c[:, j] += np.bincount(ids[:, i, k], share[:, j] * weight[:, j], rows)
             settle(c)
 
     def word_scores(self, words: list[str]) -> np.ndarray:
@@ -129,16 +144,13 @@ class PieceModel:
         by_size: dict[int, list[int]] = {}
         names = [WORD_START + w for w in words]
         for i, w in enumerate(names):
-            if len(w) <= LONGEST + 1:
-                by_size.setdefault(len(w), []).append(i)
-            else:
-                parts = [names[i][j:j + LONGEST] for j in range(0, len(w), LONGEST)]
-                for part in parts:
-                    out[i] += np.log(self.forward(self.lattice([part]))[-1][0])
-        for rows in by_size.values():
-            for s in range(0, len(rows), 50_000):
-                part = rows[s:s + 50_000]
-                out[part] = np.log(self.forward(self.lattice([names[i] for i in part]))[-1])
+            by_size.setdefault(len(w), []).append(i)
+        for size, rows in by_size.items():
+            step = max(1, 1_000_000 // size)
+            for s in range(0, len(rows), step):
+                part = rows[s:s + step]
+                ids = self.lattice([names[i] for i in part])
+                out[part] = self.in_logs(ids)[-1] if size > LONGEST + 1 else np.log(self.forward(ids)[-1])
         return out
 
     def predict(self, texts: pa.Array) -> tuple[list[str], np.ndarray]:

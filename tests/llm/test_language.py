@@ -23,12 +23,14 @@ def test_forward_sums_all_segmentations():
     rng = np.random.default_rng(1)
     model.p[:len(pieces)] = rng.random((len(pieces), 2))
     model.p[model.unknown] = 0.001
-    for word in ("a", "abc", "cab", "zab", "abcabc"):
+    for word in ("a", "abc", "cab", "zab", "abcabc", "abcabcab"):
+        language.LONGEST = 5  # longer ones go through logarithms
         truth = np.zeros(2)
         for seg in segmentations("▁" + word):
             ids = [model.number.get(s, model.unknown if len(s) == 1 else model.nothing) for s in seg]
             truth += np.prod(model.p[ids], axis=0)
         assert np.allclose(np.exp(model.word_scores([word])[0]), truth)
+        language.LONGEST = 24
 
 
 def test_training_raises_likelihood():
@@ -44,6 +46,18 @@ def test_training_raises_likelihood():
     assert seen[0] < seen[1] <= seen[2] + 1e-6
 
 
+def test_long_words_train_and_score_like_short_ones(monkeypatch):
+    pieces, words, counts = ["▁", "a", "b", "ab", "▁ab", "ba"], ["ab", "abab", "bababab"], np.array([[5.0, 1.0], [3.0, 0.0], [1.0, 4.0]])
+    out = []
+    for longest in (24, 2):
+        monkeypatch.setattr(language, "LONGEST", longest)
+        model = language.PieceModel(pieces, ["x", "y"])
+        model.fit(words, counts)
+        out.append(model.p)
+    assert np.allclose(*out)
+    assert np.isfinite(model.word_scores(["ab" * 3000])).all()
+
+
 def test_held_out_accuracy_and_odd_rows(spark):
     d = "/root/testdata/sf0.01"
     docs = spark.read.parquet(f"{d}/documents.parquet")
