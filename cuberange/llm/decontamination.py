@@ -8,16 +8,21 @@ step before could not rule out:
 
 * essential words: for no item do all other words reach the threshold, so passages without an essential one are out;
   short and common words become inessential first;
-* upper bounds of the passage's posting lists, over all items and then block by block: blocks that cannot hold an item
-  at the threshold are skipped;
+* upper bounds: the best impacts of the passage's words over all items first; then the blocks that its essential
+  words' lists lead to, each with the best impacts inside it, so that blocks that cannot hold an item at the threshold
+  are skipped, and blocks that only other words know are never looked at;
 * exact scores of the items of the blocks that are left.
 
+Lists are sparse: a word has an entry for each block of items that holds it, no more.  Word statistics are those of all
+items, however many indexes these are spread over.
+
 A pair counts as a leak when word triples of both parts of the item, question (all but the last sentence) and answer
 (the last), are found in the passage.
 
 Defined cases: null, empty and wordless texts are clean; items without words match nothing; an empty benchmark
 leaves all clean; repeated items are reported each under its own id, those without an id under null, which comes last;
-repeated rows are judged each for itself.
+repeated rows are judged each for itself; very long texts are read whole, passage by passage; other columns are not read,
+or kept as they are where rows are filtered.
 """
 
 from __future__ import annotations
@@ -30,13 +35,15 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import received, send, table
+from .common import received, send, settle, table
 from .words import large_strings, letters_only, rebatch, split_words
 
 K1, B = 1.2, 0.75
 THRESHOLD = 0.7
 OVERLAP = 0.6
 BLOCK = 8
+#: Block entries that are looked at together.
+ENTRIES_AT_ONCE = 1_000_000
 #: Items in one index; a larger benchmark is searched index by index.
 ITEMS_PER_INDEX = 20_000
 RESULT = "doc_id long, item_id long, score double"
@@ -62,7 +69,10 @@ def triples(words: list[str], size: int = 3) -> set[tuple[str, ...]]:
 
 
 class ItemIndex:
-    def __init__(self, items: list[tuple[int, str]], threshold: float = THRESHOLD):
+    """`statistics`: number of items, their mean length in words, and in how many each word occurs; those of `items`
+    if there are no others."""
+
+    def __init__(self, items: list[tuple[int, str]], threshold: float = THRESHOLD, statistics: tuple[int, float, dict[str, int]] | None = None):
         self.threshold = threshold
         kept = [(i, w, parts(t)) for i, t in items if (w := words_of(t))]
         kept.sort(key=lambda x: (x[0] is None, x[0]))
@@ -78,26 +88,32 @@ class ItemIndex:
                 t = self.vocabulary.setdefault(w, len(self.vocabulary))
                 tf[t] = tf.get(t, 0) + 1
             counts.append(tf)
-        n, mean = len(kept), sum(len(k[1]) for k in kept) / max(1, len(kept))
-        df = np.zeros(len(self.vocabulary))
-        for tf in counts:
-            df[list(tf)] += 1
-        idf = np.log1p((n - df + 0.5) / (df + 0.5))
+        n = len(kept)
+        if statistics is None:
+            of_all, mean = n, sum(len(k[1]) for k in kept) / max(1, n)
+            df = np.zeros(len(self.vocabulary))
+            for tf in counts:
+                df[list(tf)] += 1
+        else:
+            of_all, mean = statistics[:2]
+            df = np.array([statistics[2][w] for w in self.vocabulary], dtype=float)
+        idf = np.log1p((of_all - df + 0.5) / (df + 0.5))
         self.postings: list[list[tuple[int, float]]] = [[] for _ in self.vocabulary]
         self.blocks = -(-n // BLOCK)
-        self.block_max = np.zeros((len(self.vocabulary), max(1, self.blocks)))
         tiles: dict[int, np.ndarray] = {}
         for item, (tf, (_, words, _)) in enumerate(zip(counts, kept)):
             raw = {t: idf[t] * f * (K1 + 1) / (f + K1 * (1 - B + B * len(words) / mean)) for t, f in tf.items()}
             own, block = sum(raw.values()), item // BLOCK
             for t, v in raw.items():
                 self.postings[t].append((item, v / own))
-                self.block_max[t, block] = max(self.block_max[t, block], v / own)
                 tiles.setdefault(t * self.blocks + block, np.zeros(BLOCK))[item % BLOCK] = v / own
-        self.best = self.block_max.max(axis=1) if len(self.vocabulary) else np.zeros(0)
+        self.best = np.array([max(v for _, v in p) for p in self.postings])
         #: The impacts of one word on one block of items; the last tile stands for none.
         self.tile_keys = np.array(sorted(tiles), dtype=np.int64)
         self.tiles = np.array([*(tiles[k] for k in self.tile_keys.tolist()), np.zeros(BLOCK)])
+        self.tile_max = self.tiles.max(axis=1)
+        #: Where the blocks of each word begin among the tiles.
+        self.first = np.searchsorted(self.tile_keys, np.arange(len(self.vocabulary) + 1) * self.blocks)
         # Commonest and shortest words stay inessential while, for every item, they sum to less than the threshold.
         self.essential = np.ones(len(self.vocabulary), dtype=bool)
         slack = np.full(n, threshold * (1 - 1e-9))
@@ -115,23 +131,41 @@ class ItemIndex:
         need = self.threshold - 1e-9
         sizes = np.diff(np.append(starts, len(terms)))
         rough = np.flatnonzero(np.add.reduceat(self.best[terms], starts) >= need) if len(starts) else starts
-        step = max(1, 20_000_000 // (64 * max(1, self.blocks)))
-        for a in range(0, len(rough), step):
-            some = rough[a:a + step]
-            flat, begin = self._laid(starts[some], sizes[some])
-            bound = np.add.reduceat(self.block_max[terms[flat]], begin, axis=0)
-            which, block = np.nonzero(bound >= need)
+        # Passages at a time, by how many block entries their essential words lead to.
+        leads = np.where(self.essential, np.diff(self.first), 0)[terms]
+        load = np.cumsum(np.add.reduceat(leads, starts)[rough]) if len(rough) else rough
+        for chunk in np.split(rough, np.flatnonzero(np.diff(load // ENTRIES_AT_ONCE)) + 1):
+            if not len(chunk):
+                continue
+            flat, _ = self._laid(starts[chunk], sizes[chunk])
+            passage = np.repeat(np.arange(len(chunk)), sizes[chunk])
+            lead = self.essential[terms[flat]]
+            word, passage = terms[flat][lead], passage[lead]
+            entry, _ = self._laid(self.first[word], self.first[word + 1] - self.first[word])
+            block = self.tile_keys[entry] - np.repeat(word, self.first[word + 1] - self.first[word]) * self.blocks
+            pairs = np.unique(np.repeat(passage, self.first[word + 1] - self.first[word]) * self.blocks + block)
+            which, block = chunk[pairs // self.blocks], pairs % self.blocks
+            bound = np.zeros(0)
+            for part in np.array_split(np.arange(len(pairs)), max(1, -(-int(sizes[which].sum()) // ENTRIES_AT_ONCE))):
+                if len(part):
+                    at, begin = self._tiles_of(terms, starts[which[part]], sizes[which[part]], block[part])
+                    bound = np.append(bound, np.add.reduceat(self.tile_max[at], begin))
+            which, block = which[bound >= need], block[bound >= need]
             if not len(which):
                 continue
-            flat, begin = self._laid(starts[some[which]], sizes[some[which]])
-            keys = terms[flat] * self.blocks + np.repeat(block, sizes[some[which]])
-            at = np.minimum(np.searchsorted(self.tile_keys, keys), len(self.tile_keys) - 1)
-            at = np.where(self.tile_keys[at] == keys, at, len(self.tile_keys))
+            at, begin = self._tiles_of(terms, starts[which], sizes[which], block)
             score = np.add.reduceat(self.tiles[at], begin, axis=0)
             for i, j in zip(*np.nonzero(score >= need)):
-                out.append((int(some[which[i]]), int(block[i]) * BLOCK + int(j), float(score[i, j])))
+                out.append((int(which[i]), int(block[i]) * BLOCK + int(j), float(score[i, j])))
         return out
 
+    def _tiles_of(self, terms: np.ndarray, starts: np.ndarray, sizes: np.ndarray, block: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The tiles of all words of some passages, each on its block, and where each passage's begin."""
+        flat, begin = self._laid(starts, sizes)
+        keys = terms[flat] * self.blocks + np.repeat(block, sizes)
+        at = np.minimum(np.searchsorted(self.tile_keys, keys), len(self.tile_keys) - 1)
+        return np.where(self.tile_keys[at] == keys, at, len(self.tile_keys)), begin
+
     @staticmethod
     def _laid(starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Indexes of several stretches end to end, and where each begins among them."""
@@ -187,14 +221,33 @@ class ItemIndex:
 
 def item_indexes(benchmark: DataFrame, threshold: float = THRESHOLD, items_per_index: int = ITEMS_PER_INDEX) -> list:
     """Broadcast indexes over all items.  An index goes to every task, so each is built from a bounded number of
-    items; a benchmark of any size is searched in as many indexes as that takes."""
+    items; a benchmark of any size is searched in as many indexes as that takes, with the words' statistics over all."""
+    spark = benchmark.sparkSession
     out, after = [], None
     ordered = benchmark.groupBy("item_id", "text").count().orderBy("item_id", "text")
+    totals = counted = None
+
+    def split(batches):
+        for batch in batches:
+            for text in batch.column("text").to_pylist():
+                if words := words_of(text):
+                    yield pa.RecordBatch.from_pydict({"word": [None, *sorted(set(words))], "n": [len(words), *[1] * len(set(words))]}, schema=pa.schema([("word", pa.string()), ("n", pa.int64())]))
+
     while True:
         part = ordered if after is None else ordered.where(_beyond(*after))
         rows = [(r[0], r[1]) for r in part.limit(items_per_index).collect()]
+        statistics = None
+        if after is not None or len(rows) == items_per_index:
+            if counted is None:
+                counted = settle(ordered.select("text").mapInArrow(split, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"), F.count("*").alias("k")), "benchmark-words")
+                whole = counted.where(F.col("word").isNull()).first()
+                totals = (whole.k, whole.n / whole.k) if whole else (0, 0.0)
+            mine = {w for _, text in rows for w in words_of(text)}
+            if mine:
+                held = spark.createDataFrame([(w,) for w in sorted(mine)], "word string")
+                statistics = (*totals, {r.word: r.n for r in counted.join(held, "word").collect()})
         if rows or not out:
-            out.append(send(benchmark.sparkSession, ItemIndex(rows, threshold)))
+            out.append(send(spark, ItemIndex(rows, threshold, statistics)))
         if len(rows) < items_per_index:
             return out
         after = rows[-1]

@@ -1,8 +1,10 @@
 """Packing, decontamination and toxicity against brute force, exact round trips and held-out labels."""
 
+import math
 import random
+import time
 import zlib
-from collections import defaultdict
+from collections import Counter, defaultdict
 
 import numpy as np
 import pyarrow as pa
@@ -86,15 +88,50 @@ def test_decontamination_finds_planted_items_only(spark):
              (9003, items[1][1].upper(), "", "", 0), (9004, " ".join(reversed(items[2][1].split())), "", "", 0)]
     df = spark.createDataFrame(docs, DOCS)
     bench = spark.createDataFrame([*items, (None, "x"), (777, None), (778, "Zq")], "item_id long, text string")
+    scores = []
     for per_index in (20_000, 17):
-        got = {r.doc_id: set(r.item_ids) for r in deco.contaminated(df, bench, items_per_index=per_index).collect()}
+        rows = deco.contaminated(df, bench, items_per_index=per_index).collect()
+        got = {r.doc_id: set(r.item_ids) for r in rows}
+        scores.append({r.doc_id: (r.item_ids, round(r.score, 9)) for r in rows})
         assert set(got) == {d[0] for d in docs}
         for d in docs:
             truth = {i for i, t in items if t.lower() in (d[1] or "").lower()}
             assert truth <= got[d[0]] and bool(truth) == bool(got[d[0]]), d[0]
+    assert scores[0] == scores[1]  # how items are dealt to indexes changes nothing
     assert {r.contaminated for r in deco.contaminated(df, bench.limit(0)).collect()} == {0}
 
 
+def test_registered_decontamination_equals_plain_bm25(spark):
+    """Every passage against every item, with no index."""
+    items = sorted((r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect() if deco.words_of(r.text))
+    words = {i: deco.words_of(t) for i, t in items}
+    n, mean = len(items), sum(map(len, words.values())) / len(items)
+    df = Counter(w for ws in words.values() for w in set(ws))
+    impact = {}
+    for i, ws in words.items():
+        raw = {w: math.log1p((n - df[w] + 0.5) / (df[w] + 0.5)) * f * (deco.K1 + 1) / (f + deco.K1 * (1 - deco.B + deco.B * len(ws) / mean)) for w, f in Counter(ws).items()}
+        impact[i] = {w: v / sum(raw.values()) for w, v in raw.items()}
+    half = max(map(len, words.values()))
+    truth = {}
+    for r in spark.read.parquet(f"{SF}/documents.parquet").collect():
+        mine, found = deco.words_of(r.text), set()
+        for a in range(0, max(1, len(mine)), half):
+            span = mine[a:a + 2 * half]
+            held, grams = set(span), deco.triples(span)
+            for i, t in items:
+                if sum(v for w, v in impact[i].items() if w in held) >= deco.THRESHOLD - 1e-9:
+                    if all(len(p & grams) >= deco.OVERLAP * len(p) for p in map(deco.triples, deco.parts(t)) if p):
+                        found.add(i)
+        truth[r.doc_id] = sorted(found)
+    assert {r.doc_id: r.item_ids for r in deco.op10_decontamination(spark, SF).collect()} == truth
+
+
+def test_long_texts_with_many_hits_and_harmless_stretches_take_linear_time():
+    lex = toxicity.Lexicon({("trash", True): 2.0}, ("trash can",))
+    began = time.time()
+    assert len(lex.hits("trash can trash " * 40_000)) == 40_000 and time.time() - began < 20
+
+
 def test_folding_and_harmless_phrases():
     lex = toxicity.Lexicon({(toxicity.fold("idiot"), True): 5.0, (toxicity.fold("loser"), True): 4.0, ("vequ", False): 3.0, ("trash", True): 2.0})
     assert [w for _, _, w in lex.hits("You 1d10t, l0$er! VEQUance; idiotic trash can, trash")] == [5.0, 4.0, 3.0, 2.0]
