@@ -27,6 +27,8 @@ they link with, null if there is none; columns other than doc_id and text are no
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
+from operator import or_
 
 import numpy as np
 import pyarrow as pa
@@ -341,46 +343,56 @@ def components(links: DataFrame) -> DataFrame:
         labels = stepped.select("node", "label")
 
 
-def _blocks(lists: DataFrame) -> DataFrame:
+def _small(k: int) -> Column:
+    """Long `k` of the small sketch, to which every sketch folds."""
+    return F.aggregate(F.filter("sketch", lambda x, i: i % len(SMALL) == k), F.lit(0).cast("long"), lambda t, x: t.bitwiseXOR(x))
+
+
+def _met_before() -> Column:
+    """Whether entries x and y have one of the shingles just before in common: they met in that one's list."""
+    return reduce(or_, [(F.col(f"x.{i}") == F.col(f"y.{j}")) & (F.col(f"x.{i}") != 0) for i in BEFORE for j in BEFORE])
+
+
+def _sketches_allow(sizes: Column | None = None) -> Column:
+    """Whether the small sketches of entries x and y, or of blocks of one entry, leave a link possible."""
+    apart = sum((F.bit_count(F.col(f"x.{k}").bitwiseXOR(F.col(f"y.{k}"))) for k in SMALL), F.lit(0))
+    return 9 * apart <= (F.col("x.min_n") + F.col("y.min_n") if sizes is None else sizes)
+
+
+def _blocks(lists: DataFrame, facts: DataFrame) -> DataFrame:
     """Pairs of blocks of a list whose entries have to meet: s, q1 and z of either block (second ones with 2), and the
-    number of entry pairs.  A block has the entries of a list after the same shingle (q1) and of one size class (z)."""
+    number of entry pairs.  A block has the entries of a list after the same shingle (q1) and of one size class (z).  Of
+    two blocks the one with fewer entries comes first; two of one entry each are judged like the entries."""
     spans = [f(c).alias(f"{f.__name__}_{c}") for c in ("n", "p", "c") for f in (F.min, F.max)]
-    blocks = lists.groupBy("s", "q1", "z").agg(F.count("*").alias("k"), *spans)
+    lone = [F.min(c).alias(c) for c in ("sid", *BEFORE[1:])]
+    blocks = lists.groupBy("s", "q1", "z").agg(F.count("*").alias("k"), *spans, *lone).join(facts.select("sid", *[_small(k).alias(c) for k, c in enumerate(SMALL)]), "sid")
     x, y = blocks.alias("x"), blocks.alias("y")
     # Both after the same shingle: they met in its list.  Entries after none meet one another.
-    ordered = (F.col("x.q1") < F.col("y.q1")) | ((F.col("x.q1") == 0) & (F.col("y.q1") == 0) & (F.col("x.z") <= F.col("y.z")))
+    place = [F.struct(f"{b}.k", f"{b}.q1", f"{b}.z") for b in "xy"]
+    ordered = ((F.col("x.q1") != F.col("y.q1")) | (F.col("x.q1") == 0)) & (place[0] <= place[1])
+    differ = (F.col("x.k") > 1) | (F.col("y.k") > 1) | (~_met_before() & _sketches_allow())
     sizes = (5 * F.col("x.max_n") >= 4 * F.col("y.min_n")) & (5 * F.col("y.max_n") >= 4 * F.col("x.min_n"))
     reach = 9 * F.least(F.col("x.max_n") - F.col("x.min_p"), F.col("y.max_n") - F.col("y.min_p")) >= 4 * (F.col("x.min_n") + F.col("y.min_n"))
     several = (F.col("x.min_c") != F.col("y.max_c")) | (F.col("x.max_c") != F.col("y.min_c"))
     alike = (F.col("x.q1") == F.col("y.q1")) & (F.col("x.z") == F.col("y.z"))
-    met = x.join(y, (F.col("x.s") == F.col("y.s")) & ordered & sizes & reach & several)
+    met = x.join(y, (F.col("x.s") == F.col("y.s")) & ordered & sizes & reach & several & differ)
     return met.select("x.s", "x.q1", "x.z", F.col("y.q1").alias("q1_2"), F.col("y.z").alias("z_2"),
                       F.when(alike, F.col("x.k") * (F.col("x.k") - 1) / 2).otherwise(F.col("x.k") * F.col("y.k")).alias("pairs"))
 
 
-def _small(k: int) -> Column:
-    """Long `k` of the small sketch, to which every sketch folds."""
-    return F.aggregate(F.filter("sketch", lambda x, i: i % len(SMALL) == k), F.lit(0).cast("long"), lambda t, x: t.bitwiseXOR(x))
-
-
 def _crossed(lists: DataFrame, blocks: DataFrame) -> DataFrame:
     """Distinct pairs a < b of sets in different components that meet in blocks.  A pair is taken where none of the
     shingles just before is common to both, so once for most pairs and at their first common shingle for all.  `lists`
     carries small sketches, so what they rule out never leaves the join."""
     x, y = lists.alias("x"), lists.alias("y")
     b = blocks.select("s", "q1", "z", "q1_2", "z_2").alias("b")
-    seen = F.lit(False)
-    for i in BEFORE:
-        for j in BEFORE:
-            seen = seen | ((F.col(f"x.{i}") == F.col(f"y.{j}")) & (F.col(f"x.{i}") != 0))
     alike = (F.col("x.q1") == F.col("y.q1")) & (F.col("x.z") == F.col("y.z"))
     # Nothing before the first common shingle is common, so what comes from there on has to do.
     reach = 9 * F.least(F.col("x.n") - F.col("x.p"), F.col("y.n") - F.col("y.p")) >= 4 * (F.col("x.n") + F.col("y.n"))
-    apart = sum((F.bit_count(F.col(f"x.{k}").bitwiseXOR(F.col(f"y.{k}"))) for k in SMALL), F.lit(0))
     met = (x.join(b, (F.col("x.s") == F.col("b.s")) & (F.col("x.q1") == F.col("b.q1")) & (F.col("x.z") == F.col("b.z")))
            .join(y, (F.col("b.s") == F.col("y.s")) & (F.col("b.q1_2") == F.col("y.q1")) & (F.col("b.z_2") == F.col("y.z"))
                  & (F.col("x.c") != F.col("y.c")) & (~alike | (F.col("x.sid") < F.col("y.sid")))
-                 & _fits(F.col("x.n"), F.col("y.n")) & reach & ~seen & (9 * apart <= F.col("x.n") + F.col("y.n"))))
+                 & _fits(F.col("x.n"), F.col("y.n")) & reach & ~_met_before() & _sketches_allow(F.col("x.n") + F.col("y.n"))))
     return met.select(F.least("x.sid", "y.sid").alias("a"), F.greatest("x.sid", "y.sid").alias("b")).distinct()
 
 
@@ -424,7 +436,7 @@ def grouped(docs: DataFrame) -> DataFrame:
         led = more if led is None else led.unionByName(more)
         labels = components(links)
         lists = place(labels)
-        blocks = settle(_blocks(lists), "jaccard-blocks")
+        blocks = settle(_blocks(lists, facts), "jaccard-blocks")
         left, entries = blocks.agg(F.coalesce(F.sum("pairs"), F.lit(0.0))).first()[0], lists.count()
         step += 1
         if left <= PAIRS_PER_ENTRY * entries or (before is not None and left > 0.8 * before):
