@@ -227,6 +227,21 @@ def m13_update_known(s, d):
     return U.apply_known(index_of(s, d), known).nodes.select("level", "node_id", "sum_delta", *cols("mom", 3))
 
 
+def _weights_after_known(s, d, weighting):
+    index = index_of(s, d, weighting)
+    return U.apply_known(index, U.split_known_new(index, _known_changes(s, d))[0]).nodes.select("level", "node_id", "sum_delta", "wsum", *cols("mom", 3))
+
+
+@query
+def m13_update_abs(s, d):
+    return _weights_after_known(s, d, "abs")
+
+
+@query
+def m13_update_count(s, d):
+    return _weights_after_known(s, d, "count")
+
+
 @query
 def m14_update_new(s, d):
     return K.delta_sum_flat(boxes30(s), U.apply_new(index_of(s, d), _new_changes(s, d)))
@@ -327,7 +342,7 @@ def refine(queries, index):
 
 @query
 def m21p_progressive(s, d):
-    return refine(boxes30(s).where("qid < 10"), index_of(s, d))
+    return refine(boxes30(s), index_of(s, d))
 
 
 @query
@@ -393,7 +408,7 @@ def b1_direct(s, d):
 
 @query
 def b1b_fact_scan(s, d):
-    return B.fact_range_sum(boxes30(s).where("qid < 10"), W.lines(s, d), SPEC)
+    return B.fact_range_sum(boxes30(s), W.lines(s, d), SPEC)
 
 
 @query

@@ -86,7 +86,7 @@ ORACLES["c9_corner_counts"] = f"{S3}, {CORNERS3} SELECT qid, count(*)::BIGINT AS
 ORACLES["m05_pc_range_sum"] = ORACLES["b1_direct"] = f"{S3} {direct(3, 'base', 'm')}"
 ORACLES["b3_rel_range_sum"] = ORACLES["b1_direct"]
 ORACLES["m05_total"] = f"{S3} SELECT sum(m)::BIGINT AS total FROM base"
-ORACLES["b1b_fact_scan"] = f"WITH {F3}, {boxes(N3)}, x10 AS (SELECT * FROM q WHERE qid < 10) SELECT qid, coalesce(sum(m), 0)::BIGINT AS total FROM x10 LEFT JOIN li ON {within(3, 'li.', 'x10.')} GROUP BY qid"
+ORACLES["b1b_fact_scan"] = f"WITH {F3}, {boxes(N3)}, x30 AS (SELECT * FROM q) SELECT qid, coalesce(sum(m), 0)::BIGINT AS total FROM x30 LEFT JOIN li ON {within(3, 'li.', 'x30.')} GROUP BY qid"
 ORACLES["b1b_fact_scan_pushed"] = f"WITH {F3} SELECT 0::BIGINT AS qid, sum(m)::BIGINT AS total FROM li WHERE c0 BETWEEN 10 AND 20 AND c1 BETWEEN 0 AND 10 AND c2 BETWEEN 24 AND 35"
 ORACLES["b4_dyadic_range_sum"] = f"WITH {F2}, {boxes(N3[:2])} {direct(2, 'li', 'm')}"
 ORACLES["m06_cell_deltas"] = f"""WITH {F3}, o AS (SELECT c0, c1, c2, sum(m) AS m FROM li GROUP BY ALL),
@@ -170,6 +170,16 @@ z AS (SELECT n.level, n.node_id, sum(k.up) AS a, sum(k.up * k.c0) AS a0, sum(k.u
   JOIN k ON k.code // (9 ** (n.level + 1))::BIGINT = n.node_id GROUP BY ALL)
 SELECT n.level, n.node_id, (sum_delta + coalesce(a, 0))::BIGINT AS sum_delta, (mom0 + coalesce(a0, 0))::BIGINT AS mom0, (mom1 + coalesce(a1, 0))::BIGINT AS mom1,
  (mom2 + coalesce(a2, 0))::BIGINT AS mom2 FROM nodes n LEFT JOIN z ON z.level = n.level AND z.node_id = n.node_id"""
+def after_known(weight: str, moved: str) -> str:
+    return f"""{S3}, {tree(weight=weight)}, k AS (SELECT code, c0, c1, c2, up, {moved} AS w FROM (SELECT *, delta % 1000 + 5 AS up FROM e WHERE {CELL_MIX} % 3 = 0)),
+z AS (SELECT n.level, n.node_id, sum(k.up) AS a, sum(k.w) AS w, sum(k.w * k.c0) AS a0, sum(k.w * k.c1) AS a1, sum(k.w * k.c2) AS a2 FROM nodes n
+  JOIN k ON k.code // (9 ** (n.level + 1))::BIGINT = n.node_id GROUP BY ALL)
+SELECT n.level, n.node_id, (sum_delta + coalesce(a, 0))::BIGINT AS sum_delta, (wsum + coalesce(w, 0))::BIGINT AS wsum, (mom0 + coalesce(a0, 0))::BIGINT AS mom0,
+ (mom1 + coalesce(a1, 0))::BIGINT AS mom1, (mom2 + coalesce(a2, 0))::BIGINT AS mom2 FROM nodes n LEFT JOIN z ON z.level = n.level AND z.node_id = n.node_id"""
+
+
+ORACLES["m13_update_abs"] = after_known("abs(delta)", "abs(delta + up) - abs(delta)")
+ORACLES["m13_update_count"] = after_known("1", "0")
 NEW = f"fresh AS (SELECT c0, c1, c2, sum(m)::BIGINT AS delta FROM li WHERE mix % 10 = 1 AND mix % 4 = 1 AND (c0, c1, c2) NOT IN (SELECT (c0, c1, c2) FROM overlay) GROUP BY c0, c1, c2), both_ AS (SELECT c0, c1, c2, delta FROM overlay UNION ALL SELECT * FROM fresh)"
 ORACLES["m14_update_new"] = f"{S3}, {NEW} {direct(3, 'both_', 'delta')}"
 ORACLES["m15_split_counts"] = f"{S3}, {NEW} SELECT true AS all_fit, count(*)::BIGINT AS points, sum(delta)::BIGINT AS total FROM both_"
@@ -217,7 +227,7 @@ u AS (SELECT qid, CASE WHEN qid % 3 = 0 THEN 'estimate' ELSE 'exact' END AS mode
 SELECT qid, delta_part, mode, p.total AS pc_part, p.total + delta_part AS total FROM u JOIN p USING (qid)"""
 ORACLES["m21p_progressive"] = f"""{T3}, lv AS (SELECT i::INT AS level FROM range(4) t(i))
 SELECT q.qid, coalesce(sum(CASE WHEN whole THEN sum_delta ELSE stretched END), 0)::BIGINT AS total, lv.level FROM q CROSS JOIN lv
-LEFT JOIN share s ON s.qid = q.qid AND opened AND hl >= lv.level AND (whole OR hl = lv.level) WHERE q.qid < 10 GROUP BY q.qid, lv.level"""
+LEFT JOIN share s ON s.qid = q.qid AND opened AND hl >= lv.level AND (whole OR hl = lv.level) GROUP BY q.qid, lv.level"""
 ORACLES["m22_flush_prefix"] = f"""{S3}, now AS (SELECT c0, c1, c2, m AS v FROM base UNION ALL SELECT c0, c1, c2, delta FROM overlay),
 g0 AS (SELECT a.i::INT AS c0, b.i::INT AS c1, c.i::INT AS c2, coalesce(sum(v), 0) AS v FROM range(50) a(i) CROSS JOIN range(11) b(i) CROSS JOIN range(83) c(i)
   LEFT JOIN now ON now.c0 = a.i AND now.c1 = b.i AND now.c2 = c.i GROUP BY ALL),

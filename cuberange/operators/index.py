@@ -31,6 +31,8 @@ class DeltaIndex:
     depth: int
     entries: DataFrame
     nodes: DataFrame
+    #: What weighs a position in wsum and the moments: its signed or absolute difference, or 1.
+    weighting: str = "signed"
 
     @property
     def root_level(self) -> int:
@@ -99,8 +101,8 @@ def curve_rank(points: DataFrame, spec: CubeSpec, order: str) -> DataFrame:
             .drop("_key", "_part", "_shift"))
 
 
-def weight_of(weighting: str) -> Column:
-    return {"signed": F.col("delta"), "abs": F.abs("delta"), "count": F.lit(1).cast("long")}[weighting]
+def weight_of(weighting: str, delta: str = "delta") -> Column:
+    return {"signed": F.col(delta), "abs": F.abs(delta), "count": F.lit(1).cast("long")}[weighting]
 
 
 def build_nodes(entries: DataFrame, spec: CubeSpec, cap: int, depth: int, weighting: str = "signed") -> DataFrame:
@@ -129,7 +131,7 @@ def pack_index(overlay: DataFrame, spec: CubeSpec, cap: int = 9, depth: int | No
     points = overlay.select(*spec.coords, "delta")
     coded = tile_code(points, spec, cap, depth) if order == "tile" else curve_rank(points, spec, order)
     entries = coded.withColumn("node0", F.expr(f"code div {cap}"))
-    return DeltaIndex(spec, cap, depth, entries, build_nodes(entries, spec, cap, depth, weighting))
+    return DeltaIndex(spec, cap, depth, entries, build_nodes(entries, spec, cap, depth, weighting), weighting)
 
 
 def node_means(nodes: DataFrame, spec: CubeSpec) -> DataFrame:

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from cuberange.operators.index import DeltaIndex, build_nodes, pack_index
+from cuberange.operators.index import DeltaIndex, build_nodes, pack_index, weight_of
 from cuberange.operators.overlay import merge_changes
 from cuberange.operators.walk import delta_sum_flat
 from cuberange.spec import cols
@@ -28,34 +28,55 @@ def root_path(known: DataFrame, index: DeltaIndex) -> DataFrame:
             .withColumn("_p", F.element_at(powers, F.col("level") + 1)).withColumn("node_id", F.expr("code div _p")).drop("_p"))
 
 
+def _raised(index: DeltaIndex, changed: DataFrame) -> DataFrame:
+    """Per ancestor of `changed` (coordinates, code, _add to the sum, _w to the weight): what to add to its sums."""
+    return root_path(changed, index).groupBy("level", "node_id").agg(
+        F.sum("_add").cast("long").alias("_add"), F.sum("_w").cast("long").alias("_w"), F.count("*").alias("_n"),
+        *[F.sum(F.col("_w") * F.col(c)).cast("long").alias(f"_m{j}") for j, c in enumerate(index.spec.coords)],
+        *[f(c).alias(f"_{name}{j}") for j, c in enumerate(index.spec.coords) for name, f in (("lo", F.min), ("hi", F.max))])
+
+
+def _lifted(nodes: DataFrame, d: int) -> DataFrame:
+    """Nodes joined with _raised(), the sums, weights and moments added up."""
+    added = {"sum_delta": "_add", "wsum": "_w", **{f"mom{j}": f"_m{j}" for j in range(d)}}
+    return nodes.withColumns({c: (F.coalesce(c, F.lit(0)) + F.coalesce(a, F.lit(0))).cast("long") for c, a in added.items()})
+
+
 def apply_known(index: DeltaIndex, known: DataFrame) -> DeltaIndex:
-    """Adds changes at known positions to their entries and to every ancestor; boxes stay."""
-    d = index.spec.d
+    """Adds changes at known positions to their entries and to every ancestor; boxes stay.  Weights and moments move by
+    the difference of the positions' new and old weight."""
     step = known.select(*index.spec.coords, F.col("delta").alias("_add"))
     entries = (index.entries.join(step, index.spec.coords, "left")
                .withColumn("delta", F.col("delta") + F.coalesce("_add", F.lit(0))).drop("_add"))
-    moved = root_path(known, index).groupBy("level", "node_id").agg(
-        F.sum("delta").cast("long").alias("_add"), *[F.sum(F.col("delta") * F.col(c)).cast("long").alias(f"_m{j}") for j, c in enumerate(index.spec.coords)])
-    nodes = index.nodes.join(moved, ["level", "node_id"], "left")
-    for c in ("sum_delta", "wsum"):
-        nodes = nodes.withColumn(c, F.col(c) + F.coalesce("_add", F.lit(0)))
-    for j in range(d):
-        nodes = nodes.withColumn(f"mom{j}", F.col(f"mom{j}") + F.coalesce(f"_m{j}", F.lit(0)))
-    return DeltaIndex(index.spec, index.cap, index.depth, entries, nodes.select(*index.nodes.columns))
+    changed = (index.entries.join(step, index.spec.coords).withColumn("_new", F.col("delta") + F.col("_add"))
+               .withColumn("_w", weight_of(index.weighting, "_new") - weight_of(index.weighting)))
+    nodes = _lifted(index.nodes.join(_raised(index, changed), ["level", "node_id"], "left"), index.spec.d)
+    return DeltaIndex(index.spec, index.cap, index.depth, entries, nodes.select(*index.nodes.columns), index.weighting)
 
 
 def apply_new(index: DeltaIndex, new: DataFrame) -> DeltaIndex:
     """Places new positions into the data node with the nearest lower entry in coordinate order within the same first
-    coordinate's stripe, or the first node, and widens boxes upward.  Pages may exceed cap until split_overflow()."""
+    coordinate's stripe, or the first node.  Only the nodes above them change: their sums, and their boxes where these
+    widen.  Pages may exceed cap until split_overflow()."""
     spec = index.spec
     order = spec.coords
     both = index.entries.select(*order, "delta", "code", F.lit(False).alias("_new")).unionByName(
         new.select(*order, "delta", F.lit(None).cast("long").alias("code"), F.lit(True).alias("_new")))
     before = Window.partitionBy(order[0]).orderBy(*order[1:], "_new").rowsBetween(Window.unboundedPreceding, 0)
     after = Window.partitionBy(order[0]).orderBy(*order[1:], "_new").rowsBetween(0, Window.unboundedFollowing)
-    placed = both.withColumn("code", F.coalesce("code", F.last("code", True).over(before), F.first("code", True).over(after), F.lit(0).cast("long"))).drop("_new")
-    entries = placed.withColumn("node0", F.expr(f"code div {index.cap}"))
-    return DeltaIndex(spec, index.cap, index.depth, entries, build_nodes(entries, spec, index.cap, index.depth))
+    placed = both.withColumn("code", F.coalesce("code", F.last("code", True).over(before), F.first("code", True).over(after), F.lit(0).cast("long")))
+    entries = placed.drop("_new").withColumn("node0", F.expr(f"code div {index.cap}"))
+    fresh = placed.where("_new").withColumns({"_add": F.col("delta"), "_w": weight_of(index.weighting)})
+    nodes = _lifted(index.nodes.join(_raised(index, fresh), ["level", "node_id"], "full_outer"), spec.d)
+    for j in range(spec.d):
+        nodes = nodes.withColumns({f"lo{j}": F.least(f"lo{j}", f"_lo{j}"), f"hi{j}": F.greatest(f"hi{j}", f"_hi{j}")})
+    entered = F.coalesce("_n", F.lit(0))
+    nodes = nodes.withColumns({
+        "n_entry": F.coalesce("n_entry", F.lit(0)) + entered,
+        # A node that only new positions made is one of an empty index: a chain from the root to the first page.
+        "n_child": F.when(F.col("level") == 0, F.coalesce("n_child", F.lit(0)) + entered).otherwise(F.coalesce("n_child", F.lit(1))).cast("long"),
+        "parent_id": F.coalesce("parent_id", F.when(F.col("level") < index.root_level, F.expr(f"node_id div {index.cap}")).otherwise(F.lit(-1))).cast("long")})
+    return DeltaIndex(spec, index.cap, index.depth, entries, nodes.select(*index.nodes.columns), index.weighting)
 
 
 def split_overflow(index: DeltaIndex) -> DeltaIndex:
@@ -80,7 +101,7 @@ def split_overflow(index: DeltaIndex) -> DeltaIndex:
     out = out.withColumn("code", ((F.col("node0") * cap ** extra + F.col("_sub")) * cap + inside).cast("long")).drop("_size", "_rank", "_pages", "_sub")
     out = out.withColumn("node0", F.expr(f"code div {cap}"))
     depth = index.depth + extra
-    return DeltaIndex(spec, cap, depth, out, build_nodes(out, spec, cap, depth))
+    return DeltaIndex(spec, cap, depth, out, build_nodes(out, spec, cap, depth, index.weighting), index.weighting)
 
 
 class Runs:

@@ -83,6 +83,23 @@ def test_worked_example(spark):
     assert (moved[0, 0], moved[1, 0], moved[2, 0]) == (6, 14, 29)
 
 
+@pytest.mark.parametrize("weighting", ["signed", "abs", "count"])
+def test_updates_keep_every_weighting(spark, weighting):
+    """An index that is changed equals one that is built from the changed entries."""
+    first = worked_index(spark)
+    index = X.DeltaIndex(WORKED_SPEC, 3, 3, first.entries, X.build_nodes(first.entries, WORKED_SPEC, 3, 3, weighting), weighting)
+    changes = spark.createDataFrame([(2, 3, -5), (0, 0, 4), (1, 3, 9), (5, 5, -2)], "c0 int, c1 int, delta long")
+    known, new = U.split_known_new(index, changes)
+    grown = U.apply_new(U.apply_known(index, known), new)
+    plain = X.build_nodes(grown.entries, WORKED_SPEC, 3, 3, weighting)
+    sums = [c for c in plain.columns]
+    assert sorted(map(tuple, grown.nodes.select(sums).collect())) == sorted(map(tuple, plain.collect()))
+    assert grown.weighting == U.split_overflow(grown).weighting == weighting
+    empty = X.DeltaIndex(WORKED_SPEC, 3, 3, first.entries.limit(0), index.nodes.limit(0), weighting)
+    started = U.apply_new(empty, changes)
+    assert started.nodes.where("level = 2").first().sum_delta == 6 and started.nodes.where("level = 2").first().parent_id == -1
+
+
 def test_worked_estimates(spark):
     scale = 1_000_000
     index = worked_index(spark, scale)

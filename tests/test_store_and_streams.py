@@ -39,6 +39,14 @@ def test_pinned_readers_replays_and_flush(spark, tmp_path):
     store.flush()
     assert totals(store.range_sum(q, store.snapshot())) == after
     assert totals(store.range_sum(q, first)) == before
+    store.append(ledger, 0)  # replayed after a flush
+    assert totals(store.range_sum(q, store.snapshot())) == after and totals(store.range_sum(q, now)) == after
+    store.append(ledger, 2)
+    store.append(ledger, 1)
+    assert store.snapshot().applied == [[0, 2]] and len(store.snapshot().runs) == 2
+    narrow = store.prefix_for(q.where("qid = 0"), first)
+    plan = narrow._jdf.queryExecution().toString()
+    assert "PartitionFilters: [blk" in plan and narrow.count() < store.prefix(first).count()
     with pytest.raises(RuntimeError):
         store.publish(Manifest(1, 0, "x"))
 
