@@ -327,22 +327,16 @@ def m19_gap_rank(s, d):
 @query
 def m21_hybrid_mixed(s, d):
     q = boxes30(s)
-    exact, rough = q.where("qid % 3 <> 0"), q.where("qid % 3 = 0")
-    part = K.delta_sum(exact, index_of(s, d)).withColumn("mode", F.lit("exact")).unionByName(
-        K.approx_sum(rough, index_of(s, d), 1.7).withColumn("mode", F.lit("estimate")))
+    rough = F.expr("qid % 3 = 0")
+    asked = q.withColumns({"mode": F.when(rough, "estimate").otherwise("exact"), "level": F.when(rough, 1.7)})
+    part = K.answer(asked, index_of(s, d)).join(asked.select("qid", "mode"), "qid")
     pc = P.pc_range_sum(q, prefix_of(s, d), SPEC).withColumnRenamed("total", "pc_part")
     return part.withColumnRenamed("total", "delta_part").join(pc, "qid").withColumn("total", F.col("pc_part") + F.col("delta_part"))
 
 
-def refine(queries, index):
-    """Coarse answer first, then level by level down to the exact one."""
-    steps = [K.approx_sum(queries, index, level).withColumn("level", F.lit(level)) for level in range(index.root_level, -1, -1)]
-    return reduce(DataFrame.unionByName, steps)
-
-
 @query
 def m21p_progressive(s, d):
-    return refine(boxes30(s), index_of(s, d))
+    return K.refine(boxes30(s), index_of(s, d))
 
 
 @query

@@ -9,13 +9,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from cuberange.operators.prefix import corners, densify, keep_all, signed_sum, small
-from cuberange.spec import CubeSpec, cols, encode_rows, inside
+from cuberange.operators.prefix import build_prefix, cells_in_boxes, corners, densify, keep_all, signed_sum, small
+from cuberange.spec import CubeSpec, cols, encode_rows
 
 
 def direct_range_sum(queries: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
     """Scan of the base cube."""
-    return keep_all(queries, cells.join(small(queries), inside(spec.d)).groupBy("qid").agg(F.sum("m").cast("long").alias("total")))
+    return keep_all(queries, cells_in_boxes(queries, cells, spec).groupBy("qid").agg(F.sum("m").cast("long").alias("total")))
 
 
 def fact_range_sum(queries: DataFrame, fact: DataFrame, spec: CubeSpec, pushed: str | None = None) -> DataFrame:
@@ -34,11 +34,11 @@ def pc_touched(changes: DataFrame, spec: CubeSpec) -> DataFrame:
 
 
 def pc_apply(prefix: DataFrame, changes: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Prefix cube with the changes added at once to every cell that dominates them."""
-    named = changes.select(*[F.col(c).alias(f"p{j}") for j, c in enumerate(spec.coords)], "delta")
-    over = reduce(lambda x, y: x & y, [F.col(f"c{j}") >= F.col(f"p{j}") for j in range(spec.d)])
-    more = prefix.join(small(named), over).groupBy(*spec.coords).agg(F.sum("delta").alias("_add"))
-    return prefix.join(more, spec.coords, "left").select(*spec.coords, (F.col("ps") + F.coalesce("_add", F.lit(0))).cast("long").alias("ps"))
+    """Prefix cube with the changes added at once to every cell that dominates them: what a cell gains is the prefix
+    sum of the changes, so nothing is compared cell by cell."""
+    net = changes.groupBy(*spec.coords).agg(F.sum("delta").alias("m"))
+    more = build_prefix(net, spec).withColumnRenamed("ps", "_add")
+    return prefix.join(more, spec.coords).select(*spec.coords, (F.col("ps") + F.col("_add")).cast("long").alias("ps"))
 
 
 def side_of(n: int) -> int:

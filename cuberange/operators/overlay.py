@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cuberange.operators.prefix import keep_all, small
-from cuberange.spec import CubeSpec, inside
+from cuberange.operators.prefix import cells_in_boxes, keep_all
+from cuberange.spec import CubeSpec
 
 
 def record_changes(new_values: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -25,7 +25,7 @@ def merge_changes(ledger: DataFrame, spec: CubeSpec, drop_zero: bool = False) ->
 
 def overlay_scan(queries: DataFrame, overlay: DataFrame, spec: CubeSpec) -> DataFrame:
     """The overlay's part of each range without any index: every changed cell meets every query."""
-    found = overlay.join(small(queries), inside(spec.d)).groupBy("qid").agg(F.sum("delta").cast("long").alias("total"))
+    found = cells_in_boxes(queries, overlay, spec).groupBy("qid").agg(F.sum("delta").cast("long").alias("total"))
     return keep_all(queries, found)
 
 

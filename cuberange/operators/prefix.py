@@ -8,9 +8,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from cuberange.spec import CubeSpec, cols
+from cuberange.spec import Axis, CubeSpec, cols, inside
 
 MOST_BROADCAST_POINTS = 200_000
+#: Blocks a cube is cut into where only some of its prefix values are wanted.
+MOST_BLOCKS = 1 << 15
+#: Stripes of the first axis by which boxes and the cells in them meet.
+STRIPES = 64
 
 
 def densify(cells: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -75,6 +79,20 @@ def keep_all(queries: DataFrame, found: DataFrame, column: str = "total") -> Dat
     return queries.select("qid").join(found, "qid", "left").select("qid", F.coalesce(column, F.lit(0)).alias(column))
 
 
+def striped(boxes: DataFrame, spec: CubeSpec, lo: str = "l0", hi: str = "h0") -> DataFrame:
+    """Adds `_s`: one row per stripe of the first axis that a box crosses within the cube.  Empty boxes go."""
+    side = -(-spec.sizes[0] // STRIPES)
+    low, high = F.greatest(F.col(lo), F.lit(0)), F.least(F.col(hi), F.lit(spec.sizes[0] - 1))
+    return boxes.where(low <= high).withColumn("_s", F.explode(F.sequence(F.floor(low / side).cast("int"), F.floor(high / side).cast("int"))))
+
+
+def cells_in_boxes(queries: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
+    """Every cell with every box that holds it.  They meet by stripes, so that the join has a key whatever the number of
+    boxes."""
+    side = -(-spec.sizes[0] // STRIPES)
+    return cells.withColumn("_s", F.expr(f"cast(c0 div {side} as int)")).join(small(striped(queries, spec)), "_s").where(inside(spec.d)).drop("_s")
+
+
 def signed_sum(queries: DataFrame, looked_up: DataFrame, name: str = "total") -> DataFrame:
     return keep_all(queries, looked_up.groupBy("qid").agg(F.sum(F.col("sign") * F.col("ps")).cast("long").alias(name)), name)
 
@@ -84,13 +102,37 @@ def pc_range_sum(queries: DataFrame, prefix: DataFrame, spec: CubeSpec) -> DataF
     return signed_sum(queries, prefix.join(small(corners(queries, spec)), spec.coords))
 
 
+def block_sides(spec: CubeSpec, most: int = MOST_BLOCKS) -> list[int]:
+    """Side of a block on each axis, so that there are at most `most` blocks."""
+    per_axis = 1
+    while (per_axis + 1) ** spec.d <= most:
+        per_axis += 1
+    return [-(-n // per_axis) for n in spec.sizes]
+
+
 def prefix_at(points: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Prefix values at the given points alone, for cubes too large to be held densely: each cell adds to the points
-    that dominate it."""
+    """Prefix values at the given points alone, for cubes too large to be held densely.  Blocks that lie below a point
+    on every axis come from a prefix cube of block totals.  The other cells share the point's block on some axis; they
+    meet it by the first such axis and that block, so no cell is compared with points elsewhere."""
+    d, sides = spec.d, block_sides(spec)
+    blocks = CubeSpec(tuple(Axis(a.name, -(-n // k), c) for a, n, k, c in zip(spec.axes, spec.sizes, sides, spec.coords)), "m")
     at = points.select(*spec.coords).distinct()
-    named = at.select(*[F.col(c).alias(f"p{j}") for j, c in enumerate(spec.coords)])
-    dominated = reduce(lambda x, y: x & y, [F.col(f"c{j}") <= F.col(f"p{j}") for j in range(spec.d)])
-    sums = cells.join(small(named), dominated).groupBy(*cols("p", spec.d)).agg(F.sum("m").alias("ps"))
+
+    def block(name: str, j: int):
+        return F.expr(f"cast({name}{j} div {sides[j]} as int)")
+
+    totals = cells.select(*[block("c", j).alias(c) for j, c in enumerate(spec.coords)], "m").groupBy(*spec.coords).agg(F.sum("m").alias("m"))
+    below = at.select(*[F.col(c).alias(f"p{j}") for j, c in enumerate(spec.coords)], *[(block("c", j) - 1).alias(c) for j, c in enumerate(spec.coords)])
+    inner = build_prefix(totals, blocks).join(small(below), spec.coords).select(*cols("p", d), "ps")
+
+    keys = F.explode(F.array(*[F.struct(F.lit(j).alias("_axis"), block("c", j).alias("_block")) for j in range(d)]))
+    named = at.select("*", keys.alias("_k")).select("_k.*", *[F.col(c).alias(f"p{j}") for j, c in enumerate(spec.coords)])
+    near = cells.select(*spec.coords, "m", keys.alias("_k")).select("_k.*", *spec.coords, "m")
+    # Strictly lower blocks on the axes before the shared one, anything not above the point on the axes after it.
+    lower = reduce(lambda x, y: x & y, [
+        (F.col(f"c{j}") <= F.col(f"p{j}")) & ((F.col("_axis") <= j) | (block("c", j) < block("p", j))) for j in range(d)])
+    border = near.join(small(named), ["_axis", "_block"]).where(lower).groupBy(*cols("p", d)).agg(F.sum("m").alias("ps"))
+    sums = inner.unionByName(border).groupBy(*cols("p", d)).agg(F.sum("ps").alias("ps"))
     sums = sums.select(*[F.col(f"p{j}").alias(c) for j, c in enumerate(spec.coords)], "ps")
     return at.join(sums, spec.coords, "left").select(*spec.coords, F.coalesce("ps", F.lit(0)).cast("long").alias("ps"))
 

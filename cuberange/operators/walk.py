@@ -15,8 +15,8 @@ from pyspark.sql.window import Window
 
 from cuberange.functions.geometry import disjoint, inclusive, plain_share, stretched_share
 from cuberange.operators.index import DeltaIndex
-from cuberange.operators.prefix import keep_all, small
-from cuberange.spec import cols
+from cuberange.operators.prefix import STRIPES, keep_all, small, striped
+from cuberange.spec import CubeSpec, cols
 
 
 def bounds(d: int) -> list[str]:
@@ -67,29 +67,37 @@ def entry_rows(index: DeltaIndex, least_level: int = 0) -> DataFrame:
     """One row per node entry held at level `least_level` or above: hl (level of its holder), id, own box, sums, and
     the holder's box (plo.., phi..; null if the holder is the root)."""
     d, top = index.spec.d, index.root_level
-    own = [*cols("lo", d), *cols("hi", d)]
-    moments = cols("mom", d)
     holder = index.nodes.where((F.col("level") >= least_level) & (F.col("level") < top)).select(
-        F.col("level").alias("hl"), F.col("node_id").alias("_holder"), *[F.col(c).alias("p" + c) for c in own])
-    directory = index.nodes.where((F.col("level") >= least_level - 1) & (F.col("level") < top)).select(
-        (F.col("level") + 1).alias("hl"), F.col("parent_id").alias("_holder"), F.col("node_id").alias("id"), *own, "sum_delta", "wsum", *moments)
-    rows = directory.where(F.col("hl") >= least_level)
-    if least_level == 0:
-        points = _points(index).select(F.lit(0).alias("hl"), F.col("node0").alias("_holder"), F.col("code").alias("id"), *own, "sum_delta",
-                                       F.lit(1).cast("long").alias("wsum"), *[F.col(f"lo{j}").cast("long").alias(f"mom{j}") for j in range(d)])
-        rows = rows.unionByName(points)
-    return rows.join(holder, ["hl", "_holder"], "left")
-
-
-def _met(queries: DataFrame, rows: DataFrame, d: int) -> DataFrame:
-    """Entries that a walk down to their holder meets: not disjoint, holder opened."""
+        F.col("level").alias("hl"), F.col("node_id").alias("_holder"), *[F.col(c).alias("p" + c) for c in [*cols("lo", d), *cols("hi", d)]])
+    return _held_at(index, least_level).join(holder, ["hl", "_holder"], "left")
+
+
+def _held_at(index: DeltaIndex, least: int) -> DataFrame:
+    """Entries of the nodes at level `least` and above, without their holders' boxes: hl, _holder, own box and sums."""
+    d = index.spec.d
+    own = [*cols("lo", d), *cols("hi", d), "sum_delta", "wsum", *cols("mom", d)]
+    rows = index.nodes.where((F.col("level") >= least - 1) & (F.col("level") < index.root_level)).select(
+        (F.col("level") + 1).alias("hl"), F.col("parent_id").alias("_holder"), F.col("node_id").alias("id"), *own).where(F.col("hl") >= least)
+    if least:
+        return rows
+    return rows.unionByName(_points(index).select(
+        F.lit(0).alias("hl"), F.col("node0").alias("_holder"), F.col("code").alias("id"), *own[:2 * d], "sum_delta",
+        F.lit(1).cast("long").alias("wsum"), *[F.col(f"lo{j}").cast("long").alias(f"mom{j}") for j in range(d)]))
+
+
+def _met(queries: DataFrame, rows: DataFrame, spec: CubeSpec, reached: Column | None = None) -> DataFrame:
+    """Entries that a walk down to their holder meets: not disjoint, holder opened.  Boxes meet by stripes of the first
+    axis, in the first one that both cross."""
+    d, side = spec.d, -(-spec.sizes[0] // STRIPES)
     opened = F.col("plo0").isNull() | ~inclusive(d, "plo", "phi")
-    return rows.join(small(queries), ~disjoint(d) & opened).withColumn("whole", inclusive(d))
+    meets = ~disjoint(d) & opened & (F.col("_s") == F.floor(F.greatest("lo0", "l0") / side))
+    met = striped(rows, spec, "lo0", "hi0").join(small(striped(queries, spec)), "_s")
+    return met.where(meets if reached is None else meets & reached).drop("_s").withColumn("whole", inclusive(d))
 
 
 def delta_sum_flat(queries: DataFrame, index: DeltaIndex) -> DataFrame:
     """Exact overlay part in one join."""
-    got = _met(queries, entry_rows(index), index.spec.d).where("whole").groupBy("qid").agg(F.sum("sum_delta").cast("long").alias("total"))
+    got = _met(queries, entry_rows(index), index.spec).where("whole").groupBy("qid").agg(F.sum("sum_delta").cast("long").alias("total"))
     return keep_all(queries, got)
 
 
@@ -110,35 +118,55 @@ def plan_level(level, root_level: int) -> tuple[int, int]:
     return (root_level, 0) if whole >= root_level else (whole, part)
 
 
-def _chosen(partial: DataFrame, part: int, descend_k: int | None, rank: str) -> DataFrame:
-    """Partly covered entries with whether they are opened: those with the largest gap first."""
+def _chosen(partial: DataFrame, descend_k: int | None, rank: str, part: Column, among: Column | None = None) -> DataFrame:
+    """Adds `descend`: whether an entry is opened, those with the largest gap first.  Of the rows, only those `among`
+    the partly covered ones are ranked."""
+    among = F.lit(True) if among is None else among
     by = [F.desc("gap"), F.col("id")] if rank == "gap" else [F.xxhash64("qid", "id"), F.col("id")]
-    out = partial.withColumn("_rn", F.row_number().over(Window.partitionBy("qid").orderBy(*by)))
+    out = partial.withColumn("_in", among).withColumn("_rn", F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("_in"), *by)))
     if descend_k is not None:
-        return out.withColumn("descend", F.col("_rn") <= descend_k)
-    many = F.count("*").over(Window.partitionBy("qid"))
-    return out.withColumn("descend", F.col("_rn") * 1000 <= many * (1000 - part) + 999)
+        return out.withColumn("descend", F.col("_in") & (F.col("_rn") <= descend_k)).drop("_in", "_rn")
+    many = F.sum(F.col("_in").cast("long")).over(Window.partitionBy("qid"))
+    return out.withColumn("descend", F.col("_in") & (F.col("_rn") * 1000 <= many * (1000 - part) + 999)).drop("_in", "_rn")
 
 
-def estimate_parts(queries: DataFrame, index: DeltaIndex, level, descend_k: int | None = None, rank: str = "gap") -> DataFrame:
-    """The entries an estimate at `level` is made of, with whole, sum_delta, plain, stretched.  Levels below the
-    asked one are filtered out before any join, so their files are not read."""
+def _judged(asked: DataFrame, index: DeltaIndex, least: int, fractions: bool, descend_k: int | None = None, rank: str = "gap") -> DataFrame:
+    """Entries that queries with a whole level _w and thousandths _p are answered from, or that they open once more
+    (`descend`).  A fraction of a level is reached from the level above it."""
     d = index.spec.d
+    first = F.col("_w") + F.when(F.col("_p") > 0, 1).otherwise(0)
+    met = shares(_met(asked, entry_rows(index, least), index.spec, F.col("hl") >= first), d).where(F.col("whole") | (F.col("hl") == first))
+    if not fractions:
+        return met.withColumn("descend", F.lit(False))
+    return _chosen(met, descend_k, rank, F.col("_p"), ~F.col("whole") & (F.col("_p") > 0))
+
+
+def _parts(asked: DataFrame, index: DeltaIndex, least: int, fractions: bool, descend_k: int | None = None, rank: str = "gap") -> DataFrame:
+    d = index.spec.d
+    out = ["qid", "whole", "sum_delta", "plain", "stretched"]
+    judged = _judged(asked, index, least, fractions, descend_k, rank)
+    if not fractions:
+        return judged.select(*out)
+    # The boxes that cut a query's border, a few per node opened: kept, since they are both answered from and opened.
+    judged = judged.select(*out, "id", "descend", "_w", *bounds(d)).cache()
+    opened = judged.where("descend").select("qid", F.col("id").alias("_holder"), F.col("_w").alias("hl"), *bounds(d))
+    below = _held_at(index, max(least - 1, 0)).join(opened, ["hl", "_holder"]).where(~disjoint(d)).withColumn("whole", inclusive(d))
+    return judged.where(~F.col("descend")).select(*out).unionByName(shares(below, d).select(*out))
+
+
+def _asked(queries: DataFrame, index: DeltaIndex, level, descend_k: int | None) -> tuple[DataFrame, int, bool]:
+    """Queries with their level, the least level whose entries they meet first, and whether they go half a step on."""
     whole, part = plan_level(level, index.root_level)
     if descend_k is not None:
         part = part or 1
-    if not part:
-        met = _met(queries, entry_rows(index, whole), d)
-        return shares(met.where(F.col("whole") | (F.col("hl") == whole)), d)
-    upper = whole + 1
-    met = shares(_met(queries, entry_rows(index, upper), d), d)
-    sure = met.where(F.col("whole"))
-    held = _chosen(met.where(~F.col("whole") & (F.col("hl") == upper)), part, descend_k, rank)
-    stay = held.where(~F.col("descend")).drop("_rn", "descend")
-    below = entry_rows(index, whole).where(F.col("hl") == whole)
-    opened = held.where(F.col("descend")).select("qid", F.col("id").alias("_holder"), *bounds(d))
-    down = shares(below.join(opened, "_holder").where(~disjoint(d)).withColumn("whole", inclusive(d)), d)
-    return sure.unionByName(stay).unionByName(down.select(*sure.columns))
+    return queries.withColumns({"_w": F.lit(whole), "_p": F.lit(part)}), whole + (part > 0), part > 0
+
+
+def estimate_parts(queries: DataFrame, index: DeltaIndex, level, descend_k: int | None = None, rank: str = "gap") -> DataFrame:
+    """The entries an estimate at `level` is made of: qid, whole, sum_delta, plain, stretched.  Levels below the asked
+    one are filtered out before any join, so their files are not read."""
+    asked, least, fractions = _asked(queries, index, level, descend_k)
+    return _parts(asked, index, least, fractions, descend_k, rank)
 
 
 def approx_sum(queries: DataFrame, index: DeltaIndex, level, stretch: bool = True, descend_k: int | None = None, rank: str = "gap") -> DataFrame:
@@ -151,7 +179,7 @@ def approx_sum(queries: DataFrame, index: DeltaIndex, level, stretch: bool = Tru
 def estimates_at(queries: DataFrame, index: DeltaIndex, levels, rank: str = "gap") -> DataFrame:
     """qid, level, plain and stretched totals at many levels, from one join of queries and entries: an entry that the
     walk meets is judged for every level at once."""
-    met = shares(_met(queries, entry_rows(index), index.spec.d), index.spec.d).select(
+    met = shares(_met(queries, entry_rows(index), index.spec), index.spec.d).select(
         "qid", "hl", "_holder", "id", "whole", "sum_delta", "plain", "stretched", "gap").cache()
     out = []
     for level in levels:
@@ -159,9 +187,9 @@ def estimates_at(queries: DataFrame, index: DeltaIndex, levels, rank: str = "gap
         if not part:
             rows = met.where((F.col("hl") >= whole) & (F.col("whole") | (F.col("hl") == whole)))
         else:
-            held = _chosen(met.where(~F.col("whole") & (F.col("hl") == whole + 1)), part, None, rank)
+            held = _chosen(met.where(~F.col("whole") & (F.col("hl") == whole + 1)), None, rank, F.lit(part))
             opened = held.where("descend").select("qid", F.col("id").alias("_holder"))
-            rows = (met.where(F.col("whole") & (F.col("hl") > whole)).unionByName(held.where(~F.col("descend")).drop("_rn", "descend"))
+            rows = (met.where(F.col("whole") & (F.col("hl") > whole)).unionByName(held.where(~F.col("descend")).drop("descend"))
                     .unionByName(met.where(F.col("hl") == whole).join(opened, ["qid", "_holder"], "left_semi")))
         one = [F.sum(F.when(F.col("whole"), F.col("sum_delta")).otherwise(F.col(k))).alias(k) for k in ("plain", "stretched")]
         out.append(rows.groupBy("qid").agg(*one).withColumn("level", F.lit(float(level))))
@@ -174,7 +202,7 @@ def approx_by_own_box(queries: DataFrame, index: DeltaIndex, level: int) -> Data
     """The other reading of a level: nodes of the level count by their own box, and above it by absorption."""
     d = index.spec.d
     rows = entry_rows(index, level + 1)
-    met = shares(_met(queries, rows, d), d).where(F.col("whole") | (F.col("hl") == level + 1))
+    met = shares(_met(queries, rows, index.spec), d).where(F.col("whole") | (F.col("hl") == level + 1))
     got = met.groupBy("qid").agg(F.sum(F.when(F.col("whole"), F.col("sum_delta")).otherwise(F.col("plain"))).cast("long").alias("total"))
     return keep_all(queries, got)
 
@@ -188,19 +216,44 @@ def frontier_counts(queries: DataFrame, index: DeltaIndex, level: int) -> DataFr
 
 def rank_gaps(queries: DataFrame, index: DeltaIndex, level: int) -> DataFrame:
     """Partly covered entries held at `level`, largest gap first."""
-    rows = shares(_met(queries, entry_rows(index, level), index.spec.d).where(~F.col("whole") & (F.col("hl") == level)), index.spec.d)
+    rows = shares(_met(queries, entry_rows(index, level), index.spec).where(~F.col("whole") & (F.col("hl") == level)), index.spec.d)
     rn = F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("gap"), "id"))
     return rows.select("qid", "id", "gap", rn.alias("gap_rank"))
 
 
-def opened_nodes(queries: DataFrame, index: DeltaIndex, level: int) -> DataFrame:
-    """Nodes an estimate at `level` opens: the root and every partly covered node above the level."""
-    d = index.spec.d
-    met = _met(queries, entry_rows(index, level + 1), d).where(~F.col("whole"))
+def opened_nodes(queries: DataFrame, index: DeltaIndex, level, descend_k: int | None = None) -> DataFrame:
+    """Nodes an estimate at `level` opens: the root, every partly covered node above the level, and for a fraction of a
+    level those opened once more."""
+    asked, least, fractions = _asked(queries, index, level, descend_k)
+    met = _met(queries, entry_rows(index, least + 1), index.spec).where(~F.col("whole")).select("qid")
+    if fractions:
+        met = met.unionByName(_judged(asked, index, least, True, descend_k).where("descend").select("qid"))
     got = met.groupBy("qid").agg(F.count("*").alias("n"))
     return queries.select("qid").join(got, "qid", "left").select("qid", (F.coalesce("n", F.lit(0)) + 1).cast("long").alias("opened"))
 
 
+def answer(queries: DataFrame, index: DeltaIndex, stretch: bool = True) -> DataFrame:
+    """Overlay parts of queries that each say how they want to be answered: `mode` exact or estimate, and for estimates
+    `level`, whole or decimal.  Exact ones go down the tree; all estimates, whatever their levels, share one plan."""
+    top = index.root_level
+    rough = queries.where(F.col("mode") == "estimate")
+    thousandths = F.least(F.greatest(F.round(F.coalesce("level", F.lit(0.0)) * 1000, 0), F.lit(0.0)), F.lit(top * 1000.0)).cast("int")
+    rough = rough.withColumns({"_w": F.floor(thousandths / 1000).cast("int"), "_p": thousandths % 1000})
+    asked = rough.agg(F.min(F.col("_w") + (F.col("_p") > 0).cast("int")), F.max("_p")).first()
+    exact = delta_sum(queries.where(F.col("mode") == "exact"), index)
+    if asked[0] is None:
+        return exact
+    one = F.when(F.col("whole"), F.col("sum_delta")).otherwise(F.col("stretched" if stretch else "plain"))
+    got = _parts(rough, index, asked[0], asked[1] > 0).groupBy("qid").agg(F.sum(one).cast("long").alias("total"))
+    return exact.unionByName(keep_all(rough, got))
+
+
+def refine(queries: DataFrame, index: DeltaIndex) -> DataFrame:
+    """qid, level, total: a coarse answer first, then level by level down to the exact one."""
+    steps = [approx_sum(queries, index, level).withColumn("level", F.lit(level)) for level in range(index.root_level, -1, -1)]
+    return reduce(DataFrame.unionByName, steps)
+
+
 def add(queries: DataFrame, one: DataFrame, two: DataFrame, names=("pc_part", "delta_part")) -> DataFrame:
     """qid, both parts and their sum."""
     a, b = one.withColumnRenamed("total", names[0]), two.withColumnRenamed("total", names[1])

@@ -20,6 +20,11 @@ def has_cartesian(df: DataFrame) -> bool:
     return "CartesianProduct" in plan_text(df)
 
 
+def has_nested_loop(df: DataFrame) -> bool:
+    """Whether a join compares all rows with all rows of a broadcast side, for want of an equal key."""
+    return "BroadcastNestedLoopJoin" in plan_text(df)
+
+
 def single_partition_windows(df: DataFrame) -> int:
     """Windows whose rows all meet in one task."""
     text = plan_text(df)

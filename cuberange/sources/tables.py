@@ -4,9 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from cuberange.spec import CubeSpec
 
+#: Labels looked at to cut a dictionary into ranges, and about how many ranges.
+CUT_SAMPLE = 4096
+RANGES = 64
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -38,9 +43,17 @@ def _split(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 
 def label_axis(df: DataFrame, column: str) -> DataFrame:
-    """Dictionary of a categorical column: label -> dense ordinal in sorted order.  Numbered by counting the lesser
-    labels, so there is no window over all labels in one task."""
+    """Dictionary of a categorical column: label -> dense ordinal in sorted order.  Numbered in two phases over ranges
+    of labels, cut at evenly spaced ones of CUT_SAMPLE labels chosen by hash; the numbers do not depend on the cuts."""
     labels = df.select(F.col(column).alias("label")).where(F.col("label").isNotNull()).distinct()
-    lesser = labels.select(F.col("label").alias("_less"))
-    joined = labels.join(F.broadcast(lesser), F.col("_less") < F.col("label"), "left")
-    return joined.groupBy("label").agg(F.count("_less").cast("int").alias("ordinal"))
+    some = sorted(r[0] for r in labels.orderBy(F.xxhash64("label"), "label").limit(CUT_SAMPLE).collect())
+    cuts = some[::max(1, len(some) // RANGES)][1:]
+    at = F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda x: x <= F.col("label"))) if cuts else F.lit(0)
+    keyed = labels.withColumn("_part", at)
+    shifts, before = [], 0
+    for part, count in sorted(keyed.groupBy("_part").count().collect()):  # one row per range
+        shifts.append((part, before))
+        before += count
+    shift = F.broadcast(df.sparkSession.createDataFrame(shifts, "_part int, _shift long"))
+    rank = F.row_number().over(Window.partitionBy("_part").orderBy("label")) - 1
+    return keyed.withColumn("_rank", rank).join(shift, "_part").select("label", (F.col("_rank") + F.col("_shift")).cast("int").alias("ordinal"))

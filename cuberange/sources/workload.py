@@ -7,6 +7,7 @@ import bisect
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from cuberange.operators.prefix import small
 from cuberange.sources.tables import label_axis, table
 from cuberange.spec import Axis, CubeSpec, encode_cells, encode_rows
 
@@ -110,9 +111,8 @@ def star(spark: SparkSession, sf_dir: str) -> DataFrame:
     """lineitem with customer nation, part brand and part type as dense ordinals; dimensions join as Spark sees fit."""
     part = table(spark, sf_dir, "part").select("p_partkey", "p_brand", "p_type")
     for column, name in (("p_brand", "brand"), ("p_type", "type")):
-        # Label lists of fixed length, a few dozen rows at any scale.
         labels = label_axis(part, column).withColumnRenamed("ordinal", name)
-        part = part.join(F.broadcast(labels), F.col(column) == F.col("label")).drop("label")
+        part = part.join(small(labels), F.col(column) == F.col("label")).drop("label")
     orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
     customer = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey")
     return (lines(spark, sf_dir).join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
