@@ -182,10 +182,37 @@ def m09_rstar_reinsert(s, d):
     return R.rstar_build(overlay_of(s, d), SPEC, CAP, reinsert=0.3)
 
 
+def grown_of(s, d):
+    return kept(s, d, "grown", lambda: R.rstar_index(overlay_of(s, d), SPEC, CAP, parts=8))
+
+
 @query
 def m09_rstar_sums(s, d):
-    nodes = R.rstar_build(overlay_of(s, d), SPEC, CAP)
-    return nodes.where("parent_id = -1").agg(F.sum("sum_delta").cast("long").alias("total"))
+    return grown_of(s, d).nodes.where("parent_id = -1").select(F.col("sum_delta").alias("total"))
+
+
+@query
+def m09_range_sum(s, d):
+    """Exact overlay sums by descent of an insertion-grown tree."""
+    return K.delta_sum(boxes30(s), grown_of(s, d))
+
+
+@query
+def m09_approx(s, d):
+    """Estimates from an insertion-grown tree; the decimal level opens the largest gaps."""
+    index = grown_of(s, d)
+    return K.estimates_at(boxes30(s), index, (0, 1, 1.5, 2))
+
+
+@query
+def m09_update(s, d):
+    """Exact sums after known and new changes to an insertion-grown tree."""
+    spec = SPEC
+    index = grown_of(s, d)
+    known = index.entries.where(B.cell_mix(spec) % 3 == 0).select(*spec.coords, (F.col("delta") % 11 + 1).alias("delta"))
+    new = base_ledger(s, d)[0].join(index.entries.select(*spec.coords), spec.coords, "left_anti").where(B.cell_mix(spec) % 5 == 0).select(
+        *spec.coords, F.lit(7).cast("long").alias("delta"))
+    return K.delta_sum(boxes30(s), R.rstar_add(index, known.unionByName(new)))
 
 
 @query

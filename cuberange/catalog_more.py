@@ -17,6 +17,7 @@ from cuberange.operators import cost as C
 from cuberange.operators import index as X
 from cuberange.operators import overlay as O
 from cuberange.operators import prefix as P
+from cuberange.operators import rstar as R
 from cuberange.operators import walk as K
 from cuberange.sources import workload as W
 from cuberange.sources.tables import read_csv_ledger, table
@@ -106,9 +107,10 @@ def w4_exact_dims(s, d):
 
 @query
 def w5_insert_accesses(s, d):
-    """Accesses per insert against the number of changed cells, at a fixed node size."""
+    """Accesses per insert that the cost model gives for the number of changed cells, at a fixed node size; counted ones
+    are in w5_counted_accesses."""
     out = []
-    for changed in (10_000, 20_000, 30_000, 40_000, 50_000):
+    for changed in range(10_000, 100_001, 10_000):
         spec, _, overlay = W.bucket_cube(s, d, 3, 512, changed)
         n = overlay.select(F.count("*").alias("n"))
         # The depth a packed tree of this fan-out needs: the length of a root path.
@@ -116,6 +118,15 @@ def w5_insert_accesses(s, d):
     return union(out)
 
 
+@query
+def w5_counted_accesses(s, d):
+    """Nodes opened per insert, by tenths of 100,000 changes (or of all there are) as the trees grow."""
+    spec, _, overlay = W.bucket_cube(s, d, 3, 512, 100_000)
+    counted = R.counted_accesses(overlay.cache(), spec, 10)
+    tenth = F.expr("cast(place * 10 div points as int) + 1").alias("tenth")
+    return counted.groupBy(tenth).agg(F.count("*").alias("inserts"), F.round(F.avg("accesses"), 4).alias("accesses"), F.max("accesses").alias("most"))
+
+
 LEVELS = (0, 0.4, 1, 1.4, 1.7, 2, 3)
 
 

@@ -102,6 +102,9 @@ SELECT qid, p.total AS pc_part, u.total AS delta_part, p.total + u.total AS tota
 
 CELL_MIX = "(c0::BIGINT * 73856093 + c1::BIGINT * 19349663 + c2::BIGINT * 83492791) % 1000003"
 CELL_MIX2 = "(c0::BIGINT * 73856093 + c1::BIGINT * 19349663) % 1000003"
+ORACLES["m09_range_sum"] = f"{S3} {direct(3, 'overlay', 'delta')}"
+ORACLES["m09_update"] = f"""{S3}, z AS (SELECT c0, c1, c2, delta + CASE WHEN {CELL_MIX} % 3 = 0 THEN delta % 11 + 1 ELSE 0 END AS delta FROM overlay
+UNION ALL SELECT c0, c1, c2, 7 AS delta FROM base ANTI JOIN overlay USING (c0, c1, c2) WHERE {CELL_MIX} % 5 = 0) {direct(3, 'z', 'delta')}"""
 
 
 def tree(order: str = "tile", weight: str = "delta", source: str = "overlay", d: int = 3, cap: int = 9, depth: int = 4, ways=(3, 3)) -> str:

@@ -50,7 +50,7 @@ SELECT qid, p.total AS pc_part, u.total AS delta_part, p.total + u.total AS tota
 
 ORACLES["w3_exact_sizes"] = " UNION ALL ".join(exact(3, ("large", "medium", "small")))
 ORACLES["w4_exact_dims"] = " UNION ALL ".join(x for d in (3, 4, 5) for x in exact(d, ("medium",)))
-ORACLES["w5_insert_accesses"] = " UNION ALL ".join(f"SELECT * FROM (WITH {bucketed(3, 512, n)} SELECT {n} AS inserted, count(*)::BIGINT AS cells, ceil(round(log10(count(*)), 9))::BIGINT AS accesses FROM overlay)" for n in (10_000, 20_000, 30_000, 40_000, 50_000))
+ORACLES["w5_insert_accesses"] = " UNION ALL ".join(f"SELECT * FROM (WITH {bucketed(3, 512, n)} SELECT {n} AS inserted, count(*)::BIGINT AS cells, ceil(round(log10(count(*)), 9))::BIGINT AS accesses FROM overlay)" for n in range(10_000, 100_001, 10_000))
 
 LEVELS = ((0, 0), (0, 400), (1, 0), (1, 400), (1, 700), (2, 0), (3, 0))
 

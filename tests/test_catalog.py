@@ -6,6 +6,7 @@ import duckdb
 import pytest
 
 from cuberange import catalog
+from cuberange.operators import baselines as B
 from cuberange.operators import index as X
 from cuberange.operators import overlay as O
 from cuberange.operators import prefix as P
@@ -48,7 +49,7 @@ def test_query_equals_sql(spark, duck, name):
 
 
 def test_every_key_has_sql_or_a_reason():
-    rows_only = {"m09_rstar_nodes", "m09_rstar_reinsert", "m20r_random_descend", "o_approx_changed_cells"}
+    rows_only = {"m09_rstar_nodes", "m09_rstar_reinsert", "m09_approx", "w5_counted_accesses", "m20r_random_descend", "o_approx_changed_cells"}
     assert set(catalog.QUERIES) - set(catalog.ORACLES) == rows_only
 
 
@@ -60,6 +61,9 @@ def test_plans(spark):
     prefix = P.build_prefix(base, spec)
     for df in (prefix, P.pc_range_sum(q, prefix, spec), K.delta_sum(q, index), K.approx_sum(q, index, 1.7)):
         assert not E.has_cartesian(df)
+    many = W.boxes(spark, spec.sizes, 0.1)
+    for df in (P.sparse_range_sum(many, base, spec), K.delta_sum_flat(many, index), K.approx_sum(many, index, 1.7), B.direct_range_sum(many, base, spec)):
+        assert not E.has_nested_loop(df) and not E.has_cartesian(df)
     assert E.single_partition_windows(prefix) == 0
     raw = spark.read.parquet(f"{SF}/lineitem.parquet").where("l_quantity >= 11").select("l_quantity", "l_discount")
     assert any("l_quantity" in f for f in E.pushed_filters(raw)) and E.read_columns(raw) == ["l_quantity:double,l_discount:double"]

@@ -18,6 +18,7 @@ from cuberange.operators import rstar as R
 from cuberange.operators import updates as U
 from cuberange.operators import walk as K
 from cuberange.sources import workload as W
+from cuberange.sources.tables import label_axis
 from cuberange.spec import Axis, CubeSpec, encode_cells, rejected_rows
 
 
@@ -270,3 +271,72 @@ def test_accuracy_follows_level_and_density(spark):
     few, many, skewed = mean_error(600), mean_error(3000), mean_error(3000, True)
     assert few[0] == many[0] == 0 and few[1] < few[2] and many[1] < many[2]
     assert many[1] < few[1] and skewed[2] > many[2]
+
+
+@pytest.mark.parametrize("weighting", ["signed", "count"])
+def test_grown_tree_is_an_index(spark, weighting):
+    """Exact sums and updates of an insertion-grown tree against brute force, its nodes against their entries."""
+    sizes = (19, 8, 13)
+    spec = spec_of(sizes)
+    _, changes, boxes = random_cube(5, sizes, 5, 150)
+    q = queries_of(spark, spec, boxes)
+    index = R.rstar_index(rows_of(spark, spec, changes, "delta"), spec, cap=4, parts=3, weighting=weighting)
+    want = {i: brute(changes, b) for i, b in enumerate(boxes)}
+    assert totals(K.delta_sum(q, index)) == totals(K.approx_sum(q, index, 0)) == want
+    rows = index.nodes.collect()
+    roots = [r for r in rows if r.parent_id == -1]
+    assert len(roots) == 1 and roots[0].level == index.root_level and roots[0].node_id == 0 and roots[0].n_entry == len(changes)
+    assert roots[0].wsum == (sum(changes.values()) if weighting == "signed" else len(changes))
+    assert roots[0].mom0 == sum(p[0] * (v if weighting == "signed" else 1) for p, v in changes.items())
+    assert all(r.n_child <= 4 for r in rows) and all((r.level + 1, r.parent_id) in {(x.level, x.node_id) for x in rows} for r in rows if r.parent_id != -1)
+    known = {p: 3 - i % 7 for i, p in enumerate(sorted(changes)) if i % 2}
+    moved = R.rstar_add(index, rows_of(spark, spec, known, "delta"))
+    now = {p: v + known.get(p, 0) for p, v in changes.items()}
+    assert totals(K.delta_sum(q, moved)) == {i: brute(now, b) for i, b in enumerate(boxes)}
+    root = moved.nodes.where("parent_id = -1").first()
+    assert root.wsum == (sum(now.values()) if weighting == "signed" else len(now))
+    fresh = {p: 5 for p in itertools.product((0, 18), (0, 7), (1, 6)) if p not in changes}
+    more = R.rstar_add(index, rows_of(spark, spec, {**known, **fresh}, "delta"))
+    assert totals(K.delta_sum(q, more)) == {i: brute({**now, **fresh}, b) for i, b in enumerate(boxes)}
+
+
+def test_counted_accesses(spark):
+    """Every insert opens one root path: one node while its part fits a page, never more than the final height."""
+    spec = spec_of((30, 30))
+    points = {(a, b): 1 for a in range(0, 30, 2) for b in range(0, 30, 3)}
+    rows = rows_of(spark, spec, points, "delta")
+    got = R.counted_accesses(rows, spec, cap=5, parts=1).collect()
+    assert sorted(r.place for r in got) == list(range(150)) and {r.points for r in got} == {150}
+    by_place = [r.accesses for r in sorted(got, key=lambda r: r.place)]
+    assert by_place[0] == 1 and by_place[1:6] == [2] * 4 + [2] and by_place == sorted(by_place)
+    assert by_place[-1] <= R.rstar_index(rows, spec, cap=5, parts=1).depth + 1
+
+
+def test_answer_takes_mode_and_level_of_each_query(spark):
+    index = worked_index(spark)
+    boxes = [((1, 4), (2, 6)), ((2, 5), (4, 7)), ((0, 5), (0, 7)), ((0, 3), (1, 6)), ((1, 0), (0, 7))]
+    q = queries_of(spark, WORKED_SPEC, boxes)
+    modes = [("exact", None), ("estimate", 0.0), ("estimate", 1.0), ("estimate", 0.4), ("estimate", 1.5)]
+    asked = q.join(spark.createDataFrame([(i, m, x) for i, (m, x) in enumerate(modes)], "qid long, mode string, level double"), "qid")
+    got = totals(K.answer(asked, index))
+    exact = totals(K.delta_sum(q, index))
+    assert got[0] == exact[0] and got[1] == exact[1] and got[4] == 0
+    for i in (2, 3):
+        assert got[i] == totals(K.approx_sum(q, index, modes[i][1]))[i]
+
+
+def test_corner_prefixes_by_blocks(spark, monkeypatch):
+    sizes = (23, 9, 14)
+    spec = spec_of(sizes)
+    cells, _, boxes = random_cube(8, sizes, 300, 1)
+    for most in (1, 30, 1 << 15):
+        monkeypatch.setattr(P.block_sides, "__defaults__", (most,))
+        assert totals(P.sparse_range_sum(queries_of(spark, spec, boxes), rows_of(spark, spec, cells, "m"), spec)) == {i: brute(cells, b) for i, b in enumerate(boxes)}
+
+
+def test_label_ordinals(spark):
+    labels = [f"Brand#{i}" for i in range(300)] + ["", "é", "z", "Z", "日本"]
+    df = spark.createDataFrame([(x,) for x in labels * 2] + [(None,)], "name string")
+    got = {r.label: r.ordinal for r in label_axis(df, "name").collect()}
+    assert got == {x: i for i, x in enumerate(sorted(labels))}
+    assert label_axis(df.limit(0), "name").count() == 0
