@@ -88,11 +88,11 @@ def _exact(s, d, axes, sizes, changed=10_000):
     n = PAPER_N[axes]
     spec, base, overlay = W.bucket_cube(s, d, axes, n, changed)
     index = X.pack_index(overlay.cache(), spec, X.cap_for_depth(changed, 5), 5)
-    out = []
-    for name in sizes:
-        q = W.boxes(s, spec.sizes, W.VOLUMES[name])
-        out.append(K.add(q, P.sparse_range_sum(q, base, spec), K.delta_sum_flat(q, index)).withColumns({"size": F.lit(name), "d": F.lit(axes)}))
-    return union(out)
+    index.entries, index.nodes = index.entries.cache(), index.nodes.cache()
+    q = union([W.boxes(s, spec.sizes, W.VOLUMES[name]).withColumn("qid", F.col("qid") + 1000 * i) for i, name in enumerate(sizes)])
+    size = F.get(F.array(*[F.lit(x) for x in sizes]), F.floor(F.col("qid") / 1000).cast("int"))
+    got = K.add(q, P.sparse_range_sum(q, base.cache(), spec), K.delta_sum_flat(q, index))
+    return got.withColumns({"size": size, "d": F.lit(axes)}).withColumn("qid", F.col("qid") % 1000)
 
 
 @query

@@ -13,8 +13,9 @@ from cuberange.spec import Axis, CubeSpec, cols, inside
 MOST_BROADCAST_POINTS = 200_000
 #: Blocks a cube is cut into where only some of its prefix values are wanted.
 MOST_BLOCKS = 1 << 15
-#: Stripes of the first axis by which boxes and the cells in them meet.
+#: Stripes of the first axis by which boxes and the cells in them meet, if there are more boxes than FEW_BOXES.
 STRIPES = 64
+FEW_BOXES = 64
 
 
 def densify(cells: DataFrame, spec: CubeSpec) -> DataFrame:
@@ -69,9 +70,13 @@ def corners(queries: DataFrame, spec: CubeSpec) -> DataFrame:
     return out.where(reduce(lambda x, y: x & y, [F.col(c) >= 0 for c in spec.coords]))
 
 
+def at_most(df: DataFrame, most: int) -> bool:
+    return df.limit(most + 1).count() <= most
+
+
 def small(df: DataFrame, most: int = MOST_BROADCAST_POINTS) -> DataFrame:
     """`df`, marked for broadcast if it has been found to have at most `most` rows."""
-    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+    return F.broadcast(df) if at_most(df, most) else df
 
 
 def keep_all(queries: DataFrame, found: DataFrame, column: str = "total") -> DataFrame:
@@ -87,8 +92,10 @@ def striped(boxes: DataFrame, spec: CubeSpec, lo: str = "l0", hi: str = "h0") ->
 
 
 def cells_in_boxes(queries: DataFrame, cells: DataFrame, spec: CubeSpec) -> DataFrame:
-    """Every cell with every box that holds it.  They meet by stripes, so that the join has a key whatever the number of
-    boxes."""
+    """Every cell with every box that holds it.  A handful of boxes is compared with each cell as it is read; more meet
+    the cells by stripes, so that the join has a key."""
+    if at_most(queries, FEW_BOXES):
+        return cells.join(F.broadcast(queries), inside(spec.d))
     side = -(-spec.sizes[0] // STRIPES)
     return cells.withColumn("_s", F.expr(f"cast(c0 div {side} as int)")).join(small(striped(queries, spec)), "_s").where(inside(spec.d)).drop("_s")
 

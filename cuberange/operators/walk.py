@@ -15,7 +15,7 @@ from pyspark.sql.window import Window
 
 from cuberange.functions.geometry import disjoint, inclusive, plain_share, stretched_share
 from cuberange.operators.index import DeltaIndex
-from cuberange.operators.prefix import STRIPES, keep_all, small, striped
+from cuberange.operators.prefix import FEW_BOXES, STRIPES, at_most, keep_all, small, striped
 from cuberange.spec import CubeSpec, cols
 
 
@@ -86,13 +86,17 @@ def _held_at(index: DeltaIndex, least: int) -> DataFrame:
 
 
 def _met(queries: DataFrame, rows: DataFrame, spec: CubeSpec, reached: Column | None = None) -> DataFrame:
-    """Entries that a walk down to their holder meets: not disjoint, holder opened.  Boxes meet by stripes of the first
-    axis, in the first one that both cross."""
+    """Entries that a walk down to their holder meets: not disjoint, holder opened.  A handful of queries is compared
+    with each entry as it is read; more meet the entries by stripes of the first axis, in the first that both cross."""
     d, side = spec.d, -(-spec.sizes[0] // STRIPES)
-    opened = F.col("plo0").isNull() | ~inclusive(d, "plo", "phi")
-    meets = ~disjoint(d) & opened & (F.col("_s") == F.floor(F.greatest("lo0", "l0") / side))
-    met = striped(rows, spec, "lo0", "hi0").join(small(striped(queries, spec)), "_s")
-    return met.where(meets if reached is None else meets & reached).drop("_s").withColumn("whole", inclusive(d))
+    meets = ~disjoint(d) & (F.col("plo0").isNull() | ~inclusive(d, "plo", "phi"))
+    meets = meets if reached is None else meets & reached
+    if at_most(queries, FEW_BOXES):
+        met = rows.join(F.broadcast(queries), meets)
+    else:
+        first = F.col("_s") == F.floor(F.greatest("lo0", "l0") / side)
+        met = striped(rows, spec, "lo0", "hi0").join(small(striped(queries, spec)), "_s").where(first & meets).drop("_s")
+    return met.withColumn("whole", inclusive(d))
 
 
 def delta_sum_flat(queries: DataFrame, index: DeltaIndex) -> DataFrame:

@@ -61,9 +61,12 @@ def test_plans(spark):
     prefix = P.build_prefix(base, spec)
     for df in (prefix, P.pc_range_sum(q, prefix, spec), K.delta_sum(q, index), K.approx_sum(q, index, 1.7)):
         assert not E.has_cartesian(df)
-    many = W.boxes(spark, spec.sizes, 0.1)
+    many = W.boxes(spark, spec.sizes, 0.1, 100)
     for df in (P.sparse_range_sum(many, base, spec), K.delta_sum_flat(many, index), K.approx_sum(many, index, 1.7), B.direct_range_sum(many, base, spec)):
         assert not E.has_nested_loop(df) and not E.has_cartesian(df)
+    # The same boxes in handfuls give the same answers.
+    for ask in (K.delta_sum_flat, lambda q, i: K.approx_sum(q, i, 1.7), lambda q, i: B.direct_range_sum(q, base, spec)):
+        assert {tuple(r) for r in ask(q, index).collect()} <= {tuple(r) for r in ask(many, index).collect()}
     assert E.single_partition_windows(prefix) == 0
     raw = spark.read.parquet(f"{SF}/lineitem.parquet").where("l_quantity >= 11").select("l_quantity", "l_discount")
     assert any("l_quantity" in f for f in E.pushed_filters(raw)) and E.read_columns(raw) == ["l_quantity:double,l_discount:double"]
