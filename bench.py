@@ -37,11 +37,11 @@ def levels(spark, sf_dir, changed, volume="large") -> dict:
     for level in (0, 0.4, 1, 1.4, 1.7, 2, 3):
         start = time.perf_counter()
         est = K.approx_sum(q, index, level)
-        timed(est)
-        seconds = time.perf_counter() - start  # what planning looks at counts too
+        seconds = timed(est)
+        whole = time.perf_counter() - start  # with what planning looks at
         off = est.join(exact, "qid").agg(F.avg(100 * F.abs(F.col("total") - F.col("exact")) / F.abs("exact"))).first()[0]
         opened = K.opened_nodes(q, index, level).agg(F.avg("opened")).first()[0]
-        out[str(level)] = {"sec": round(seconds, 3), "opened": round(opened, 1), "err_delta_pct": round(off, 3)}
+        out[str(level)] = {"sec": round(seconds, 3), "sec_with_plan": round(whole, 3), "opened": round(opened, 1), "err_delta_pct": round(off, 3)}
     return out
 
 
