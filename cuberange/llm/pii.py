@@ -1,11 +1,13 @@
 """Personal data: patterns first, then terms that give them away (JVM side only).
 
-Base spans are the leftmost non-overlapping matches of four patterns, each kind for itself, less those that fail
-its check.  Every distinct value found is a protected entity, in however few texts it occurs.  A term is a run of
-letters and digits with a letter, of any length.  For each term anywhere in a document of an entity, the corpus tells
-how much the term discloses it: pointwise mutual information of "document holds the term" and "document holds the
-entity", against the entity's own information content.  Where it reaches 1/alpha of that content the term is a
-disclosing term; its occurrences in documents of the entity, outside base spans, become spans of kind `term`.
+Base spans are the leftmost non-overlapping matches of four patterns, each kind for itself, less those that fail its
+check. Credentials (public key formats, and values with a digit set after a name like password or token) are found
+beside them as spans of kind `secret` (the digit is sought in the first 256 characters, the value taken whole). Every
+distinct value found is a protected entity, in however few texts it occurs. A term is a run of letters and digits with
+a letter, of any length. For each term anywhere in a document of an entity, the corpus tells how much the term
+discloses it: pointwise mutual information of "document holds the term" and "document holds the entity", against the
+entity's own information content. Where it reaches 1/alpha of that content the term is a disclosing term; its
+occurrences in documents of the entity, outside the spans found before, become spans of kind `term`.
 
 Positions are code points from 0, the end exclusive.  Defined cases: null text counts as empty; without any span
 the string is empty and the digest that of the empty string; repeated rows are judged alike, row by row.
@@ -13,6 +15,9 @@ the string is empty and the digest that of the empty string; repeated rows are j
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -29,8 +34,21 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 KINDS = tuple(PATTERNS)
+# Public formats of credentials.
+_KEYS = ("A[KS]IA[0-9A-Z]{16}", "gh[pousr]_[0-9A-Za-z]{36,}+", "xox[abprs]-[0-9A-Za-z-]{10,}+", "AIza[0-9A-Za-z_-]{35}",
+         "sk_live_[0-9A-Za-z]{16,}+", r"eyJ[0-9A-Za-z_-]{8,}+\.[0-9A-Za-z_-]{8,}+\.[0-9A-Za-z_-]*+")
+_NAMES = "password|passwd|passphrase|pwd|secret|token|api[_-]?key|access[_-]?key|private[_-]?key"
+_MARKS = ("AKIA", "ASIA", "ghp_", "gho_", "ghu_", "ghs_", "ghr_", "xox", "AIza", "sk_live_", "eyJ", "PRIVATE KEY-----")  # one in each of them
+_NAMED = rf"""(?=[apstAPST])(?i:{_NAMES})["']?\s?"""
+_VALUE = r"""[^\s"'<>,;&]"""
+PATTERNS["secret"] = (rf"""(?<![0-9A-Za-z])(?:{"|".join(_KEYS)})(?![0-9A-Za-z])"""
+                      rf"""|{_NAMED}[=:]\s?["']?(?={_VALUE}{{0,255}}[0-9]){_VALUE}{{8,}}+"""
+                      r"|-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----")
+FOUND = (*KINDS, "secret")  # kinds found by pattern: those of the contract, then credentials
 _NEEDS = {"email": lambda t: F.contains(t, F.lit("@")), "ip": lambda t: t.rlike(r"[0-9]\.[0-9]"),
-          "card": lambda t: t.rlike(r"[0-9][\x20-]?[0-9]"), "phone": lambda t: t.rlike(r"\+[0-9]")}
+          "card": lambda t: t.rlike(r"[0-9][\x20-]?[0-9]"), "phone": lambda t: t.rlike(r"\+[0-9]"),
+          "secret": lambda t: (reduce(or_, [F.contains(t, F.lit(m)) for m in _MARKS])
+                               | ((F.contains(t, F.lit("=")) | F.contains(t, F.lit(":"))) & t.rlike(rf"{_NAMED}[=:]")))}
 
 ALPHA = 1.25
 
@@ -86,8 +104,8 @@ def base_spans(text: Column, kind: str) -> Column:
 def scan(docs: DataFrame) -> DataFrame:
     """One pass over all texts: columns of `docs` but the text, spans per kind, and the text where there are any."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    out = docs.withColumn("text", text).withColumns({f"_{k}": base_spans(F.col("text"), k) for k in KINDS})
-    any_span = sum((F.size(f"_{k}") for k in KINDS), F.lit(0)) > 0
+    out = docs.withColumn("text", text).withColumns({f"_{k}": base_spans(F.col("text"), k) for k in FOUND})
+    any_span = sum((F.size(f"_{k}") for k in FOUND), F.lit(0)) > 0
     return out.withColumn("text", F.when(any_span, F.col("text")))
 
 
@@ -109,7 +127,7 @@ def _words(text: Column) -> Column:
 def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA) -> DataFrame:
     """(_row, term) pairs whose term gives an entity of the row away.  `scanned` is scan() of `docs`, settled."""
     marked = scanned.where(F.col("text").isNotNull())
-    held = marked.select("_row", F.explode(F.array_distinct(_of_kinds(KINDS, _entity))).alias("entity"))
+    held = marked.select("_row", F.explode(F.array_distinct(_of_kinds(FOUND, _entity))).alias("entity"))
     # Entities of the same rows have the same answers: they are judged once, known by count, least and hash of the rows.
     same = ["n_entity", "least", "rows"]
     alike = held.groupBy("entity").agg(F.count("*").alias("n_entity"), F.min("_row").alias("least"), F.bit_xor(F.xxhash64("_row")).alias("rows"))
@@ -129,8 +147,8 @@ def disclosing_terms(docs: DataFrame, scanned: DataFrame, alpha: float = ALPHA)
 
 
 def find(docs: DataFrame, alpha: float = ALPHA, whole: bool = False) -> DataFrame:
-    """Every row of `docs` (doc_id and text used) with _email.._phone (base spans) and _term (added spans);
-    text is kept where there are base spans, and as it was in _whole if `whole`."""
+    """Every row of `docs` (doc_id and text used) with _email.._phone (base spans), _secret and _term (added spans);
+    text is kept where there are spans, and as it was in _whole if `whole`."""
     docs = docs.select("doc_id", "text", *[F.col("text").alias("_whole")] * whole)
     numbered = scan(docs).withColumn("_row", F.monotonically_increasing_id())
     scanned = settle(numbered, "pii-scan")
@@ -148,7 +166,7 @@ def find(docs: DataFrame, alpha: float = ALPHA, whole: bool = False) -> DataFram
               .withColumn("start", F.col("end") - F.length("value")).withColumn("term", F.lower("value"))
               .join(terms, ["_row", "term"], "left_semi"))
     added = placed.groupBy("_row").agg(F.sort_array(F.collect_list(F.struct("start", "end", "value"))).alias("_term"))
-    base = _of_kinds(KINDS, lambda k, s: s)
+    base = _of_kinds(FOUND, lambda k, s: s)
     outside = F.filter("_term", lambda t: ~F.exists(base, lambda s: (s["start"] < t["end"]) & (t["start"] < s["end"])))
     return scanned.join(added, "_row", "left").withColumn("_term", F.coalesce(outside, F.array().cast(_SPANS)))
 
@@ -162,7 +180,7 @@ def sanitise(docs: DataFrame) -> DataFrame:
     """doc_id and text of every row, each span replaced by its kind in angle brackets; overlapping spans merge under
     the kind that starts first.  Texts without spans stay as they are, null ones null."""
     found = find(docs, whole=True)
-    spans = F.array_sort(_of_kinds((*KINDS, "term"), lambda k, s: F.struct(
+    spans = F.array_sort(_of_kinds((*FOUND, "term"), lambda k, s: F.struct(
         s["start"].alias("start"), s["end"].alias("end"), F.lit(k).alias("kind"))))
     text = F.col("text")
 
@@ -178,6 +196,9 @@ def sanitise(docs: DataFrame) -> DataFrame:
 
 
 def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The contract's columns; n_secret and n_term count the added spans, n_spans all of them."""
     found = find(table(spark, sf_dir, "documents"))
-    return found.select("doc_id", *[F.size(f"_{k}").cast("long").alias(f"n_{k}") for k in KINDS],
-                        F.sha2(_listed(KINDS), 256).alias("base_sha256"), _listed((*KINDS, "term")).alias("spans"))
+    number = {k: F.size(f"_{k}").cast("long") for k in (*FOUND, "term")}
+    return found.select("doc_id", *[number[k].alias(f"n_{k}") for k in KINDS],
+                        F.sha2(_listed(KINDS), 256).alias("base_sha256"), _listed((*FOUND, "term")).alias("spans"),
+                        *[number[k].alias(f"n_{k}") for k in ("secret", "term")], sum(number.values(), F.lit(0)).alias("n_spans"))

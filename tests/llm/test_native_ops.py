@@ -107,6 +107,8 @@ def test_personal_data_query_on_the_table(spark):
         joined = ",".join(f"{k}:{a}:{b}" for k, a, b in spans)
         assert r.base_sha256 == hashlib.sha256(joined.encode()).hexdigest()
         assert r.spans.startswith(joined)
+        assert r.n_spans == sum((r.n_email, r.n_ip, r.n_card, r.n_phone, r.n_secret, r.n_term)) == (r.spans.count(",") + 1 if r.spans else 0)
+        assert (r.n_secret > 0) == bool(re.search(r"AKIA[0-9A-Z]{16}|(password|token|key) ?[=:] ?\"?[0-9a-f]{8}", texts[r.doc_id] or ""))
         assert (r.n_email, r.n_ip, r.n_card, r.n_phone) == tuple(sum(s[0] == k for s in spans) for k in PATTERNS)
 
 
@@ -121,6 +123,25 @@ def test_disclosing_terms_follow_cooccurrence(spark):
     assert "<EMAIL>" in clean[0] and "joe" not in clean[0] and "Wintermute" not in clean[0]
 
 
+CREDENTIALS = ["AKIA" + "Q7" * 8, "password=b7db7aa4a5fcc78305", 'api_key: "k3y-value-9"', "ghp_" + "a1" * 18, "-----BEGIN RSA PRIVATE KEY-----",
+               "Token = 12345678abc"]
+NO_CREDENTIALS = ["the password: required for login", "AKIA short", "xAKIA" + "Q7" * 8, "token=short1", "secret garden 2024-11-01", "password=",
+                  "token=" * 3000 + "x", "A" * 5000 + "=1"]
+
+
+def test_credentials_are_protected_too(spark):
+    texts = [f"words before {c} words after" for c in CREDENTIALS] + NO_CREDENTIALS + ["", None, "é𝒳 " + CREDENTIALS[1] + " a@b.cc"]
+    docs = spark.createDataFrame([(i, t, None, None, 0) for i, t in enumerate(texts)], DOCS)
+    got = {r.doc_id: [(s.start, s.end) for s in r["_secret"]] for r in pii.find(docs).collect()}
+    for i, c in enumerate(CREDENTIALS):
+        (a, b), = got[i]
+        assert texts[i][a:b] == c.rstrip('"') and a == 13
+    assert not any(got[i] for i in range(len(CREDENTIALS), len(texts) - 1))
+    assert got[len(texts) - 1] == [(3, 3 + len(CREDENTIALS[1]))]
+    clean = {r.doc_id: r.text for r in pii.sanitise(docs).collect()}
+    assert all("<SECRET>" in clean[i] and CREDENTIALS[i].rstrip('"') not in clean[i] for i in range(len(CREDENTIALS)))
+
+
 def test_entities_of_one_text_have_disclosing_terms(spark):
     rows = [(1, "common words about Wintermute contact joe@x.org today", None, None, 0)]
     rows += [(i, f"common words about nothing today filler{i}", None, None, 0) for i in range(10, 60)]
