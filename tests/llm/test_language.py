@@ -2,6 +2,7 @@
 
 import itertools
 import math
+import zlib
 
 import numpy as np
 import pytest
@@ -58,6 +59,38 @@ def test_long_words_train_and_score_like_short_ones(monkeypatch):
     assert np.isfinite(model.word_scores(["ab" * 3000])).all()
 
 
+def test_registered_predictions_equal_a_plain_forward_sum(spark):
+    d = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{d}/documents.parquet")
+    model = language.learn(docs)
+    logs = {}
+
+    def log_probability(word):
+        if word not in logs:
+            w = language.WORD_START + word
+            mass = [np.ones(len(model.languages))]
+            for end in range(1, len(w) + 1):
+                ways = [(b, model.number.get(w[b:end], model.unknown if b == end - 1 else None)) for b in range(end)]
+                mass.append(sum(mass[b] * model.p[n] for b, n in ways if n is not None))
+            logs[word] = np.log(mass[-1])
+        return logs[word]
+
+    got = {r.doc_id: r for r in language.op3_language_id(spark, d).collect()}
+    rows = docs.collect()
+    assert sorted(got) == sorted(r.doc_id for r in rows)
+    for r in rows:
+        words = "".join(c if c.isalpha() else " " for c in (r.text or "").lower()).split()
+        mine = got[r.doc_id]
+        assert mine.held_out == (zlib.crc32(str(r.doc_id).encode()) % 4 == 2)
+        if not words:
+            assert (mine.lang_pred, mine.score) == ("und", 0.0)
+            continue
+        sums = sum(log_probability(w) for w in words)
+        share = np.exp((sums - sums.max()) / math.sqrt(len(words)))
+        assert mine.lang_pred == model.languages[sums.argmax()]
+        assert mine.score == pytest.approx(share.max() / share.sum(), abs=1e-6)
+
+
 def test_held_out_accuracy_and_odd_rows(spark):
     d = "/root/testdata/sf0.01"
     docs = spark.read.parquet(f"{d}/documents.parquet")

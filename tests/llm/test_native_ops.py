@@ -4,6 +4,7 @@ import collections
 import hashlib
 import math
 import re
+import zlib
 
 import pytest
 
@@ -56,6 +57,29 @@ def test_shards_are_even_whole_and_gapless(spark):
     assert sharding.shard_documents(docs.limit(0), 4).count() == 0
 
 
+def test_sharding_query_on_the_table(spark):
+    d = "/root/testdata/sf0.01"
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
+    got = sharding.op6_sharding(spark, d).collect()
+    assert got[0].asDict().keys() == {"doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard"}
+    assert sorted(r.doc_id for r in got) == sorted(texts)
+    shards = collections.defaultdict(list)
+    for r in got:
+        raw = texts[r.doc_id].encode()
+        assert (r.size, r.text_crc32, r.law, r.grown_shard) == (len(raw) + 1, zlib.crc32(raw), "bytes", None)
+        shards[r.shard].append(r)
+    assert sorted(shards) == list(range(16))
+    mean, largest = sum(r.size for r in got) / 16, max(r.size for r in got)
+    for rows in shards.values():
+        assert sorted(r.slot for r in rows) == list(range(len(rows)))
+        assert abs(sum(r.size for r in rows) - mean) <= 2 * sharding.SHARD_TOLERANCE * mean + largest
+    # One order over all rows is cut: equal texts lie together, in one shard or in neighbours.
+    by_text = collections.defaultdict(set)
+    for r in got:
+        by_text[r.text_crc32].add(r.shard)
+    assert all(max(s) - min(s) == len(s) - 1 for s in by_text.values())
+
+
 def test_splitters_refine_inside_one_hot_prefix(spark):
     keys = spark.range(4000).selectExpr("concat('00000000', lpad(hex(xxhash64(id)), 16, '0')) AS key", "3L AS size")
     cuts = sharding.find_splitters(keys, [(3000.0, 1.0), (6000.0, 1.0), (9000.0, 1.0)])

@@ -17,19 +17,18 @@ DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 SF = "/root/testdata/sf0.001"
 
 
-def test_packing_is_an_exact_round_trip(spark):
+def assert_packed(rows, texts):
+    """Every document of `texts` (id -> text) is there once, whole and in order, and no sequence has gaps."""
     from cuberange import _tokenizer_assets
     from tokenizers import Tokenizer
 
     tok = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    texts = [None, "", "a", "é " * 900, "word " * 5000, "<|endoftext|> x", " \n\t  " * 300, "a", "日本語" * 400] + [f"t{i} " * (i % 700) for i in range(400)]
-    docs = spark.createDataFrame([(i, t, "x", None, 0) for i, t in enumerate(texts)], DOCS)
-    rows = packing.pack_documents(docs).collect()
-    by_doc = defaultdict(list)
+    by_doc, bins = defaultdict(list), defaultdict(list)
     for r in rows:
         by_doc[r.doc_id].append(r)
-    assert set(by_doc) == set(range(len(texts)))
-    for i, t in enumerate(texts):
+        bins[r.sequence_id].append((r.offset, r.length))
+    assert set(by_doc) == set(texts)
+    for i, t in texts.items():
         ids = np.array(tok.encode(t or "", add_special_tokens=False).ids + [2], dtype="<u4")
         pieces = sorted(by_doc[i], key=lambda r: r.piece)
         assert [p.piece for p in pieces] == list(range(len(pieces))) and sum(p.length for p in pieces) == len(ids)
@@ -38,19 +37,60 @@ def test_packing_is_an_exact_round_trip(spark):
             assert p.start == at and p.ids_crc32 == zlib.crc32(ids[at:at + p.length].tobytes())
             assert p.piece == 0 or p.length == 1024
             at += p.length
-    bins = defaultdict(list)
-    for r in rows:
-        bins[r.sequence_id].append((r.offset, r.length))
     for b in bins.values():
         at = 0
         for offset, length in sorted(b):
             assert offset == at
             at += length
         assert at <= 1024
-    assert len(bins) <= 1.05 * sum(r.length for r in rows) / 1024 + 2
+    return len(bins)
+
+
+def test_packing_is_an_exact_round_trip(spark):
+    texts = [None, "", "a", "é " * 900, "word " * 5000, "<|endoftext|> x", " \n\t  " * 300, "a", "日本語" * 400] + [f"t{i} " * (i % 700) for i in range(400)]
+    docs = spark.createDataFrame([(i, t, "x", None, 0) for i, t in enumerate(texts)], DOCS)
+    rows = packing.pack_documents(docs).collect()
+    assert assert_packed(rows, dict(enumerate(texts))) <= 1.05 * sum(r.length for r in rows) / 1024 + 2
     assert packing.pack_documents(docs.limit(0)).count() == 0
 
 
+def plain_best_fit(sizes, capacity, places):
+    """(bin, offset) per size with a list of open bins, the last changed last."""
+    bins, out, made = [], [], 0
+    for n in sizes:
+        fits = [free for free, _ in bins if free >= n]
+        tightest = min(fits, default=None)
+        if tightest is None:
+            if len(bins) == places:
+                fullest = min(free for free, _ in bins)
+                bins.remove(next(b for b in reversed(bins) if b[0] == fullest))
+            free, name, made = capacity, made, made + 1
+        else:
+            free, name = next(b for b in reversed(bins) if b[0] == tightest)
+            bins.remove((free, name))
+        out.append((name, capacity - free))
+        if free > n:
+            bins.append((free - n, name))
+    return out
+
+
+@pytest.mark.parametrize("places", [1, 3, 20, 1000])
+def test_open_bins_equal_a_plain_list_of_bins(places):
+    rng = random.Random(places)
+    sizes = [rng.choice([rng.randint(1, 100), rng.randint(1, 12), 100, 50]) for _ in range(2000)]
+    bins = packing.OpenBins(100, places)
+    assert [bins.put(n) for n in sizes] == plain_best_fit(sizes, 100, places)
+
+
+def test_registered_packing_round_trip_and_number_of_sequences(spark):
+    d = "/root/testdata/sf0.01"
+    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
+    rows = packing.op9_packing(spark, d).collect()
+    made = assert_packed(rows, texts)
+    offline = plain_best_fit(sorted((r.length for r in rows), reverse=True), 1024, len(rows))
+    assert made <= 1.02 * len({name for name, _ in offline}) + 1
+
+
 def test_open_bins_choose_the_tightest_and_close_the_fullest():
     b = packing.OpenBins(10, 2)
     assert [b.put(n) for n in (6, 7, 3, 4)] == [(0, 0), (1, 0), (1, 7), (0, 6)]
@@ -141,6 +181,45 @@ def test_folding_and_harmless_phrases():
     assert a[0] == b[0] and a[1] > b[1]
 
 
+def plain_hits(lexicon, text):
+    """start -> weight, each entry sought for itself at every place."""
+    t = toxicity.fold(text)
+
+    def places(s):
+        at = t.find(s)
+        while at >= 0:
+            end = at + len(s)
+            if at == 0 or not t[at - 1].isalpha():
+                yield at, end, end == len(t) or not t[end].isalpha()
+            at = t.find(s, at + 1)
+
+    safe = [(a, b) for s in lexicon.harmless for a, b, closed in places(s) if closed]
+    best = {}
+    for (s, whole), w in lexicon.entries.items():
+        for a, b, closed in places(s):
+            if (closed or not whole) and not any(x <= a and b <= y for x, y in safe):
+                best[a] = max(w, best.get(a, 0.0))
+    return best
+
+
+def test_registered_toxicity_equals_plain_matching(spark):
+    docs, labels = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("documents", "labels"))
+    lexicon, curve = toxicity.learn(docs, labels)
+    texts = {r.doc_id: r.text or "" for r in docs.collect()}
+    got, any_hit = toxicity.op5_toxicity(spark, SF).collect(), 0
+    assert sorted(r.doc_id for r in got) == sorted(texts)
+    for r in got:
+        text = texts[r.doc_id]
+        hits = plain_hits(lexicon, text)
+        any_hit += bool(hits)
+        assert {a: w for a, _, w in lexicon.hits(text)} == hits
+        total = sum(hits.values())
+        x = curve[0] + curve[1] * math.log1p(total) + curve[2] * math.log1p(1000 * total / (len(text) + 200))
+        assert r.score == pytest.approx(1 / (1 + math.exp(-max(-30, min(30, x)))), abs=1e-9)
+        assert (r.held_out, r.predicted) == (zlib.crc32(str(r.doc_id).encode()) % 3 == 1, int(r.score >= 0.7))
+    assert any_hit
+
+
 def test_toxicity_separates_held_out_labels(spark):
     d = "/root/testdata/sf0.1"
     got = toxicity.op5_toxicity(spark, d).join(spark.read.parquet(f"{d}/labels.parquet"), "doc_id").where("held_out").collect()
