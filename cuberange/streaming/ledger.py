@@ -9,8 +9,10 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from cuberange.sources.store import CubeStore
+from cuberange.sources.tables import shared_path
 from cuberange.spec import CubeSpec, encode_rows
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
@@ -23,14 +25,26 @@ def event_stream(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) ->
     return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def drain(stream: DataFrame, name: str, mode: str, checkpoint: str | None = None) -> DataFrame:
-    """Runs all that is there now into memory and gives it as a DataFrame."""
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    query = writer.start()
-    query.awaitTermination()
-    return stream.sparkSession.table(name)
+def drain(stream: DataFrame, name: str, mode: str, keys: list[str] = (), checkpoint: str | None = None) -> DataFrame:
+    """Runs all that is there now into files of the shared folder and gives them as a DataFrame, so that no row is held by
+    the driver.  In update mode the last row of each of `keys` counts.  A run over the same checkpoint goes on in the
+    same files."""
+    spark = stream.sparkSession
+    at = checkpoint.rstrip("/") if checkpoint else shared_path(spark, name)
+    rows = f"{at}-rows"
+    if mode == "append":
+        writer = stream.writeStream.format("parquet").option("path", rows)
+    else:
+        # Complete answers replace each other; updates lie side by side, and a replayed batch replaces itself.
+        place = (lambda k: rows) if mode == "complete" else (lambda k: f"{rows}/batch={k}")
+        spark.createDataFrame([], stream.schema).write.mode("ignore").parquet(place(-1))
+        writer = stream.writeStream.foreachBatch(lambda df, k: df.write.mode("overwrite").parquet(place(k)))
+    writer.outputMode(mode).option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
+    if mode != "update":
+        return spark.read.schema(stream.schema).parquet(rows)
+    rest = [c for c in stream.columns if c not in keys]
+    found = spark.read.schema(T.StructType([*stream.schema, T.StructField("batch", T.LongType())])).parquet(rows)
+    return found.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch").alias("_last")).select(*keys, "_last.*")
 
 
 def ingest(stream: DataFrame, store: CubeStore, checkpoint: str):

@@ -101,3 +101,22 @@ def test_reports_with_a_watermark_may_drop_late_rows_exact_path_never(spark, tmp
     assert exact == e.count()
     late = S.drain(S.windowed(stream, "1 day", delay="1 hour"), "late_days", "append").agg(F.sum("n")).first()[0]
     assert late <= e.count()
+
+
+def test_drained_rows_lie_in_files(spark, tmp_path):
+    spec, events = W.events(spark, SF)
+    path = f"{tmp_path}/events"
+    write_files(spark, path, (2, 0, 1))
+    stream = spark.readStream.schema(S.EVENTS).option("maxFilesPerTrigger", 1).parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+    want = S.stream_overlay(events, spec)
+    for mode, keys in (("update", spec.coords), ("complete", ())):
+        got = S.drain(S.stream_overlay(stream, spec), f"files_{mode}", mode, keys)
+        assert got.columns == want.columns and got.inputFiles()
+        assert got.count() == want.count() and got.exceptAll(want).count() == 0
+    once = S.drain(S.once(stream.unionByName(stream), "60 days").select("event_id"), "files_append", "append")
+    assert once.inputFiles() and sorted(r[0] for r in once.collect()) == sorted(r[0] for r in events.select("event_id").collect())
+    (tmp_path / "none").mkdir()
+    none = spark.readStream.schema(S.EVENTS).parquet(f"{tmp_path}/none")
+    for mode, keys in (("update", spec.coords), ("complete", ())):
+        assert S.drain(S.stream_overlay(none, spec), "files_none", mode, keys).count() == 0
+    assert S.drain(none.select("event_id"), "files_none", "append").count() == 0
