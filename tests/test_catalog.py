@@ -79,3 +79,11 @@ def test_estimates_do_not_read_lower_levels(spark, tmp_path):
     stored = X.DeltaIndex(spec, 9, 4, index.entries, spark.read.parquet(f"{tmp_path}/nodes"))
     text = E.plan_text(K.approx_sum(W.boxes(spark, spec.sizes, 0.1), stored, 2))
     assert "PartitionFilters" in text and "level" in text and "ntile" not in text
+
+
+READS_TABLES = ["c4_table1"]
+
+
+@pytest.mark.parametrize("name", READS_TABLES)
+def test_query_reads_a_table(spark, name):
+    assert any(f.endswith("lineitem.parquet") for f in catalog.QUERIES[name](spark, SF).inputFiles())

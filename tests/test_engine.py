@@ -240,6 +240,16 @@ def test_cost_table(spark):
     assert [X.cap_for_depth(n, 5) for n in (10_000, 50_000)] == [8, 9] and X.depth_for(50_000, 9) == 5
 
 
+def test_update_steps_equal_the_model(spark):
+    rows = spark.createDataFrame([(n, d, u) for n in (10, 100) for d in (2, 4, 8) for u in (0.0, 1.0, 7.0, 4e6)], "n int, d int, u double")
+    for base in (2.0, 10.0):
+        steps = C.update_steps(F.col("n"), F.col("d"), F.col("u"), base)
+        for r in rows.select("n", "d", "u", *[c.alias(m) for m, c in steps.items()]).collect():
+            assert all(r[m] == C.update_cost(m, r.n, r.d, r.u, base) or abs(r[m] / C.update_cost(m, r.n, r.d, r.u, base) - 1) < 1e-9 for m in steps)
+    cells = spark.createDataFrame([(1, 2), (1, 2), (3, 4)], "c0 int, c1 int")
+    assert {r.method: (r.n_u, round(r.steps, 4)) for r in C.measured_costs(cells, 100, 2).collect()}["delta index"] == (2, 1)
+
+
 def test_touched_cells_equal_a_count(spark):
     spec = spec_of((16, 16))
     changes = rows_of(spark, spec, {(0, 0): 1, (5, 9): 1, (15, 15): 1}, "delta")
