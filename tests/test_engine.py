@@ -3,11 +3,13 @@
 import itertools
 import random
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from cuberange.catalog_more import WORKED_SPEC, worked
-from cuberange.functions.geometry import hilbert_index
+from cuberange.catalog_sql import stretched_one
+from cuberange.functions.geometry import hilbert_index, stretched_axis_share
 from cuberange.operators import baselines as B
 from cuberange.operators import cost as C
 from cuberange.operators import flush as FL
@@ -230,6 +232,19 @@ def test_hilbert_curve_visits_neighbours():
     assert all(abs(a - c) + abs(b - d) == 1 for (a, b), (c, d) in itertools.pairwise(order))
 
 
+#: Axis length, first and last covered cell from the box's border, moment and weight: cut above, cut below, cut on both
+#: sides, untouched, one cell, even spread, mean outside, no weight.
+SHARE_CASES = [(0, 6, 0, 0, 3, 20, 4), (1, 6, 0, 2, 9, 8, 4), (2, 9, 0, 3, 6, 30, 7), (3, 4, 2, 0, 9, 12, 3), (4, 5, 5, 5, 5, 10, 2),
+               (5, 9, 0, 2, 4, 45, 10), (6, 9, 0, 0, 4, 100, 2), (7, 9, 0, 0, 4, 5, 0)]
+
+
+def test_stretched_shares(spark):
+    rows = spark.createDataFrame(SHARE_CASES, "id int, hi int, lo int, l int, h int, mom long, w long")
+    got = rows.select("id", stretched_axis_share(*[F.col(c) for c in ("lo", "hi", "l", "h", "mom", "w")]).alias("share")).collect()
+    want = duckdb.connect().execute(f"SELECT id, {stretched_one('lo', 'hi', 'l', 'h', 'mom', 'w')} FROM (VALUES {', '.join(map(str, SHARE_CASES))}) v(id, hi, lo, l, h, mom, w)").fetchall()
+    assert {r.id: round(r.share, 6) for r in got} == {k: round(v, 6) for k, v in want}
+
+
 def test_cost_table(spark):
     got = {(r.n, r.d): tuple(r)[2:] for r in C.cost_table(spark).collect()}
     want = {(10, 2): (1e2, 1e1, 11, None, 1, 1), (10, 4): (1e4, 1e2, 118, 1, 2, 3), (10, 8): (1e8, 1e4, 14064, 5, 6, 7),
