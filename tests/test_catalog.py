@@ -81,7 +81,7 @@ def test_estimates_do_not_read_lower_levels(spark, tmp_path):
     assert "PartitionFilters" in text and "level" in text and "ntile" not in text
 
 
-READS_TABLES = ["c4_table1", "c5_table2", "m04_corners", "c9_corner_counts", "m18_share_cases", "o_box_overlap", "o_sql_share"]
+READS_TABLES = ["c4_table1", "c5_table2", "m04_corners", "c9_corner_counts", "m18_share_cases", "o_box_overlap", "o_sql_share", "o_udtf_corners"]
 
 
 @pytest.mark.parametrize("name", READS_TABLES)
